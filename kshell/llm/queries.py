@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kshell.llm import decontamination, packing, token_codec, token_transducer
+from kshell.llm import decontamination, jaccard_join, packing, token_codec, token_transducer
 from kshell.llm.common import table
 
 
@@ -22,10 +22,14 @@ def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_transducer.token_counts(table(spark, sf_dir, "documents"), "piece_bpe_32k.model", limit=4096)
 
 
+def op8_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.join_components(table(spark, sf_dir, "documents"), k=3)
+
+
 def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), "word_bpe_49k.json", end_id=2, window=4096)
 
 
-QUERIES = {f.__name__: f for f in (op1_decontamination, op2_token_files, op5_token_counts, op10_packing)}
+QUERIES = {f.__name__: f for f in (op1_decontamination, op2_token_files, op5_token_counts, op8_jaccard_join, op10_packing)}
 
 SQL: dict[str, str] = {}
