@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kshell.llm import decontamination, jaccard_join, packing, token_codec, token_transducer
+from kshell.llm import decontamination, jaccard_join, packing, substring_dedup, token_codec, token_transducer
 from kshell.llm.common import table
 
 
@@ -18,6 +18,11 @@ def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_codec.read_token_files(spark, token_codec.encode_documents(table(spark, sf_dir, "documents"), "word_bpe_49k.json", end_id=2))
 
 
+def op4_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = substring_dedup.remove_repeats(table(spark, sf_dir, "documents"), window=35)
+    return out.select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_transducer.token_counts(table(spark, sf_dir, "documents"), "piece_bpe_32k.model", limit=4096)
 
@@ -30,6 +35,6 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), "word_bpe_49k.json", end_id=2, window=4096)
 
 
-QUERIES = {f.__name__: f for f in (op1_decontamination, op2_token_files, op5_token_counts, op8_jaccard_join, op10_packing)}
+QUERIES = {f.__name__: f for f in (op1_decontamination, op2_token_files, op4_substring_dedup, op5_token_counts, op8_jaccard_join, op10_packing)}
 
 SQL: dict[str, str] = {}
