@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kshell.llm import decontamination, jaccard_join, line_dedup, packing, substring_dedup, token_codec, token_transducer, winnowing
+from kshell.llm import decontamination, html_text, jaccard_join, line_dedup, packing, substring_dedup, token_codec, token_transducer, winnowing
 from kshell.llm.common import table
 
 
@@ -18,6 +18,10 @@ def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_codec.read_token_files(spark, token_codec.encode_documents(table(spark, sf_dir, "documents"), "word_bpe_49k.json", end_id=2))
 
 
+def op3_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_text.extract(table(spark, sf_dir, "pages"))
+
+
 def op4_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = substring_dedup.remove_repeats(table(spark, sf_dir, "documents"), window=35)
     return out.select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
@@ -44,7 +48,7 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), "word_bpe_49k.json", end_id=2, window=4096)
 
 
-QUERIES = {f.__name__: f for f in (op1_decontamination, op2_token_files, op4_substring_dedup, op5_token_counts, op6_line_dedup, op8_jaccard_join, op9_winnowing, op10_packing)}
+QUERIES = {f.__name__: f for f in (op1_decontamination, op2_token_files, op3_html_text, op4_substring_dedup, op5_token_counts, op6_line_dedup, op8_jaccard_join, op9_winnowing, op10_packing)}
 
 _DOC_WORDS = r"regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
 
