@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kshell.llm import decontamination, html_text, jaccard_join, line_dedup, packing, substring_dedup, token_codec, token_transducer, winnowing
+from kshell.llm import decontamination, html_text, jaccard_join, line_dedup, packing, substring_dedup, token_codec, token_transducer, toxicity, winnowing
 from kshell.llm.common import table
 
 
@@ -36,6 +36,10 @@ def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", F.col("_lines").alias("n_lines"), F.col("_dropped").alias("n_dropped"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
 
 
+def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), threshold=0.7)
+
+
 def op8_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.join_components(table(spark, sf_dir, "documents"), k=3)
 
@@ -48,7 +52,7 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), "word_bpe_49k.json", end_id=2, window=4096)
 
 
-QUERIES = {f.__name__: f for f in (op1_decontamination, op2_token_files, op3_html_text, op4_substring_dedup, op5_token_counts, op6_line_dedup, op8_jaccard_join, op9_winnowing, op10_packing)}
+QUERIES = {f.__name__: f for f in (op1_decontamination, op2_token_files, op3_html_text, op4_substring_dedup, op5_token_counts, op6_line_dedup, op7_toxicity, op8_jaccard_join, op9_winnowing, op10_packing)}
 
 _DOC_WORDS = r"regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
 
