@@ -1,9 +1,10 @@
 """Exact Jaccard self-join of word-shingle sets with signature trees, and its components.
 
-Equal sets are one class. Two sets that link share a token among the first
-``n - ceil(t n) + 1`` of each in one global order of tokens (tokens that a bounded sample shows to
-be frequent come last), so classes meet in buckets of such tokens and of a size band; larger
-buckets are dealt out as pairs of blocks. A first round verifies each member of a bucket
+Equal sets are one class. Two sets that link share ``l`` tokens among the first
+``n - ceil(t n) + l`` of each in one global order of tokens (tokens that a bounded sample shows to
+be frequent come last), so a class with fewer than ``l`` such tokens in any other class is alone,
+and the others meet in buckets of these tokens and of a size band; larger buckets are dealt
+out as pairs of blocks. A first round verifies each member of a bucket
 against one member of it and finds components; then, in buckets that still hold several
 components, a signature tree (leaves: members; nodes: OR-combined token bitmaps and size ranges) is
 traversed against itself, a pair of nodes being left out if it lies in one component or if the
@@ -26,12 +27,12 @@ from kshell.llm import common, shingles
 from kshell.operators.components import connected_components
 
 THRESHOLD = (90, 100)  # 100 * intersection >= 90 * union
-#: Rows of the sample that orders tokens (it affects speed alone), and the share of it that makes a token frequent.
-ORDER_SAMPLE, ORDER_SHARE, ORDER_TOKENS = 8000, 0.002, 100_000
+#: Rows of the sample that orders tokens (it affects speed alone), in how many of its documents a frequent token is, and the most such tokens.
+ORDER_SAMPLE, ORDER_LEAST, ORDER_TOKENS = 20_000, 3, 200_000
 BLOCK = 2048
 LEAF, FAN = 16, 8
 MAX_BITS = 1 << 15
-FEATURES = "doc_id bigint, n bigint, d1 bigint, d2 bigint, prefix array<bigint>, bits binary"
+FEATURES = "doc_id bigint, n bigint, d1 bigint, d2 bigint, prefix binary, bits binary"
 
 
 def _signed(x: np.ndarray) -> np.ndarray:
@@ -39,8 +40,8 @@ def _signed(x: np.ndarray) -> np.ndarray:
 
 
 def bitmap(tokens: np.ndarray) -> bytes:
-    """Token bitmap of about one bit a token, a power of two wide."""
-    width = min(MAX_BITS, max(64, 1 << max(0, len(tokens) - 1).bit_length()))
+    """Token bitmap of about eight bits a token, a power of two wide."""
+    width = min(MAX_BITS, max(64, 8 << max(0, len(tokens) - 1).bit_length()))
     bits = np.zeros(width, dtype=np.uint8)
     bits[(tokens >> np.uint64(20)) & np.uint64(width - 1)] = 1
     return np.packbits(bits, bitorder="little").tobytes()
@@ -60,6 +61,11 @@ def least_overlap(n: np.ndarray, m: np.ndarray, t: tuple[int, int] = THRESHOLD)
     return -(-(a * (n + m)) // (a + b))
 
 
+def shared_least(n: int) -> int:
+    """``l`` for a set of ``n`` tokens; it never falls as ``n`` grows, so the smaller set's holds for a pair."""
+    return 1 + n // 20
+
+
 def frequent_tokens(docs: DataFrame, k: int) -> np.ndarray:
     """Tokens that many documents of a bounded sample share, sorted. Only the order of tokens, not any result, depends on them."""
 
@@ -72,8 +78,8 @@ def frequent_tokens(docs: DataFrame, k: int) -> np.ndarray:
     if not rows:
         return np.zeros(0, np.uint64)
     share = min(1.0, ORDER_SAMPLE / rows)
-    sampled = docs.select("text").where(F.pmod(F.xxhash64("text"), F.lit(1 << 20)) < int(share * (1 << 20)) + 1).limit(4 * ORDER_SAMPLE)
-    counts = sampled.mapInArrow(run, "token bigint").groupBy("token").count().where(F.col("count") >= max(4, int(ORDER_SHARE * min(rows, ORDER_SAMPLE))))
+    sampled = docs.select("text").where(F.pmod(F.xxhash64("text"), F.lit(1 << 20)) < int(share * (1 << 20)) + 1).limit(2 * ORDER_SAMPLE)
+    counts = sampled.mapInArrow(run, "token bigint").groupBy("token").count().where(F.col("count") >= ORDER_LEAST)
     found = counts.orderBy(F.desc("count")).limit(ORDER_TOKENS).toArrow().column("token").to_numpy()
     return np.sort(found.view(np.uint64))
 
@@ -90,20 +96,31 @@ def features(docs: DataFrame, k: int = 3, frequent: np.ndarray | None = None) ->
             for s in sets:
                 n.append(len(s))
                 marks.append(shingles.digest(s))
-                size = len(s) - -(-THRESHOLD[0] * len(s) // THRESHOLD[1]) + 1 if len(s) else 0
+                size = min(len(s), len(s) - -(-THRESHOLD[0] * len(s) // THRESHOLD[1]) + shared_least(len(s)))
                 if len(often) and size:
                     at = np.searchsorted(often, s)
                     late = often[np.minimum(at, len(often) - 1)] == s
                     s = np.concatenate([s[~late], s[late]]) if late.any() else s
-                prefixes.append(_signed(s[:size]))
+                prefixes.append(s[:size].tobytes())
                 maps.append(bitmap(s))
-            lengths = np.cumsum([0, *map(len, prefixes)]).astype(np.int32)
-            lists = pa.ListArray.from_arrays(pa.array(lengths), pa.array(np.concatenate(prefixes) if prefixes else np.zeros(0, np.int64)))
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n, pa.int64()), pa.array([x[0] for x in marks], pa.int64()), pa.array([x[1] for x in marks], pa.int64()), lists, pa.array(maps, pa.binary())], ["doc_id", "n", "d1", "d2", "prefix", "bits"])
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n, pa.int64()), pa.array([x[0] for x in marks], pa.int64()), pa.array([x[1] for x in marks], pa.int64()), pa.array(prefixes, pa.binary()), pa.array(maps, pa.binary())], ["doc_id", "n", "d1", "d2", "prefix", "bits"])
 
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, FEATURES)
 
 
+def prefix_tokens(reps: DataFrame) -> DataFrame:
+    """(rep, n, token) from (doc_id, n, prefix)."""
+
+    def run(batches):
+        for batch in batches:
+            found = [np.frombuffer(x.as_buffer(), dtype="<i8") for x in batch.column("prefix")]
+            index = pa.array(np.repeat(np.arange(len(found)), [len(x) for x in found]))
+            token = pa.array(np.concatenate(found) if found else np.zeros(0, np.int64))
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id").take(index), batch.column("n").take(index), token], ["rep", "n", "token"])
+
+    return reps.select("doc_id", "n", "prefix").mapInArrow(run, "rep bigint, n bigint, token bigint")
+
+
 def verified(docs: DataFrame, pairs: DataFrame, k: int = 3, salt_rows: int = 256) -> DataFrame:
     """Those of ``pairs`` (a, b) whose whole sets link. Sets meet their ``a`` side, which is sent
     once for about ``salt_rows`` partners; a task holds one set and reads the partners as a stream."""
@@ -204,9 +221,30 @@ class SignatureTree:
         return self.order[a0 + i], other.order[b0 + j]
 
 
+def few_pairs(rows: dict[str, list]) -> tuple[np.ndarray, np.ndarray]:
+    """Candidate pairs of a bucket that is a single leaf, by the same bounds on whole integers."""
+    width = min(map(len, rows["bits"]))
+    bits = [int.from_bytes(narrowed(x, 8 * width).tobytes() if len(x) > width else x, "little") for x in rows["bits"]]
+    rep, n, group, guest, block = (rows[c] for c in ("rep", "n", "component", "guest", "block"))
+    blocks, a, b = len(set(block)), [], []
+    for i in range(len(rep)):
+        for j in range(i + 1, len(rep)):
+            if group[i] == group[j] or (guest[i] and guest[j]) or (blocks > 1 and block[i] == block[j]):
+                continue
+            if 100 * min(n[i], n[j]) < 90 * max(n[i], n[j]):
+                continue
+            most = min(n[i] - (bits[i] & ~bits[j]).bit_count(), n[j] - (bits[j] & ~bits[i]).bit_count())
+            if most >= -(-(THRESHOLD[0] * (n[i] + n[j])) // sum(THRESHOLD)):
+                a.append(rep[i])
+                b.append(rep[j])
+    return np.array(a, dtype=np.int64), np.array(b, dtype=np.int64)
+
+
 def bucket_pairs(rows: dict[str, list]) -> tuple[np.ndarray, np.ndarray]:
     """Candidate pairs of one bucket: ``home`` with ``home``, and with ``guest`` (the next size band);
     in a pair of blocks, members of block x with those of block y."""
+    if len(rows["rep"]) <= LEAF:
+        return few_pairs(rows)
     ids, sizes, group = (np.array(rows[c], dtype=np.int64) for c in ("rep", "n", "component"))
     guest, block = np.array(rows["guest"], dtype=bool), np.array(rows["block"])
     width = min(8 * min(map(len, rows["bits"])), MAX_BITS)
@@ -218,8 +256,8 @@ def bucket_pairs(rows: dict[str, list]) -> tuple[np.ndarray, np.ndarray]:
             return
         tree = SignatureTree(bits[x], sizes[x], group[x])
         for i, j in tree.pairs(tree if y is None else SignatureTree(bits[y], sizes[y], group[y])):
-            out_a.append(ids[x][i])
-            out_b.append(ids[x if y is None else y][j])
+            out_a.append(ids[x[i]])
+            out_b.append(ids[(x if y is None else y)[j]])
 
     blocks = sorted(set(block.tolist()))
     if len(blocks) == 1:
@@ -236,15 +274,19 @@ def bucket_pairs(rows: dict[str, list]) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate(out_a), np.concatenate(out_b)
 
 
-def tree_pairs(members: DataFrame) -> DataFrame:
-    """Candidate pairs (a, b) between components from (token, rep, n, component, bits)."""
-    band = F.floor(F.log(F.col("n").cast("double")) / F.lit(float(np.log(100 / 90))) - F.lit(1e-9)).cast("int")
-    dealt = members.withColumn("band", band)
-    dealt = dealt.withColumn("guest", F.lit(False)).unionByName(dealt.withColumn("band", F.col("band") - 1).withColumn("guest", F.lit(True)))
-    dealt = dealt.unionByName(dealt.where("guest").withColumn("band", F.col("band") - 1))  # rounding at a band's border
-    sizes = dealt.groupBy("token", "band").agg(F.count(F.lit(1)).alias("c"), F.min("component").alias("lo"), F.max("component").alias("hi"), F.min("guest").alias("some_home"))
-    sizes = sizes.where((F.col("lo") != F.col("hi")) & ~F.col("some_home")).select("token", "band", F.ceil(F.col("c") / BLOCK).cast("int").alias("blocks"))
-    dealt = dealt.join(sizes, ["token", "band"])
+def tree_pairs(members: DataFrame, bits: DataFrame) -> DataFrame:
+    """Candidate pairs (a, b) between components from (token, rep, n, component) and (rep, bits)."""
+    place = F.log(F.col("n").cast("double")) / F.lit(float(np.log(100 / 90)))
+    dealt = members.withColumn("home", F.floor(place).cast("int"))
+    # a partner of at least 90 % of the size is at home in one of these bands
+    dealt = dealt.withColumn("band", F.explode(F.sequence(F.floor(place - 1 - 1e-9).cast("int"), F.col("home")))).withColumn("guest", F.col("band") < F.col("home"))
+    # Buckets with the same least member are one: near copies share most tokens, and each member goes there once.
+    hubs = dealt.groupBy("token", "band").agg(F.min("rep").alias("hub"), F.min("component").alias("lo"), F.max("component").alias("hi"), F.min("guest").alias("no_home"))
+    hubs = hubs.where((F.col("lo") != F.col("hi")) & ~F.col("no_home")).select("token", "band", "hub")
+    dealt = common.stored(dealt.join(hubs, ["token", "band"]).select("hub", "band", "rep", "n", "component", "guest").distinct(), "dealt-members")
+    sizes = dealt.groupBy("hub", "band").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"))
+    dealt = dealt.join(sizes, ["hub", "band"])
+    dealt = dealt.join(bits, "rep")
     own = F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")
     dealt = dealt.withColumn("block", own).withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     dealt = dealt.withColumn("x", F.least("block", "with")).withColumn("y", F.greatest("block", "with"))
@@ -258,7 +300,7 @@ def tree_pairs(members: DataFrame) -> DataFrame:
             return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
 
         for batch in batches:
-            for this in zip(*(batch.column(c).to_pylist() for c in ["token", "band", "x", "y", *names]), strict=True):
+            for this in zip(*(batch.column(c).to_pylist() for c in ["hub", "band", "x", "y", *names]), strict=True):
                 if this[:4] != key:
                     if key:
                         yield close()
@@ -268,7 +310,7 @@ def tree_pairs(members: DataFrame) -> DataFrame:
         if key:
             yield close()
 
-    keys = ["token", "band", "x", "y"]
+    keys = ["hub", "band", "x", "y"]
     dealt = dealt.repartition(*keys).sortWithinPartitions(*keys)
     return dealt.select(*keys, "rep", "n", "component", "bits", "guest", "block").mapInArrow(run, "a bigint, b bigint").distinct()
 
@@ -303,9 +345,12 @@ def join_components(docs: DataFrame, k: int = 3, rounds: int = 2) -> DataFrame:
     member = common.stored(filled.join(classes, ["n", "d1", "d2"]).select("doc_id", "rep", "n", "prefix", "bits"), "set-classes")
     same = member.where("doc_id <> rep").select(F.col("rep").alias("u"), F.col("doc_id").alias("v"))
     reps = member.where("doc_id = rep").dropDuplicates(["doc_id", "n"]).select("doc_id", "n", "bits", "prefix")
-    tokens = reps.select(F.col("doc_id").alias("rep"), "n", F.explode("prefix").alias("token"))
+    tokens = prefix_tokens(reps)
     shared_tokens = tokens.groupBy("token").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("token")
     met = common.stored(tokens.join(shared_tokens, "token"), "met-tokens")
+    # the smallest partner has 90 % of the tokens
+    enough = met.groupBy("rep").agg(F.count(F.lit(1)).alias("c"), F.first("n").alias("n")).where(F.col("c") >= 1 + F.floor(F.ceil(F.col("n") * 90 / 100) / 20)).select("rep")
+    met = common.stored(met.join(enough, "rep"), "met-members")
     edges = common.stored(same.distinct(), "equal-sets")
     label = None
     for r in range(rounds):
@@ -319,8 +364,8 @@ def join_components(docs: DataFrame, k: int = 3, rounds: int = 2) -> DataFrame:
         label = common.stored(connected_components(edges, shared), "components")
     rows = met.join(label, met.rep == label.id, "left").select("token", "rep", "n", F.coalesce("component", "rep").alias("component"))
     mixed = rows.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("token")
-    rows = rows.join(mixed, "token").join(reps.select(F.col("doc_id").alias("rep"), "bits"), "rep")
-    found = common.stored(verified(docs, common.stored(tree_pairs(rows), "tree-pairs"), k).select(F.col("a").alias("u"), F.col("b").alias("v")), "tree-links")
+    pairs = common.stored(tree_pairs(rows.join(mixed, "token"), reps.select(F.col("doc_id").alias("rep"), "bits")), "tree-pairs")
+    found = common.stored(verified(docs, pairs, k).select(F.col("a").alias("u"), F.col("b").alias("v")), "tree-links")
     if found.limit(1).count():
         label = common.stored(connected_components(edges.unionByName(found), shared), "components")
     out = made.select("doc_id", F.col("n").alias("n_shingles")).join(label.withColumnRenamed("id", "doc_id"), "doc_id", "left")
@@ -331,4 +376,6 @@ def keep_one(docs: DataFrame, k: int = 3) -> DataFrame:
     """One document of each component stays: the one with the smallest doc_id (of equal rows, one)."""
     gone = common.stored(join_components(docs, k).where("component_id <> doc_id").select(F.col("doc_id").alias("_id")).distinct(), "near-copies")
     kept = docs.withColumn("_id", F.col("doc_id").cast("long")).join(common.small(gone), "_id", "left_anti")
-    return kept.dropDuplicates(["doc_id", "text"]).select(*docs.columns)
+    again = common.small(common.stored(docs.groupBy(F.col("doc_id").cast("long").alias("_id")).count().where("count > 1").select("_id"), "repeated-ids"))
+    once = kept.join(again, "_id", "left_anti").select(*docs.columns)
+    return once.unionByName(kept.join(again, "_id", "left_semi").dropDuplicates(["doc_id", "text"]).select(*docs.columns))
