@@ -86,14 +86,14 @@ def customer_part_edges(orders: DataFrame, lineitem: DataFrame) -> DataFrame:
 
 def user_coactivity_edges(events: DataFrame, minutes: int = 10, max_fanout: int | None = None) -> DataFrame:
     """Users with an event of one type in one bucket of time."""
-    bucket = F.floor(F.unix_seconds("ts") / (60 * minutes))
+    bucket = F.floor(F.unix_seconds(F.col("ts").cast("timestamp")) / (60 * minutes))
     return _sharing(events.select(F.struct(bucket.alias("b"), F.col("event_type").alias("e")).alias("key"), F.col("user_id").alias("id")).distinct(), max_fanout)
 
 
 def user_range_edges(events: DataFrame, seconds: int) -> DataFrame:
     """Users with events of one type within ``seconds``: buckets of that width, each event sent to its own
     and the next one, and the distance tested after the equi-join."""
-    base = events.select("user_id", "event_type", F.unix_micros("ts").alias("t"))
+    base = events.select("user_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("t"))
     base = base.withColumn("b", F.floor(F.col("t") / (seconds * 1_000_000)))
     other = base.select(F.col("user_id").alias("v"), F.col("event_type").alias("e2"), F.col("t").alias("t2"), F.explode(F.array(F.col("b") - 1, F.col("b"), F.col("b") + 1)).alias("b2"))
     near = base.join(other, (base.b == other.b2) & (base.event_type == other.e2)).where((F.col("user_id") < F.col("v")) & (F.abs(F.col("t") - F.col("t2")) <= seconds * 1_000_000))
@@ -109,8 +109,8 @@ def user_property_edges(events: DataFrame) -> DataFrame:
 def page_path_edges(pages: DataFrame) -> DataFrame:
     """Pages (p:) and the paths they link to (h:)."""
     paths = F.explode(F.array_distinct(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))))
-    rows = pages.select(F.concat(F.lit("p:"), F.col("page_id").cast("string")).alias("p"), F.concat(F.lit("h:"), paths).alias("h"))
-    return canonical(rows, "p", "h")
+    rows = pages.select(F.concat(F.lit("p:"), F.col("page_id").cast("string")).alias("p"), paths.alias("h"))
+    return canonical(rows.select("p", F.concat(F.lit("h:"), "h").alias("h")), "p", "h")
 
 
 def embedding_neighbour_edges(embeddings: DataFrame, n: int = 10, cells: int = 1) -> DataFrame:
