@@ -12,6 +12,7 @@ import zlib
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -127,12 +128,19 @@ def split_units(texts: pa.Array, breaks: tuple[str, ...] = (" ",)) -> tuple[np.n
     return offsets - (offsets[0] if len(offsets) else 0), coded.indices.to_numpy().astype(np.int64), coded.dictionary
 
 
+#: A unit that ends in a plain letter or digit and ASCII punctuation without apostrophes: pre-tokenisers
+#: cut between the two, and nothing before the cut depends on what is after it.
+STEM = r"^(?P<stem>.*[a-z0-9À-ÖØ-öø-ɏ])(?P<tail>[!-&(-/:-@\[-`{-~]+)$"
+SLOT_BITS = 22
+
+
 class WordTokenizer:
-    """Token ids of whole texts by a ``tokenizers`` file whose normaliser and pre-tokeniser never
-    join text across a space or a newline: each distinct space-delimited unit is encoded once and
-    kept in a bounded cache, so a text's ids are the concatenation of its units' ids."""
+    """Token ids of whole texts by a ``tokenizers`` file whose normaliser lower-cases and whose
+    pre-tokeniser never joins text across a space or a newline, nor letters and punctuation. Each
+    distinct stem and tail of a space-delimited unit is encoded once and kept in a bounded
+    table under its 128-bit hash; a text's ids are the concatenation of its units' ids."""
 
-    def __init__(self, path: str, cache: int = 700_000):
+    def __init__(self, path: str, cache: int = 2_500_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -140,39 +148,90 @@ class WordTokenizer:
         self._reset()
 
     def _reset(self) -> None:
-        self.code: dict[str, int] = {"": 0}
-        self.flat, self.used = np.zeros(1 << 20, dtype=np.int32), 0
-        self.start, self.length = np.zeros(1 << 16, dtype=np.int64), np.zeros(1 << 16, dtype=np.int64)
-
-    def _learn(self, units: list[str]) -> None:
+        self.key = np.zeros(1 << SLOT_BITS, dtype=np.uint64)
+        self.entry = np.zeros(1 << SLOT_BITS, dtype=np.int32)
+        self.check = np.zeros(1 << 16, dtype=np.uint64)
+        self.start, self.length = np.zeros(1 << 16, dtype=np.int64), np.zeros(1 << 16, dtype=np.int32)
+        self.flat, self.used, self.size = np.zeros(1 << 20, dtype=np.int32), 0, 0
+
+    def _slots(self, keys: np.ndarray) -> np.ndarray:
+        """Where each key stands in the open-addressed table, or the free slot for it."""
+        mask = (1 << SLOT_BITS) - 1
+        at = (keys >> np.uint64(64 - SLOT_BITS)).astype(np.int64)
+        seen = self.key[at]
+        off = np.flatnonzero((seen != keys) & (seen != 0))
+        while len(off):
+            at[off] = (at[off] + 1) & mask
+            seen = self.key[at[off]]
+            off = off[(seen != keys[off]) & (seen != 0)]
+        return at
+
+    def _learn(self, units: list[str], keys: np.ndarray, checks: np.ndarray) -> None:
         for at in range(0, len(units), 20_000):
             part = units[at : at + 20_000]
             found = [e.ids for e in self.tokenizer.encode_batch_fast(part, add_special_tokens=False)]
             lengths = np.fromiter(map(len, found), dtype=np.int64, count=len(found))
-            total, k = int(lengths.sum()), len(self.code)
+            total, k, n = int(lengths.sum()), self.size, len(part)
             while self.used + total > len(self.flat):
                 self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-            while k + len(part) > len(self.start):
-                self.start, self.length = (np.concatenate([x, np.zeros_like(x)]) for x in (self.start, self.length))
+            while k + n > len(self.start):
+                self.start, self.length, self.check = (np.concatenate([x, np.zeros_like(x)]) for x in (self.start, self.length, self.check))
             self.flat[self.used : self.used + total] = np.fromiter(itertools.chain.from_iterable(found), dtype=np.int32, count=total)
-            self.length[k : k + len(part)] = lengths
-            self.start[k : k + len(part)] = self.used + np.cumsum(lengths) - lengths
-            self.code.update(zip(part, range(k, k + len(part)), strict=True))
-            self.used += total
+            self.length[k : k + n], self.start[k : k + n] = lengths, self.used + np.cumsum(lengths) - lengths
+            self.check[k : k + n] = checks[at : at + n]
+            self.used, self.size = self.used + total, k + n
+            todo = np.arange(n)
+            mine = keys[at : at + n]
+            while len(todo):  # of several keys on one free slot the last stays, the others look on
+                slot = self._slots(mine[todo])
+                self.key[slot] = mine[todo]
+                self.entry[slot] = k + todo
+                todo = todo[self.entry[slot] != k + todo]
+
+    def _entries(self, distinct: pa.Array) -> np.ndarray:
+        """The entry of each distinct string; makes missing ones."""
+        words = distinct.to_pylist()
+        raw = np.frombuffer(b"".join(map(xxhash.xxh3_128_digest, words)), dtype="<u8").reshape(-1, 2)
+        keys, checks = np.maximum(raw[:, 0], 1), raw[:, 1]
+        slot = self._slots(keys)
+        new = np.flatnonzero(self.key[slot] == 0)
+        if len(new):
+            if self.size + len(new) > self.limit and self.size:
+                self._reset()
+                new = np.arange(len(words))
+            if self.size + len(new) > 3 << (SLOT_BITS - 2):
+                raise ValueError("a batch has too many distinct words for the table")
+            self._learn([words[i] for i in new], keys[new], checks[new])
+            slot = self._slots(keys)
+        entry = self.entry[slot]
+        if not (self.check[entry] == checks).all():
+            raise ValueError("two words share half of their hashes")
+        return entry
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all rows one after another, offsets of rows)."""
         offsets, codes, distinct = split_units(texts, (" ", "\n"))
-        words = distinct.to_pylist()
-        new = [w for w in words if w not in self.code]
-        if len(self.code) + len(new) > self.limit and len(self.code) > 1:
-            self._reset()
-            new = [w for w in words if w]
-        self._learn(new)
-        get = self.code.get
-        local = np.fromiter((get(w) for w in words), dtype=np.int64, count=len(words))[codes] if len(words) else codes
-        lengths = self.length[local]
-        ids = ragged_gather(self.start[local], lengths, self.flat)
+        if not len(distinct):
+            return np.zeros(0, np.int32), offsets
+        # Special tokens are met as they are written, so a unit that may hold one stays as it is.
+        special = pc.match_substring(distinct, "<|")
+        plain = pc.if_else(special, distinct, pc.ascii_lower(distinct))
+        parts = pc.extract_regex(pc.if_else(special, pa.scalar("", pa.large_string()), plain), STEM)
+        halves = []
+        for name, other in (("stem", plain), ("tail", pa.scalar("", pa.large_string()))):
+            half = pc.coalesce(pc.struct_field(parts, name), other).dictionary_encode()
+            halves.append((half.indices.to_numpy(), half.dictionary))
+        stems = len(halves[0][1])
+        both = pa.concat_arrays([halves[0][1], halves[1][1]])
+        entry = self._entries(both)
+        pair = np.empty(2 * len(distinct), dtype=np.int32)
+        pair[0::2], pair[1::2] = entry[halves[0][0]], entry[stems + halves[1][0]]
+        lengths = self.length[pair].astype(np.int64)
+        flat = ragged_gather(self.start[pair], lengths, self.flat)
+        unit = lengths[0::2] + lengths[1::2]
+        start = np.cumsum(unit) - unit
+        lengths = unit[codes]
+        ids = ragged_gather(start[codes], lengths, flat)
         acc = np.zeros(len(lengths) + 1, dtype=np.int64)
         np.cumsum(lengths, out=acc[1:])
         return ids, acc[offsets]
