@@ -11,7 +11,7 @@ from pyspark.sql.window import Window
 from kshell import oracle
 from kshell.functions.levels import tier
 from kshell.model import CoreView, mirror
-from kshell.operators import batch, certify, communities, construct, counters, graphs, kselect, maintain, workload
+from kshell.operators import batch, certify, communities, construct, counters, graphs, kselect, maintain, relational, workload
 from kshell.plans.rounds import Metrics, kept, shared_dir
 from kshell.sources.tables import commit_snapshot, load_table, load_view, read_update_stream, versions
 from kshell.streaming import maintain as streams
@@ -528,3 +528,79 @@ def work_counters_nested(spark, sf):
     metrics = Metrics("nested")
     construct.core_nested(graph(spark, sf, "term_conv"), KS["term_conv"], metrics=metrics)
     return metrics.frame(spark).select("phase", "k", "round", "changed", "edge_visits")
+
+
+# ---- relational surface, and the remaining workloads ---------------------------------------------
+
+
+@query("""SELECT e.event_id, p.value AS asof_value FROM events AS e ASOF LEFT JOIN
+(SELECT user_id, ts, max(value) AS value FROM events WHERE event_type = 'purchase' GROUP BY user_id, ts) AS p ON e.user_id = p.user_id AND e.ts >= p.ts""")
+def asof_purchase_value(spark, sf):
+    events = _t(spark, sf, "events").select("event_id", "user_id", "event_type", "ts", "value")
+    out = relational.asof_join(events.select("event_id", "user_id", "ts"), events.where("event_type = 'purchase'"), "user_id", "ts", "value")
+    return out.select("event_id", "asof_value")
+
+
+@query("SELECT DISTINCT a.user_id AS u, b.user_id AS v FROM events AS a JOIN events AS b ON a.event_type = b.event_type AND a.user_id < b.user_id AND abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 120 * 1000000")
+def edges_user_range(spark, sf):
+    return graphs.user_range_edges(_t(spark, sf, "events"), 120)
+
+
+@query(_DOCS_LEVELS.replace("SELECT {}", """SELECT level, count(*) FILTER (split_part(id, '|', 1) = 'en') AS en, count(*) FILTER (split_part(id, '|', 1) = 'fr') AS fr,
+count(*) FILTER (split_part(id, '|', 1) = 'de') AS de, count(*) FILTER (split_part(id, '|', 1) = 'es') AS es FROM lv GROUP BY level"""))
+def level_pivot(spark, sf):
+    return core_many_topics(spark, sf).groupBy("level").pivot("view_key", list(LANGUAGES)).agg(F.count(F.lit(1))).na.fill(0)
+
+
+_TWO = "WITH RECURSIVE " + oracle.level_ctes(GRAPH_SQL["term_conv"], KS["term_conv"], tag="_a") + ", " + oracle.level_ctes(GRAPH_SQL["term_docs_en"], KS["term_docs_en"], tag="_b")
+
+
+@query(_TWO + """, a AS (SELECT id FROM lv_a WHERE level >= 1), b AS (SELECT id FROM lv_b WHERE level >= 1)
+SELECT 'both' AS part, count(*) AS n FROM (SELECT id FROM a INTERSECT SELECT id FROM b) UNION ALL SELECT 'first', count(*) FROM (SELECT id FROM a EXCEPT SELECT id FROM b) UNION ALL SELECT 'second', count(*) FROM (SELECT id FROM b EXCEPT SELECT id FROM a)""")
+def shared_members(spark, sf):
+    """Members that the lowest cores of two topics share."""
+    a, b = (view_of(spark, sf, g).stratum_vertices(1).select("id") for g in ("term_conv", "term_docs_en"))
+    parts = {"both": a.intersect(b), "first": a.subtract(b), "second": b.subtract(a)}
+    out = None
+    for name, ids in parts.items():
+        row = ids.agg(F.lit(name).alias("part"), F.count(F.lit(1)).alias("n"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query(
+    "WITH RECURSIVE "
+    + ", ".join(oracle.level_ctes(_final("moving", "term_conv", 5), (k,), tag=f"_{k}") for k in KS["term_conv"])
+    + "\n"
+    + " UNION ALL ".join(f"SELECT {k}::INT AS k, id, level FROM lv_{k}" for k in KS["term_conv"])
+)
+def each_k_maintained_term(spark, sf):
+    """One view a k, each kept fresh by itself."""
+    load = workload.moving(kept(GRAPHS["term_conv"](spark, sf), "graph"), 5)
+    edges, log, out = mirror(load.start), _log(load), None
+    for k in KS["term_conv"]:
+        view = maintain.apply_one_by_one(construct.core_fixpoint(edges, (k,)), log)[0]
+        rows = view.vertices.select(F.lit(k).alias("k"), "id", "level")
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+@query()
+def topology_work(spark, sf):
+    """Search and peel work of one batch on a dense flat graph and on a heavy-tailed one."""
+    out = None
+    for name in ("copurchase", "term_conv"):
+        metrics = Metrics(name)
+        load = workload.extending(kept(GRAPHS[name](spark, sf), "graph"), 200)
+        batch.apply_batch(construct.core_fixpoint(mirror(load.start), KS[name]), load.updates, metrics=metrics)
+        rows = metrics.frame(spark).groupBy("run", "phase").agg(F.count(F.lit(1)).alias("rounds"), F.sum("changed").alias("changed"), F.sum("edge_visits").alias("edge_visits"))
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+@query()
+def update_reasons_term(spark, sf):
+    """How each of a run of single inserts and deletes ended, and the work it took."""
+    load = workload.moving(kept(GRAPHS["term_conv"](spark, sf), "graph"), SINGLES)
+    _, stats = maintain.apply_one_by_one(construct.core_fixpoint(mirror(load.start), KS["term_conv"]), _log(load))
+    return spark.createDataFrame([(s.op, s.u, s.v, s.base_level, s.reason, s.visited, s.candidates, s.moved) for s in stats], "op string, u string, v string, base_level int, reason string, visited bigint, candidates bigint, moved bigint")
