@@ -22,7 +22,8 @@ from pyspark.sql.window import Window
 
 from kshell.llm import common
 
-WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
+#: What stands between words, in lower-cased text.
+BETWEEN = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: In place of a word after the last one: its position is the document's number of words. No word holds U+0000.
 END = "\x00"
@@ -30,14 +31,18 @@ END_TERM = -1
 KEY = ["doc_id", "row"]
 
 
-def words(text: Column) -> Column:
+def with_words(df: DataFrame, text: Column, out: str = "w") -> DataFrame:
+    """Add ``out``: the words of ``text``. Cutting between words leaves an empty string at an end that isn't a word."""
     lowered = F.translate(F.coalesce(text.cast("string"), F.lit("")), UPPER, LOWER)
-    return F.regexp_extract_all(lowered, F.lit(WORD), F.lit(0))
+    df = df.withColumn("_cut", F.split(lowered, BETWEEN, -1))
+    head = (F.get("_cut", F.lit(0)) == "").cast("int")
+    tail = ((F.size("_cut") > 1) & (F.element_at("_cut", -1) == "")).cast("int")
+    return df.withColumn(out, F.slice("_cut", head + 1, F.size("_cut") - head - tail)).drop("_cut")
 
 
 def phrases(items: DataFrame, id_col: str = "item_id", text_col: str = "text") -> DataFrame:
     """(item, n, j, word): the words of each item, with items without words left out."""
-    cut = items.select(F.col(id_col).cast("long").alias("item"), words(F.col(text_col)).alias("w"))
+    cut = with_words(items.select(F.col(id_col).cast("long").alias("item"), F.col(text_col).alias("text")), F.col("text"))
     return cut.where(F.size("w") > 0).select("item", F.size("w").alias("n"), F.posexplode("w").alias("j", "word")).distinct()
 
 
@@ -50,9 +55,8 @@ def build_index(docs: DataFrame, terms: DataFrame | None = None, path: str | Non
     """Write and return the postings (term, doc_id, row, pos). ``terms`` (word, term) restricts
     them to a test vocabulary and numbers them; without it a term is its word's 64-bit hash."""
     spark = docs.sparkSession
-    row = F.hash(F.col("text"))
-    cut = docs.select(F.col("doc_id").cast("long").alias("doc_id"), row.alias("row"), F.concat(words(F.col("text")), F.array(F.lit(END))).alias("w"))
-    each = cut.select("doc_id", "row", F.posexplode("w").alias("pos", "word"))
+    cut = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.hash(F.col("text")).alias("row"), F.col("text"))
+    each = with_words(cut, F.col("text")).select("doc_id", "row", F.posexplode(F.concat("w", F.array(F.lit(END)))).alias("pos", "word"))
     if terms is None:
         postings = each.select(F.when(F.col("word") == END, F.lit(END_TERM).cast("long")).otherwise(F.xxhash64("word")).alias("term"), *KEY, "pos")
     else:
