@@ -33,14 +33,21 @@ INVERSE = pow(BASE, -1, 1 << 64)
 NONE = -1
 
 
+_power_cache: dict[int, np.ndarray] = {}
+
+
 def _powers(base: int, n: int) -> np.ndarray:
-    out = np.full(n + 1, base, dtype=np.uint64)
-    out[0] = 1
-    return np.multiply.accumulate(out)
+    """base**0 .. base**n modulo 2**64."""
+    if len(_power_cache.get(base, ())) <= n:
+        out = np.full(max(n + 1, 1 << 16), base, dtype=np.uint64)
+        out[0] = 1
+        _power_cache[base] = np.multiply.accumulate(out)
+    return _power_cache[base][: n + 1]
 
 
 class Prefix:
-    """Polynomial hashes of any span of a word-hash array, modulo 2**64, finalised."""
+    """Polynomial hashes of any span of a word-hash array, modulo 2**64, finalised; equal spans
+    have equal hashes wherever they stand."""
 
     def __init__(self, words: np.ndarray):
         n = len(words)
@@ -54,37 +61,53 @@ class Prefix:
 
 
 def sliding_least(x: np.ndarray, w: int) -> np.ndarray:
-    """Place of the smallest of each ``w`` consecutive values, the rightmost of equals."""
+    """Place of the smallest of each ``w`` consecutive 64-bit hashes by their upper bits, the rightmost of equals."""
     n = len(x) - w + 1
     if n <= 0:
         return np.zeros(0, dtype=np.int64)
-    best, reach = np.arange(len(x), dtype=np.int64), 1
+    low = np.uint64((1 << len(x).bit_length()) - 1)
+    best = (x & ~low) | (low - np.arange(len(x), dtype=np.uint64))
+    reach = 1
     while reach < w:
         step = min(reach, w - reach)
-        a, b = best[: len(best) - step], best[step:]
-        best = np.where(x[b] <= x[a], b, a)
+        best = np.minimum(best[: len(best) - step], best[step:])
         reach += step
-    return best[:n]
-
-
-def chosen_nodes(words: np.ndarray, window: int, k: int) -> np.ndarray:
-    """The node of each window of one text: the start of its k-mer of the smallest hash."""
-    if len(words) < window:
-        return np.zeros(0, dtype=np.int64)
-    return sliding_least(shingles.gram_hashes(words, k), window - k + 1)
-
-
-def graph_rows(words: np.ndarray, window: int, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(starts of the nodes of one text, their hashes, hashes of the edges in and out)."""
-    at = np.unique(chosen_nodes(words, window, k))
-    if not len(at):
-        return at, np.zeros(0, np.uint64), np.zeros(0, np.uint64)
-    p = Prefix(words)
-    edge = p.span(np.concatenate([[0], at]), np.concatenate([at + k, [len(words)]]))
-    # the text's begin and end are part of the first and last edge
-    edge[0] ^= np.uint64(0x5851F42D4C957F2D)
-    edge[-1] ^= np.uint64(0x14057B7EF767814F)
-    return at, p.span(at, at + k), shingles.mixed(edge[:-1] * np.uint64(BASE) + edge[1:])
+    return (low - (best & low)).astype(np.int64)
+
+
+class Texts:
+    """Word hashes of a batch's texts, one after another, and the node of each window."""
+
+    def __init__(self, texts: pa.Array, window: int, k: int):
+        self.words, self.offsets = shingles.word_hashes(texts, lower=False)
+        self.window, self.k = window, k
+        self.chosen = sliding_least(shingles.gram_hashes(self.words, k), window - k + 1)
+        self.prefix = Prefix(self.words)
+
+    def windows(self, row: int) -> np.ndarray:
+        """The nodes of the row's windows, as places in the row."""
+        a, b = int(self.offsets[row]), int(self.offsets[row + 1])
+        return self.chosen[a : max(a, b - self.window + 1)] - a
+
+    def graph(self) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(row, place in the row, node hash, hash of the edges in and out) of all nodes."""
+        sizes = np.diff(self.offsets)
+        begin, end = self.offsets[:-1], self.offsets[1:]
+        counts = np.maximum(sizes - self.window + 1, 0)
+        at = np.unique(common.ragged_gather(begin, counts, self.chosen)) if counts.any() else np.zeros(0, np.int64)
+        if not len(at):
+            none = np.zeros(0, np.uint64)
+            return at, at, none, none
+        row = np.searchsorted(self.offsets, at, "right") - 1
+        first, last = np.ones(len(at), dtype=bool), np.ones(len(at), dtype=bool)
+        first[1:] = last[:-1] = row[1:] != row[:-1]
+        before = np.where(first, begin[row], np.concatenate([[0], at[:-1]]))
+        after = np.where(last, end[row], np.concatenate([at[1:], [0]]) + self.k)
+        span = self.prefix.span
+        # the text's begin and end are part of the first and last edge
+        into = span(before, at + self.k) ^ np.where(first, np.uint64(0x5851F42D4C957F2D), np.uint64(0))
+        out = span(at, after) ^ np.where(last, np.uint64(0x14057B7EF767814F), np.uint64(0))
+        return row, at - begin[row], span(at, at + self.k), shingles.mixed(into * np.uint64(BASE) + out)
 
 
 def settle(n: int, chosen: np.ndarray, at: np.ndarray, repeated: np.ndarray, straight: np.ndarray, window: int, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -113,13 +136,6 @@ def _ranges(mask: np.ndarray) -> np.ndarray:
     return np.flatnonzero(np.diff(np.concatenate([[False], mask, [False]]).astype(np.int8)))
 
 
-def _rows(part: pa.RecordBatch):
-    """Row number and word hashes of each text of a batch."""
-    words, offsets = shingles.word_hashes(common.texts_of(part.column("text")), lower=False)
-    for i, (a, b) in enumerate(zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)):
-        yield i, words[a:b]
-
-
 def _list(values: list[np.ndarray]) -> pa.ListArray:
     ends = np.cumsum([0, *map(len, values)]).astype(np.int32)
     return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(values).astype(np.int64) if values else np.zeros(0, np.int64)))
@@ -142,14 +158,13 @@ def graph_nodes(docs: DataFrame, window: int = WINDOW, k: int = NODE, places: bo
 
     def run(batches):
         for part in common.pieces(batches):
-            found = [(i, *graph_rows(words, window, k)) for i, words in _rows(part)]
-            node = np.concatenate([x[2] for x in found]).view(np.int64)
-            if not places:
-                yield pa.RecordBatch.from_arrays([pa.array(node), pa.array(np.concatenate([x[3] for x in found]).view(np.int64))], ["node", "edges"])
-                continue
-            index = pa.array(np.repeat([x[0] for x in found], [len(x[1]) for x in found]))
-            at = pa.array(np.concatenate([x[1] for x in found]).astype(np.int32))
-            yield pa.RecordBatch.from_arrays([pa.array(node), part.column("doc_id").take(index), part.column("row").take(index), at], ["node", "doc_id", "row", "at"])
+            row, at, node, edges = Texts(common.texts_of(part.column("text")), window, k).graph()
+            node = pa.array(node.view(np.int64))
+            if places:
+                row = pa.array(row)
+                yield pa.RecordBatch.from_arrays([node, part.column("doc_id").take(row), part.column("row").take(row), pa.array(at.astype(np.int32))], ["node", "doc_id", "row", "at"])
+            else:
+                yield pa.RecordBatch.from_arrays([node, pa.array(edges.view(np.int64))], ["node", "edges"])
 
     return docs.mapInArrow(run, schema)
 
@@ -165,25 +180,22 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW, k: int = NODE) -> Data
 
     def run(batches):
         for part in common.pieces(batches):
-            sizes, sure_ranges, asked, hashes = [], [], [], []
-            for i, words in _rows(part):
-                n = len(words)
-                sizes.append(n)
-                known = part.column("at")[i].as_py()
-                if n < window or not known:
-                    for c in (sure_ranges, asked, hashes):
-                        c.append(np.zeros(0, np.int64))
-                    continue
-                chosen = chosen_nodes(words, window, k)
+            texts = Texts(common.texts_of(part.column("text")), window, k)
+            sizes = np.diff(texts.offsets)
+            none = np.zeros(0, np.int64)
+            sure_ranges, asked, hashes = [none] * len(sizes), [none] * len(sizes), [none] * len(sizes)
+            known = part.column("at")
+            for i in np.flatnonzero((sizes >= window) & known.is_valid().to_numpy(zero_copy_only=False)).tolist():
+                chosen = texts.windows(i)
                 at = np.unique(chosen)
                 repeated, straight = np.zeros(len(at), dtype=bool), np.zeros(len(at), dtype=bool)
-                found = np.searchsorted(at, np.array(known))
-                repeated[found], straight[found] = True, part.column("straight")[i].as_py()
-                sure, ask = settle(n, chosen, at, repeated, straight, window, k)
-                sure_ranges.append(_ranges(_covered(n, np.flatnonzero(sure), window)))
-                ask = np.flatnonzero(ask)
-                asked.append(ask)
-                hashes.append(Prefix(words).span(ask, ask + window).view(np.int64))
+                found = np.searchsorted(at, known[i].values.to_numpy())
+                repeated[found], straight[found] = True, part.column("straight")[i].values.to_numpy(zero_copy_only=False)
+                sure, ask = settle(int(sizes[i]), chosen, at, repeated, straight, window, k)
+                sure_ranges[i] = _ranges(_covered(int(sizes[i]), np.flatnonzero(sure), window))
+                asked[i] = np.flatnonzero(ask)
+                where = asked[i] + texts.offsets[i]
+                hashes[i] = texts.prefix.span(where, where + window).view(np.int64)
             todo = [len(x) > 0 for x in asked]
             yield pa.RecordBatch.from_arrays(
                 [part.column("doc_id"), part.column("row"), part.column("text"), pa.array(sizes, pa.int64()), _list(sure_ranges), _list(asked), _list(hashes), pa.array(todo)],

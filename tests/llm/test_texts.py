@@ -90,8 +90,8 @@ def test_substrings_empty(spark):
 def test_sliding_least():
     r = np.random.default_rng(1)
     for w in range(1, 9):
-        x = r.integers(0, 5, 40)
-        want = [max(range(i, i + w), key=lambda j: (-x[j], j)) for i in range(40 - w + 1)]
+        x = r.integers(0, 5, 40).astype(np.uint64) << np.uint64(60)
+        want = [max(range(i, i + w), key=lambda j: (-int(x[j]), j)) for i in range(40 - w + 1)]
         assert substring_dedup.sliding_least(x, w).tolist() == want
 
 
