@@ -4,6 +4,8 @@ broadcasts, and word-at-a-time vectorised tokenisation."""
 from __future__ import annotations
 
 import atexit
+import contextlib
+import ctypes
 import itertools
 import os
 import uuid
@@ -82,7 +84,14 @@ def texts_of(column: pa.Array) -> pa.Array:
     return pc.fill_null(column.cast(pa.large_string()), "")
 
 
-def pieces(batches, max_bytes: int = 12_000_000, text_col: str = "text"):
+def give_back() -> None:
+    """Return freed memory to the system: workers outlive a stage and share an executor's memory with others."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # another C library
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
+def pieces(batches, max_bytes: int = 4_000_000, text_col: str = "text"):
     """Cut Arrow batches into runs of rows whose texts take about ``max_bytes`` (one row at least)."""
     for batch in batches:
         n = batch.num_rows
@@ -96,6 +105,7 @@ def pieces(batches, max_bytes: int = 12_000_000, text_col: str = "text"):
             to = max(at + 1, int(np.searchsorted(acc, base + max_bytes, side="right")))
             yield batch.slice(at, to - at)
             at = to
+        give_back()
 
 
 def ragged_gather(starts: np.ndarray, lengths: np.ndarray, flat: np.ndarray) -> np.ndarray:

@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from kshell.llm import common
 
 ORDER, DECAY = 3, 0.7
-TOXIC_ROWS, OTHER_ROWS = 2000, 4000
+TOXIC_ROWS, OTHER_ROWS = 1000, 2000
 LANDMARKS, TELLING, APART, POWER = 40, 4.5, 0.4, 2
 SHORTEST, LONGEST = 3, 12
 SPAN = 24
@@ -177,18 +177,38 @@ def pooled_features(model: Model, texts: pa.Array) -> np.ndarray:
     return out
 
 
+def beginnings(word: str) -> set[str]:
+    """A word and its beginnings that may be landmarks."""
+    return {w for w in (word, *(word[:k] for k in range(4, min(len(word), 9)))) if SHORTEST <= len(w) <= LONGEST}
+
+
+def beginnings_by_text(texts: pa.Array, size: int = 100):
+    """The set of beginnings of each text's units."""
+    for at in range(0, len(texts), size):
+        part = texts.slice(at, size)
+        row, unit, words = units_of(part)
+        order = np.argsort(row, kind="stable")
+        bounds = np.searchsorted(row[order], np.arange(len(part) + 1))
+        for i in range(len(part)):
+            yield set().union(*(beginnings(words[u]) for u in unit[order[bounds[i] : bounds[i + 1]]].tolist()))
+
+
 def chosen_landmarks(texts: pa.Array, toxic: np.ndarray) -> list[str]:
     """Words, and beginnings of words, that go most with the label in the training texts, none of them
     close to another."""
-    row, unit, words = units_of(texts)
-    wordy = [[w for w in {w, *(w[:k] for k in range(4, min(len(w), 9)))} if SHORTEST <= len(w) <= LONGEST] for w in words]
-    seen: list[Counter] = [Counter(), Counter()]
-    bounds = np.searchsorted(row, np.arange(len(texts) + 1)) if len(row) and (np.diff(row) >= 0).all() else None
-    order = np.arange(len(row)) if bounds is not None else np.argsort(row, kind="stable")
-    bounds = np.searchsorted(row[order], np.arange(len(texts) + 1))
-    for i in range(len(texts)):
-        seen[int(toxic[i])].update({p for u in unit[order[bounds[i] : bounds[i + 1]]].tolist() for p in wordy[u]})
     n = [max(1, int((toxic == side).sum())) for side in (0, 1)]
+    seen: list[Counter] = [Counter(), Counter()]
+    ill = texts.filter(pa.array(toxic == 1))
+    # counted under their hashes first, as most are in one text alone
+    marks = [np.fromiter(map(hash, found), dtype=np.int64, count=len(found)) for found in beginnings_by_text(ill)]
+    mark, count = np.unique(np.concatenate(marks), return_counts=True)
+    often = set(mark[count >= 3].tolist())
+    del marks, mark, count
+    for found in beginnings_by_text(ill):
+        seen[1].update(w for w in found if hash(w) in often)
+    del often
+    for found in beginnings_by_text(texts.filter(pa.array(toxic == 0))):
+        seen[0].update(found & seen[1].keys())
 
     def telling(w: str) -> float:
         a, b = seen[1][w] / n[1], seen[0][w] / n[0]
@@ -196,7 +216,7 @@ def chosen_landmarks(texts: pa.Array, toxic: np.ndarray) -> list[str]:
         return (a - b) / np.sqrt(pool * (1 - pool) * (1 / n[0] + 1 / n[1]) + 1e-12)
 
     # of beginnings that tell the same, the longest
-    ranked = sorted(((-round(t, 6), -len(w), w) for w in seen[1] if seen[1][w] >= 3 and (t := telling(w)) > TELLING))[:4000]
+    ranked = sorted(((-round(t, 6), -len(w), w) for w in seen[1] if (t := telling(w)) > TELLING))[:4000]
     first: list[str] = []
     for _, _, w in ranked:
         if len(first) == LANDMARKS:
@@ -248,7 +268,7 @@ def fit(texts: pa.Array, toxic: np.ndarray) -> Model:
     gram = ((kernel(z[i], z[j]) / np.sqrt(own[i] * own[j])) ** POWER).reshape(len(z), len(z)).astype(np.float64)
     value, vector = np.linalg.eigh(gram)
     none.whiten = vector / np.sqrt(np.maximum(value, 0.1)) @ vector.T
-    pooled = np.concatenate([pooled_features(none, texts.slice(at, 500)) for at in range(0, len(texts), 500)])
+    pooled = np.concatenate([pooled_features(none, texts.slice(at, 100)) for at in range(0, len(texts), 100)])
     x = pooled @ none.whiten
     none.weights, none.bias = fitted_machine(x, 2.0 * toxic - 1)
     none.slope, none.shift = fitted_logistic(x @ none.weights + none.bias, toxic.astype(np.float64))
