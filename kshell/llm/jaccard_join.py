@@ -27,7 +27,7 @@ from kshell.llm import common, shingles
 from kshell.operators.components import connected_components
 
 THRESHOLD = (90, 100)  # 100 * intersection >= 90 * union
-#: Rows of the sample that orders tokens (it affects speed alone), in how many of its documents a frequent token is, and the most such tokens.
+#: Expected rows of the sample that orders tokens, drawn by the hash of doc_id (it affects speed alone), in how many of its documents a frequent token is, and the most such tokens.
 ORDER_SAMPLE, ORDER_LEAST, ORDER_TOKENS = 20_000, 3, 200_000
 BLOCK = 2048
 LEAF, FAN = 16, 8
@@ -78,7 +78,7 @@ def frequent_tokens(docs: DataFrame, k: int) -> np.ndarray:
     if not rows:
         return np.zeros(0, np.uint64)
     share = min(1.0, ORDER_SAMPLE / rows)
-    sampled = docs.select("text").where(F.pmod(F.xxhash64("text"), F.lit(1 << 20)) < int(share * (1 << 20)) + 1).limit(2 * ORDER_SAMPLE)
+    sampled = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 40)) < int(share * (1 << 40)) + 1).select("text")
     counts = sampled.mapInArrow(run, "token bigint").groupBy("token").count().where(F.col("count") >= ORDER_LEAST)
     found = counts.orderBy(F.desc("count")).limit(ORDER_TOKENS).toArrow().column("token").to_numpy()
     return np.sort(found.view(np.uint64))
