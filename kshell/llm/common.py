@@ -84,6 +84,15 @@ def texts_of(column: pa.Array) -> pa.Array:
     return pc.fill_null(column.cast(pa.large_string()), "")
 
 
+def bound_batches(docs: DataFrame, rows: int = 1000) -> DataFrame:
+    """``docs``, after the session's Arrow batches are held to ``rows`` rows: long texts make large batches."""
+    conf, key = docs.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(conf.get(key))
+    if now <= 0 or now > rows:
+        conf.set(key, str(rows))
+    return docs
+
+
 def give_back() -> None:
     """Return freed memory to the system: workers outlive a stage and share an executor's memory with others."""
     pa.default_memory_pool().release_unused()

@@ -86,7 +86,7 @@ def frequent_tokens(docs: DataFrame, k: int) -> np.ndarray:
 
 def features(docs: DataFrame, k: int = 3, frequent: np.ndarray | None = None) -> DataFrame:
     """Per document: set size, digest, the tokens of its prefix, and its token bitmap."""
-    last = docs.sparkSession.sparkContext.broadcast(frequent if frequent is not None else np.zeros(0, np.uint64))
+    last = common.bound_batches(docs).sparkSession.sparkContext.broadcast(frequent if frequent is not None else np.zeros(0, np.uint64))
 
     def run(batches):
         often = last.value

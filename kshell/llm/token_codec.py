@@ -137,6 +137,7 @@ def token_rows(docs: DataFrame, vocabulary: str, end_id: int | None = END_ID) ->
             blobs = [ids[a:b].tobytes() + tail for a, b in zip(offsets[:-1], offsets[1:], strict=True)]
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n), pa.array(blobs, pa.binary())], ["doc_id", "n_tokens", "ids"])
 
+    docs = common.bound_batches(docs)
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, TOKENS)
 
 

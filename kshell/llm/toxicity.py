@@ -299,7 +299,7 @@ def score(docs: DataFrame, model: Model, threshold: float = 0.7) -> DataFrame:
     """(doc_id, row-wise) score and predicted, beside all columns of ``docs``."""
     from pyspark.sql.types import DoubleType, IntegerType, StructField, StructType
 
-    sent = docs.sparkSession.sparkContext.broadcast(model)
+    sent = common.bound_batches(docs).sparkSession.sparkContext.broadcast(model)
     schema = StructType([*docs.schema.fields, StructField("_score", DoubleType()), StructField("_predicted", IntegerType())])
 
     def run(batches):
