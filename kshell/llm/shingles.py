@@ -29,8 +29,9 @@ def folded(texts: pa.Array, lower: bool) -> pa.Array:
     _, offsets, data = texts.buffers()
     if data is None:
         return texts
-    raw = (_LOWER if lower else _FOLD)[np.frombuffer(data, dtype=np.uint8)]
-    return pa.LargeStringArray.from_buffers(len(texts), offsets, pa.py_buffer(raw), None, 0, texts.offset)
+    at = np.frombuffer(offsets, dtype=np.int64)[texts.offset : texts.offset + len(texts) + 1]
+    raw = (_LOWER if lower else _FOLD)[np.frombuffer(data, dtype=np.uint8)[at[0] : at[-1]]]
+    return pa.LargeStringArray.from_buffers(len(texts), pa.py_buffer(at - at[0]), pa.py_buffer(raw))
 
 
 def word_hashes(texts: pa.Array, lower: bool) -> tuple[np.ndarray, np.ndarray]:
