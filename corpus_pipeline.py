@@ -27,8 +27,8 @@ def drop_boilerplate_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies."""
-    return jaccard_join.keep_one(docs, k=3)
+    """One document of each group of near copies: four fifths of the five-word shingles of both."""
+    return jaccard_join.keep_one(docs, k=5, t=(80, 100))
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

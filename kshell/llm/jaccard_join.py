@@ -26,7 +26,8 @@ from pyspark.sql import functions as F
 from kshell.llm import common, shingles
 from kshell.operators.components import connected_components
 
-THRESHOLD = (90, 100)  # 100 * intersection >= 90 * union
+Threshold = tuple[int, int]
+THRESHOLD: Threshold = (90, 100)  # (a, b): b * intersection >= a * union
 #: Expected rows of the sample that orders tokens, drawn by the hash of doc_id (it affects speed alone), in how many of its documents a frequent token is, and the most such tokens.
 ORDER_SAMPLE, ORDER_LEAST, ORDER_TOKENS = 20_000, 3, 200_000
 BLOCK = 2048
@@ -55,7 +56,7 @@ def narrowed(raw: bytes, width: int) -> np.ndarray:
     return x
 
 
-def least_overlap(n: np.ndarray, m: np.ndarray, t: tuple[int, int] = THRESHOLD) -> np.ndarray:
+def least_overlap(n: np.ndarray, m: np.ndarray, t: Threshold = THRESHOLD) -> np.ndarray:
     """The smallest intersection with which sets of sizes ``n`` and ``m`` link."""
     a, b = t
     return -(-(a * (n + m)) // (a + b))
@@ -84,7 +85,7 @@ def frequent_tokens(docs: DataFrame, k: int) -> np.ndarray:
     return np.sort(found.view(np.uint64))
 
 
-def features(docs: DataFrame, k: int = 3, frequent: np.ndarray | None = None) -> DataFrame:
+def features(docs: DataFrame, k: int = 3, frequent: np.ndarray | None = None, t: Threshold = THRESHOLD) -> DataFrame:
     """Per document: set size, digest, the tokens of its prefix, and its token bitmap."""
     last = common.bound_batches(docs).sparkSession.sparkContext.broadcast(frequent if frequent is not None else np.zeros(0, np.uint64))
 
@@ -96,7 +97,7 @@ def features(docs: DataFrame, k: int = 3, frequent: np.ndarray | None = None) ->
             for s in sets:
                 n.append(len(s))
                 marks.append(shingles.digest(s))
-                size = min(len(s), len(s) - -(-THRESHOLD[0] * len(s) // THRESHOLD[1]) + shared_least(len(s)))
+                size = min(len(s), len(s) - -(-t[0] * len(s) // t[1]) + shared_least(len(s)))
                 if len(often) and size:
                     at = np.searchsorted(often, s)
                     late = often[np.minimum(at, len(often) - 1)] == s
@@ -121,7 +122,7 @@ def prefix_tokens(reps: DataFrame) -> DataFrame:
     return reps.select("doc_id", "n", "prefix").mapInArrow(run, "rep bigint, n bigint, token bigint")
 
 
-def verified(docs: DataFrame, pairs: DataFrame, k: int = 3, salt_rows: int = 256) -> DataFrame:
+def verified(docs: DataFrame, pairs: DataFrame, k: int = 3, salt_rows: int = 256, t: Threshold = THRESHOLD) -> DataFrame:
     """Those of ``pairs`` (a, b) whose whole sets link. Sets meet their ``a`` side, which is sent
     once for about ``salt_rows`` partners; a task holds one set and reads the partners as a stream."""
     sized = pairs.groupBy("a").agg(F.count(F.lit(1)).alias("c")).select("a", F.ceil(F.col("c") / salt_rows).cast("int").alias("salts"))
@@ -147,7 +148,7 @@ def verified(docs: DataFrame, pairs: DataFrame, k: int = 3, salt_rows: int = 256
                 elif key == (this, salt):
                     s = np.frombuffer(raw, dtype=np.uint64)
                     both = len(np.intersect1d(hub, s, assume_unique=True))
-                    if both and THRESHOLD[1] * both >= THRESHOLD[0] * (len(hub) + len(s) - both):
+                    if both and t[1] * both >= t[0] * (len(hub) + len(s) - both):
                         a.append(this)
                         b.append(other)
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
@@ -159,7 +160,8 @@ def verified(docs: DataFrame, pairs: DataFrame, k: int = 3, salt_rows: int = 256
 class SignatureTree:
     """Members of a bucket under nodes that hold OR-combined bitmaps, size ranges and components."""
 
-    def __init__(self, bits: np.ndarray, sizes: np.ndarray, group: np.ndarray):
+    def __init__(self, bits: np.ndarray, sizes: np.ndarray, group: np.ndarray, t: Threshold = THRESHOLD):
+        self.t = t
         order = np.lexsort((*bits.T[::-1], group))
         self.order, self.bits, self.sizes, self.group = order, bits[order], sizes[order], group[order]
         ones = np.bitwise_count(self.bits).sum(axis=1).astype(np.int64)
@@ -190,12 +192,12 @@ class SignatureTree:
             if not (self_join and la == lb and a == b):
                 if A["one"][a] == A["other"][a] == B["one"][b] == B["other"][b]:
                     continue
-                if 100 * A["high"][a] < 90 * B["low"][b] or 100 * B["high"][b] < 90 * A["low"][a]:
+                if self.t[1] * A["high"][a] < self.t[0] * B["low"][b] or self.t[1] * B["high"][b] < self.t[0] * A["low"][a]:
                     continue
                 shared = int(np.bitwise_count(A["or"][a] & B["or"][b]).sum())
                 lacks_a, lacks_b = max(0, int(A["ones"][a]) - shared), max(0, int(B["ones"][b]) - shared)
                 most = min(A["high"][a] - lacks_a, B["high"][b] - lacks_b)
-                if most < least_overlap(A["low"][a], B["low"][b]):
+                if most < least_overlap(A["low"][a], B["low"][b], self.t):
                     continue
             elif A["one"][a] == A["other"][a]:
                 continue
@@ -214,14 +216,14 @@ class SignatureTree:
         n, m = self.sizes[a0:a1, None], other.sizes[None, b0:b1]
         x, y = self.bits[a0:a1, None, :], other.bits[None, b0:b1, :]
         lacks = np.bitwise_count(x & ~y).sum(axis=2), np.bitwise_count(y & ~x).sum(axis=2)
-        ok = (np.minimum(n - lacks[0], m - lacks[1]) >= least_overlap(n, m)) & (self.group[a0:a1, None] != other.group[None, b0:b1])
+        ok = (np.minimum(n - lacks[0], m - lacks[1]) >= least_overlap(n, m, self.t)) & (self.group[a0:a1, None] != other.group[None, b0:b1])
         if same:
             ok &= np.triu(np.ones(ok.shape, dtype=bool), 1)
         i, j = np.nonzero(ok)
         return self.order[a0 + i], other.order[b0 + j]
 
 
-def few_pairs(rows: dict[str, list]) -> tuple[np.ndarray, np.ndarray]:
+def few_pairs(rows: dict[str, list], t: Threshold = THRESHOLD) -> tuple[np.ndarray, np.ndarray]:
     """Candidate pairs of a bucket that is a single leaf, by the same bounds on whole integers."""
     width = min(map(len, rows["bits"]))
     bits = [int.from_bytes(narrowed(x, 8 * width).tobytes() if len(x) > width else x, "little") for x in rows["bits"]]
@@ -231,20 +233,20 @@ def few_pairs(rows: dict[str, list]) -> tuple[np.ndarray, np.ndarray]:
         for j in range(i + 1, len(rep)):
             if group[i] == group[j] or (guest[i] and guest[j]) or (blocks > 1 and block[i] == block[j]):
                 continue
-            if 100 * min(n[i], n[j]) < 90 * max(n[i], n[j]):
+            if t[1] * min(n[i], n[j]) < t[0] * max(n[i], n[j]):
                 continue
             most = min(n[i] - (bits[i] & ~bits[j]).bit_count(), n[j] - (bits[j] & ~bits[i]).bit_count())
-            if most >= -(-(THRESHOLD[0] * (n[i] + n[j])) // sum(THRESHOLD)):
+            if most >= -(-(t[0] * (n[i] + n[j])) // sum(t)):
                 a.append(rep[i])
                 b.append(rep[j])
     return np.array(a, dtype=np.int64), np.array(b, dtype=np.int64)
 
 
-def bucket_pairs(rows: dict[str, list]) -> tuple[np.ndarray, np.ndarray]:
+def bucket_pairs(rows: dict[str, list], t: Threshold = THRESHOLD) -> tuple[np.ndarray, np.ndarray]:
     """Candidate pairs of one bucket: ``home`` with ``home``, and with ``guest`` (the next size band);
     in a pair of blocks, members of block x with those of block y."""
     if len(rows["rep"]) <= LEAF:
-        return few_pairs(rows)
+        return few_pairs(rows, t)
     ids, sizes, group = (np.array(rows[c], dtype=np.int64) for c in ("rep", "n", "component"))
     guest, block = np.array(rows["guest"], dtype=bool), np.array(rows["block"])
     width = min(8 * min(map(len, rows["bits"])), MAX_BITS)
@@ -254,8 +256,8 @@ def bucket_pairs(rows: dict[str, list]) -> tuple[np.ndarray, np.ndarray]:
     def join(x: np.ndarray, y: np.ndarray | None) -> None:
         if not len(x) or (y is not None and not len(y)):
             return
-        tree = SignatureTree(bits[x], sizes[x], group[x])
-        for i, j in tree.pairs(tree if y is None else SignatureTree(bits[y], sizes[y], group[y])):
+        tree = SignatureTree(bits[x], sizes[x], group[x], t)
+        for i, j in tree.pairs(tree if y is None else SignatureTree(bits[y], sizes[y], group[y], t)):
             out_a.append(ids[x[i]])
             out_b.append(ids[(x if y is None else y)[j]])
 
@@ -274,11 +276,11 @@ def bucket_pairs(rows: dict[str, list]) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate(out_a), np.concatenate(out_b)
 
 
-def tree_pairs(members: DataFrame, bits: DataFrame) -> DataFrame:
+def tree_pairs(members: DataFrame, bits: DataFrame, t: Threshold = THRESHOLD) -> DataFrame:
     """Candidate pairs (a, b) between components from (token, rep, n, component) and (rep, bits)."""
-    place = F.log(F.col("n").cast("double")) / F.lit(float(np.log(100 / 90)))
+    place = F.log(F.col("n").cast("double")) / F.lit(float(np.log(t[1] / t[0])))
     dealt = members.withColumn("home", F.floor(place).cast("int"))
-    # a partner of at least 90 % of the size is at home in one of these bands
+    # a partner of at least the threshold of the size is at home in one of these bands
     dealt = dealt.withColumn("band", F.explode(F.sequence(F.floor(place - 1 - 1e-9).cast("int"), F.col("home")))).withColumn("guest", F.col("band") < F.col("home"))
     # Buckets with the same least member are one: near copies share most tokens, and each member goes there once.
     hubs = dealt.groupBy("token", "band").agg(F.min("rep").alias("hub"), F.min("component").alias("lo"), F.max("component").alias("hi"), F.min("guest").alias("no_home"))
@@ -296,7 +298,7 @@ def tree_pairs(members: DataFrame, bits: DataFrame) -> DataFrame:
         held, key = {c: [] for c in names}, None
 
         def close():
-            a, b = bucket_pairs(held) if len(held["rep"]) > 1 else (np.zeros(0, np.int64),) * 2
+            a, b = bucket_pairs(held, t) if len(held["rep"]) > 1 else (np.zeros(0, np.int64),) * 2
             return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
 
         for batch in batches:
@@ -315,12 +317,12 @@ def tree_pairs(members: DataFrame, bits: DataFrame) -> DataFrame:
     return dealt.select(*keys, "rep", "n", "component", "bits", "guest", "block").mapInArrow(run, "a bigint, b bigint").distinct()
 
 
-def likely(pairs: DataFrame, reps: DataFrame) -> DataFrame:
+def likely(pairs: DataFrame, reps: DataFrame, t: Threshold = THRESHOLD) -> DataFrame:
     """Pairs (a, b) that the bitmaps leave possible."""
     side = reps.select("doc_id", "n", "bits")
     both = pairs.join(side.select(F.col("doc_id").alias("a"), F.col("n").alias("na"), F.col("bits").alias("xa")), "a")
     both = both.join(side.select(F.col("doc_id").alias("b"), F.col("n").alias("nb"), F.col("bits").alias("xb")), "b")
-    both = both.where((100 * F.least("na", "nb") >= 90 * F.greatest("na", "nb")))
+    both = both.where(t[1] * F.least("na", "nb") >= t[0] * F.greatest("na", "nb"))
 
     def run(batches):
         for batch in batches:
@@ -329,17 +331,17 @@ def likely(pairs: DataFrame, reps: DataFrame) -> DataFrame:
                 width = 8 * min(len(x), len(y))
                 x, y = narrowed(x, width), narrowed(y, width)
                 most = min(n - int(np.bitwise_count(x & ~y).sum()), m - int(np.bitwise_count(y & ~x).sum()))
-                keep.append(most >= least_overlap(n, m))
+                keep.append(most >= least_overlap(n, m, t))
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     return both.mapInArrow(run, "a bigint, b bigint")
 
 
-def join_components(docs: DataFrame, k: int = 3, rounds: int = 2) -> DataFrame:
+def join_components(docs: DataFrame, k: int = 3, rounds: int = 2, t: Threshold = THRESHOLD) -> DataFrame:
     """Per document: doc_id, n_shingles and component_id, the smallest doc_id reachable by links."""
     spark = docs.sparkSession
     shared = common.shared_dir(spark)
-    made = common.stored(features(docs, k, frequent_tokens(docs, k)), "set-features")
+    made = common.stored(features(docs, k, frequent_tokens(docs, k), t), "set-features")
     filled = made.where("n > 0")
     classes = filled.groupBy("n", "d1", "d2").agg(F.min("doc_id").alias("rep"))
     member = common.stored(filled.join(classes, ["n", "d1", "d2"]).select("doc_id", "rep", "n", "prefix", "bits"), "set-classes")
@@ -348,8 +350,8 @@ def join_components(docs: DataFrame, k: int = 3, rounds: int = 2) -> DataFrame:
     tokens = prefix_tokens(reps)
     shared_tokens = tokens.groupBy("token").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("token")
     met = common.stored(tokens.join(shared_tokens, "token"), "met-tokens")
-    # the smallest partner has 90 % of the tokens
-    enough = met.groupBy("rep").agg(F.count(F.lit(1)).alias("c"), F.first("n").alias("n")).where(F.col("c") >= 1 + F.floor(F.ceil(F.col("n") * 90 / 100) / 20)).select("rep")
+    # the smallest partner has the threshold of the tokens
+    enough = met.groupBy("rep").agg(F.count(F.lit(1)).alias("c"), F.first("n").alias("n")).where(F.col("c") >= 1 + F.floor(F.ceil(F.col("n") * t[0] / t[1]) / 20)).select("rep")
     met = common.stored(met.join(enough, "rep"), "met-members")
     edges = common.stored(same.distinct(), "equal-sets")
     label = None
@@ -357,24 +359,24 @@ def join_components(docs: DataFrame, k: int = 3, rounds: int = 2) -> DataFrame:
         rows = met.withColumn("component", F.col("rep")) if label is None else met.join(label, met.rep == label.id, "left").select("token", "rep", "n", F.coalesce("component", "rep").alias("component"))
         pick = F.min if r % 2 == 0 else F.max
         hubs = rows.groupBy("token").agg(pick(F.struct("n", "rep", "component")).alias("hub"), F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi")
-        star = rows.join(hubs, "token").where((F.col("component") != F.col("hub.component")) & (100 * F.least("n", "hub.n") >= 90 * F.greatest("n", "hub.n")))
+        star = rows.join(hubs, "token").where((F.col("component") != F.col("hub.component")) & (t[1] * F.least("n", "hub.n") >= t[0] * F.greatest("n", "hub.n")))
         star = star.select(F.col("hub.rep").alias("a"), F.col("rep").alias("b")).distinct()
-        found = verified(docs, likely(star, reps), k).select(F.col("a").alias("u"), F.col("b").alias("v"))
+        found = verified(docs, likely(star, reps, t), k, t=t).select(F.col("a").alias("u"), F.col("b").alias("v"))
         edges = common.stored(edges.unionByName(found), "links")
         label = common.stored(connected_components(edges, shared), "components")
     rows = met.join(label, met.rep == label.id, "left").select("token", "rep", "n", F.coalesce("component", "rep").alias("component"))
     mixed = rows.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("token")
-    pairs = common.stored(tree_pairs(rows.join(mixed, "token"), reps.select(F.col("doc_id").alias("rep"), "bits")), "tree-pairs")
-    found = common.stored(verified(docs, pairs, k).select(F.col("a").alias("u"), F.col("b").alias("v")), "tree-links")
+    pairs = common.stored(tree_pairs(rows.join(mixed, "token"), reps.select(F.col("doc_id").alias("rep"), "bits"), t), "tree-pairs")
+    found = common.stored(verified(docs, pairs, k, t=t).select(F.col("a").alias("u"), F.col("b").alias("v")), "tree-links")
     if found.limit(1).count():
         label = common.stored(connected_components(edges.unionByName(found), shared), "components")
     out = made.select("doc_id", F.col("n").alias("n_shingles")).join(label.withColumnRenamed("id", "doc_id"), "doc_id", "left")
     return out.select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"))
 
 
-def keep_one(docs: DataFrame, k: int = 3) -> DataFrame:
+def keep_one(docs: DataFrame, k: int = 3, t: Threshold = THRESHOLD) -> DataFrame:
     """One document of each component stays: the one with the smallest doc_id (of equal rows, one)."""
-    gone = common.stored(join_components(docs, k).where("component_id <> doc_id").select(F.col("doc_id").alias("_id")).distinct(), "near-copies")
+    gone = common.stored(join_components(docs, k, t=t).where("component_id <> doc_id").select(F.col("doc_id").alias("_id")).distinct(), "near-copies")
     kept = docs.withColumn("_id", F.col("doc_id").cast("long")).join(common.small(gone), "_id", "left_anti")
     again = common.small(common.stored(docs.groupBy(F.col("doc_id").cast("long").alias("_id")).count().where("count > 1").select("_id"), "repeated-ids"))
     once = kept.join(again, "_id", "left_anti").select(*docs.columns)

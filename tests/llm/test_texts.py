@@ -158,6 +158,66 @@ def test_join_keeps_one(spark):
     assert jaccard_join.keep_one(llm_data.empty(spark)).count() == 0
 
 
+def brute_links(rows, k, t):
+    """Pairs of doc_ids (smaller first) any of whose texts link."""
+    out = set()
+    sets = []
+    for x in rows:
+        w = RUN.findall((x[1] or "").translate(LOW))
+        sets.append((x[0], frozenset(tuple(w[i : i + k]) for i in range(len(w) - k + 1)) if len(w) >= k else frozenset([tuple(w)] if w else [])))
+    for (i, a), (j, b) in itertools.combinations(sets, 2):
+        if i != j and a and b and t[1] * len(a & b) >= t[0] * len(a | b):
+            out.add((min(i, j), max(i, j)))
+    return out
+
+
+def reached(rows, links):
+    up = {x[0]: x[0] for x in rows}
+
+    def root(i):
+        while up[i] != i:
+            i = up[i]
+        return i
+
+    for a, b in sorted(links):
+        x, y = sorted((root(a), root(b)))
+        up[y] = x
+    return {i: root(i) for i in up}
+
+
+def farther_near():
+    """Copies with one changed word in about 50: linked by five words and 0.8, not by three and 0.9."""
+    r = np.random.default_rng(12)
+    out = []
+    for g in range(4):
+        base = ["g%d_%d" % (g, i) for i in range(200)]
+        out.append(" ".join(base))
+        for c in range(3):
+            copy = list(base)
+            for i in r.choice(np.arange(8, 192, 8), 4, replace=False):
+                copy[i] = "c%d_%d" % (c, i)
+            out.append(" ".join(copy))
+    return out
+
+
+@pytest.mark.parametrize(("k", "t"), [(5, (80, 100)), (2, (1, 2))])
+def test_join_of_other_thresholds(spark, k, t):
+    rows = llm_data.rows(many_near() + farther_near())
+    got = {r["doc_id"]: r["component_id"] for r in jaccard_join.join_components(llm_data.frame(spark, many_near() + farther_near()), k=k, t=t).collect()}
+    want = reached(rows, brute_links(rows, k, t))
+    assert got == want and want != {i: c for i, (_, c) in brute_components(rows).items()}
+
+
+def test_pipeline_drops_farther_copies(spark):
+    import corpus_pipeline
+
+    rows = llm_data.rows(farther_near())
+    kept = corpus_pipeline.drop_near_copies(spark, llm_data.frame(spark, farther_near()), "")
+    want = reached(rows, brute_links(rows, 5, (80, 100)))
+    assert sorted(r["doc_id"] for r in kept.collect()) == sorted(i for i, c in want.items() if i == c)
+    assert len(want) - len(set(want.values())) > len(want) - len({c for _, c in brute_components(rows).values()})
+
+
 def test_signature_tree_loses_nothing():
     r = np.random.default_rng(2)
     base = r.integers(0, 2**63, 200, dtype=np.uint64)
