@@ -5,8 +5,10 @@ to the power of the stretches that they take up in both, so that characters put
 of an insult, or gaps, lower the kernel but don't break it. Landmarks are words, or beginnings
 of words, of labelled training sentences that go most with the label. A sentence is mapped to the
 largest kernel, squared (a kernel again), of its units with each landmark (units: words without
-punctuation, and runs of single characters put together); a landmark with which a unit shares fewer than 70 % of its
-characters counts 0. The features are whitened by the landmarks' own kernel matrix (Nyström), a
+punctuation, runs of single characters put together whatever punctuation or spaces are between
+them, and every sequence of neighbouring words put together, the last one cut where ``LONGEST``
+characters are full); a landmark with which a unit shares fewer than 70 % of its
+characters counts 0, for words put together in their order. The features are whitened by the landmarks' own kernel matrix (Nyström), a
 linear squared-hinge machine is fitted to them, and its margin is made a probability by a logistic
 fit. A document's features are the largest over its sentences.
 
@@ -82,6 +84,21 @@ def letters(rows: np.ndarray) -> np.ndarray:
     return np.bitwise_or.reduce(bits, axis=1)
 
 
+def in_order(rows: np.ndarray, mark: str) -> np.ndarray:
+    """Length of the longest common subsequence of ``mark`` and each row, the bits of one integer a row."""
+    letter, place = np.unique(rows, return_inverse=True)
+    spots = np.zeros(len(letter), dtype=np.int32)
+    for j, c in enumerate(mark):
+        spots[letter == ord(c)] |= 1 << j
+    match = spots[place.reshape(rows.shape)]
+    every = (1 << len(mark)) - 1
+    left = np.full(len(rows), every, dtype=np.int32)
+    for i in range(rows.shape[1]):
+        both = left & match[:, i]
+        left = ((left + both) | (left - both)) & every
+    return len(mark) - np.bitwise_count(left).astype(np.int64)
+
+
 @dataclass
 class Model:
     landmarks: list[str]
@@ -92,23 +109,28 @@ class Model:
     shift: float
     rate: float
 
-    def features(self, units: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(unit, landmark, kernel) of all pairs that pass the gate."""
+    def features(self, units: list[str], joins: range = range(0)) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(unit, landmark, kernel) of all pairs that pass the gate; ``joins``: which units are words put together."""
         z, _ = codes(self.landmarks, LONGEST)
         own, marks = kernel(z, z), letters(z)
         need = np.ceil(GATE * np.bitwise_count(marks)).astype(np.int64)
-        owner, parts = [], []
-        for i, u in enumerate(units):
-            if len(u) <= SPAN:
-                owner.append(i)
-                parts.append(u)
-            else:
-                for at in range(0, len(u) - SPAN // 2, SPAN // 2):
-                    owner.append(i)
-                    parts.append(u[at : at + SPAN])
+        sizes = np.fromiter(map(len, units), dtype=np.int64, count=len(units))
+        owner = np.flatnonzero(sizes <= SPAN).tolist()
+        parts = [units[i] for i in owner]
+        for i in np.flatnonzero(sizes > SPAN).tolist():
+            cut = [units[i][at : at + SPAN] for at in range(0, len(units[i]) - SPAN // 2, SPAN // 2)]
+            owner += [i] * len(cut)
+            parts += cut
         rows, _ = codes(parts, SPAN)
         sets = letters(rows)
         pairs = [np.flatnonzero(np.bitwise_count(sets & m) >= k) for m, k in zip(marks, need, strict=True)]
+        if len(joins):
+            made = np.array(owner, dtype=np.int64)
+            made = (made >= joins.start) & (made < joins.stop)
+            for i, mark in enumerate(self.landmarks):
+                some = np.flatnonzero(made[pairs[i]])
+                few = in_order(rows[pairs[i][some], :LONGEST], mark) < np.ceil(GATE * len(mark))
+                pairs[i] = np.delete(pairs[i], some[few])
         who = np.concatenate(pairs) if pairs else np.zeros(0, np.int64)
         which = np.repeat(np.arange(len(pairs)), [len(p) for p in pairs])
         value = np.zeros(len(who), dtype=np.float32)
@@ -133,8 +155,29 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(self.slope * margin + self.shift, -40, 40)))
 
 
-def units_of(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, list[str]]:
-    """(row, unit) pairs, each once a row, and the distinct units."""
+def joined_pieces(row: np.ndarray, code: np.ndarray, words: list[str]) -> tuple[np.ndarray, np.ndarray, list[str]]:
+    """(row, number of the join) pairs and the joins: neighbouring pieces of a row put together."""
+    size = np.array([len(w) for w in words], dtype=np.int64)
+    at, now, long, held = np.arange(len(code)), code, size[code], words
+    rows, codes_, out = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], []
+    for n in range(1, LONGEST):
+        keep = np.flatnonzero(at + n < len(code))
+        at, now, long = at[keep], now[keep], long[keep]
+        fits = (row[at + n] == row[at]) & (long < LONGEST)
+        at, now, long = at[fits], now[fits], (long + size[code[at + n]])[fits]
+        if not len(at):
+            break
+        pair, now = np.unique(now * len(words) + code[at + n], return_inverse=True)
+        held = [(held[i] + words[j])[:LONGEST] for i, j in zip((pair // len(words)).tolist(), (pair % len(words)).tolist(), strict=True)]
+        whole = np.flatnonzero(long >= SHORTEST)
+        rows.append(row[at[whole]])
+        codes_.append(now[whole] + len(out))
+        out += held
+    return np.concatenate(rows), np.concatenate(codes_), out
+
+
+def units_of(texts: pa.Array, joined: bool = True) -> tuple[np.ndarray, np.ndarray, list[str], range]:
+    """(row, unit) pairs, each once a row, the units, and which are words put together; without ``joined``, no neighbouring words put together."""
     low = pc.utf8_lower(texts)
     for space in "\n\t\r":
         low = pc.replace_substring(low, space, " ")
@@ -144,6 +187,9 @@ def units_of(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, list[str]]:
     words = again.dictionary.to_pylist()
     code = again.indices.to_numpy().astype(np.int64)[code] if len(code) else code
     row = np.repeat(np.arange(len(texts)), np.diff(offsets)) if len(texts) else np.zeros(0, np.int64)
+    if "" in words:  # only spaces or punctuation: what is around it are neighbours
+        there = code != words.index("")
+        row, code = row[there], code[there]
     single = np.array([len(w) == 1 for w in words], dtype=bool)[code] if len(words) else np.zeros(0, bool)
     extra_row, extra = [], []
     if single.any():
@@ -155,19 +201,22 @@ def units_of(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, list[str]]:
                     if y - x >= SHORTEST:
                         extra_row.append(int(row[x]))
                         extra.append("".join(words[i] for i in code[x:y]))
+    more_row, more, joins = joined_pieces(row, code, words) if joined and len(code) else (np.zeros(0, np.int64), np.zeros(0, np.int64), [])
     keep = np.array([len(w) >= SHORTEST for w in words], dtype=bool)[code] if len(words) else np.zeros(0, bool)
-    pair = np.unique(row[keep] * max(1, len(words)) + code[keep]) if keep.any() else np.zeros(0, np.int64)
-    row, code = pair // max(1, len(words)), pair % max(1, len(words))
-    return np.concatenate([row, np.array(extra_row, dtype=np.int64)]), np.concatenate([code, len(words) + np.arange(len(extra))]), words + extra
+    known = [*words, *joins]
+    row, code = np.concatenate([row[keep], more_row]), np.concatenate([code[keep], len(words) + more])
+    pair = np.unique(row * max(1, len(known)) + code)
+    row, code = pair // max(1, len(known)), pair % max(1, len(known))
+    return np.concatenate([row, np.array(extra_row, dtype=np.int64)]), np.concatenate([code, len(known) + np.arange(len(extra))]), known + extra, range(len(words), len(known))
 
 
 def pooled_features(model: Model, texts: pa.Array) -> np.ndarray:
     """Largest kernel with each landmark over the units of each text."""
-    row, unit, words = units_of(texts)
+    row, unit, words, joins = units_of(texts)
     out = np.zeros((len(texts), len(model.landmarks)), dtype=np.float32)
     if not len(row) or not model.landmarks:
         return out
-    who, which, value = model.features(words)
+    who, which, value = model.features(words, joins)
     order = np.argsort(who, kind="stable")
     who, which, value = who[order], which[order], value[order]
     first = np.searchsorted(who, unit)
@@ -186,7 +235,7 @@ def beginnings_by_text(texts: pa.Array, size: int = 100):
     """The set of beginnings of each text's units."""
     for at in range(0, len(texts), size):
         part = texts.slice(at, size)
-        row, unit, words = units_of(part)
+        row, unit, words, _ = units_of(part, joined=False)
         order = np.argsort(row, kind="stable")
         bounds = np.searchsorted(row[order], np.arange(len(part) + 1))
         for i in range(len(part)):

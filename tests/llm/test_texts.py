@@ -346,6 +346,22 @@ def test_toxicity_held_out():
     assert q[0] > 0.5 and q[1] > 0.7 and q[2] < 0.3 and q[3] < 0.3
 
 
+def test_toxicity_of_parted_insults():
+    """Spaces and spaced punctuation put into an insult leave it what it was."""
+    model = toxicity.fit(*toxic_texts(0, 400))
+    score = lambda texts: model.probability(toxicity.pooled_features(model, pa.array(texts, pa.large_string())))
+    for word in ("grumblefink", "snotwagon", "dreckling"):
+        spaced = [f"aein {word[:i]} {word[i:]} oust" for i in range(1, len(word))]
+        twice = [f"aein {word[:i]} {word[i:j]} {word[j:]} oust" for i in range(1, 5) for j in range(i + 1, len(word))]
+        marked = [f"aein {mark.join(word)} oust" for mark in (" - ", "  ", " . ", " * ", "\n")]
+        plain = score([f"aein {word} oust"])[0]
+        assert plain >= 0.7
+        assert (score(spaced + twice + marked) >= 0.7).all()
+    rows, units, words, _ = toxicity.units_of(pa.array(["st upid", "i - d - i - o - t", "idi", "ot"], pa.large_string()))
+    found = {(int(i), words[u]) for i, u in zip(rows, units, strict=True)}
+    assert (0, "stupid") in found and (1, "idiot") in found and not any(w == "idiot" for i, w in found if i > 1)
+
+
 def test_toxicity_query(spark):
     texts, labels = toxic_texts(0, 300)
     docs = spark.createDataFrame([(i, t, "x") for i, t in enumerate(texts.to_pylist())] + [(900, None, "x"), (901, "", "x"), (902, "long " * 20000, "x"), (902, "long " * 20000, "x")], "doc_id bigint, text string, toxic string")
