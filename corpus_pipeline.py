@@ -20,7 +20,7 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_boilerplate_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents, without the lines that stand on over a tenth of their source's documents."""
+    """All documents, without the lines that stand on over a tenth of their source's documents, and on three."""
     out = line_dedup.drop_boilerplate(docs, host="source", ratio=line_dedup.RATIO, min_pages=line_dedup.MIN_PAGES)
     changed = F.when(F.col("_dropped") > 0, F.length("text").cast("long")).otherwise(F.col("n_chars"))
     return out.withColumn("n_chars", changed).select(*docs.columns)

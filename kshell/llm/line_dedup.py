@@ -22,7 +22,8 @@ from pyspark.sql import functions as F
 from kshell.llm import common
 
 RATIO = 0.1
-MIN_PAGES = 10
+#: The ratio decides; below three pages, two copies of one page would lose all their lines.
+MIN_PAGES = 3
 
 
 def _trimmed(line: Column) -> Column:

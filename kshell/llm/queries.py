@@ -32,7 +32,7 @@ def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = line_dedup.drop_boilerplate(table(spark, sf_dir, "documents"), host="source", ratio=line_dedup.RATIO, min_pages=line_dedup.MIN_PAGES)
+    out = line_dedup.drop_boilerplate(table(spark, sf_dir, "documents"), host="source", ratio=line_dedup.RATIO, min_pages=10)  # as in its SQL
     return out.select("doc_id", F.col("_lines").alias("n_lines"), F.col("_dropped").alias("n_dropped"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
 
 

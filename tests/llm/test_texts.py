@@ -112,6 +112,18 @@ def test_lines(spark):
     assert line_dedup.drop_boilerplate(pages.limit(0)).count() == 0
 
 
+def test_lines_of_small_hosts(spark):
+    import corpus_pipeline
+
+    rows = [(i, "footer\nown %d" % i, "en", host, 0) for host, first, n in (("nine", 0, 9), ("three", 20, 3), ("two", 30, 2)) for i in range(first, first + n)]
+    rows += [(100 + i, ("share\n" if i < 9 else "") + "own %d" % i, "en", "fifty", 0) for i in range(50)]  # 18 %
+    rows += [(200 + i, ("rare\n" if i < 4 else "") + "own %d" % i, "en", "forty", 0) for i in range(40)]  # not above 10 %
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    got = {r["doc_id"]: r["text"] for r in corpus_pipeline.drop_boilerplate_lines(spark, docs, "").collect()}
+    gone = {"nine": "footer\n", "three": "footer\n", "fifty": "share\n"}
+    assert got == {i: text.removeprefix(gone.get(host, "-")) for i, text, _, host, _ in rows}
+
+
 def brute_components(rows, k=3):
     sets = {}
     for x in rows:
