@@ -11,6 +11,9 @@ traversed against itself, a pair of nodes being left out if it lies in one compo
 largest possible overlap is too small. All that survives is verified on the whole sets.
 No link between different components is lost, so the components are exact.
 
+Two sets that link lie in one component, so all links are found within components: ``linked_pairs``
+and ``join_links`` compare every two classes of a component on their whole sets, in pairs of blocks.
+
 Cases: null and empty texts have an empty set and link with nothing; texts of fewer words than a
 shingle are one shingle; repeated rows are one class (rows of one doc_id count as one document);
 ties take the smallest doc_id; empty tables give no rows; extra columns are ignored.
@@ -31,6 +34,8 @@ THRESHOLD: Threshold = (90, 100)  # (a, b): b * intersection >= a * union
 #: Expected rows of the sample that orders tokens, drawn by the hash of doc_id (it affects speed alone), in how many of its documents a frequent token is, and the most such tokens.
 ORDER_SAMPLE, ORDER_LEAST, ORDER_TOKENS = 20_000, 3, 200_000
 BLOCK = 2048
+#: Classes and tokens in a block of a component whose classes are all compared; columns of a product.
+LINK_BLOCK, LINK_TOKENS, COLUMNS = 256, 1 << 20, 4096
 LEAF, FAN = 16, 8
 MAX_BITS = 1 << 15
 FEATURES = "doc_id bigint, n bigint, d1 bigint, d2 bigint, prefix binary, bits binary"
@@ -337,14 +342,14 @@ def likely(pairs: DataFrame, reps: DataFrame, t: Threshold = THRESHOLD) -> DataF
     return both.mapInArrow(run, "a bigint, b bigint")
 
 
-def join_components(docs: DataFrame, k: int = 3, rounds: int = 2, t: Threshold = THRESHOLD) -> DataFrame:
-    """Per document: doc_id, n_shingles and component_id, the smallest doc_id reachable by links."""
+def labelled(docs: DataFrame, k: int = 3, rounds: int = 2, t: Threshold = THRESHOLD) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(set features of every row, the class of every row with a set, the component of every linked doc_id)."""
     spark = docs.sparkSession
     shared = common.shared_dir(spark)
     made = common.stored(features(docs, k, frequent_tokens(docs, k), t), "set-features")
     filled = made.where("n > 0")
     classes = filled.groupBy("n", "d1", "d2").agg(F.min("doc_id").alias("rep"))
-    member = common.stored(filled.join(classes, ["n", "d1", "d2"]).select("doc_id", "rep", "n", "prefix", "bits"), "set-classes")
+    member = common.stored(filled.join(classes, ["n", "d1", "d2"]).select("doc_id", "rep", "n", "d1", "d2", "prefix", "bits"), "set-classes")
     same = member.where("doc_id <> rep").select(F.col("rep").alias("u"), F.col("doc_id").alias("v"))
     reps = member.where("doc_id = rep").dropDuplicates(["doc_id", "n"]).select("doc_id", "n", "bits", "prefix")
     tokens = prefix_tokens(reps)
@@ -370,10 +375,144 @@ def join_components(docs: DataFrame, k: int = 3, rounds: int = 2, t: Threshold =
     found = common.stored(verified(docs, pairs, k, t=t).select(F.col("a").alias("u"), F.col("b").alias("v")), "tree-links")
     if found.limit(1).count():
         label = common.stored(connected_components(edges.unionByName(found), shared), "components")
+    return made, member, label
+
+
+def join_components(docs: DataFrame, k: int = 3, rounds: int = 2, t: Threshold = THRESHOLD) -> DataFrame:
+    """Per document: doc_id, n_shingles and component_id, the smallest doc_id reachable by links."""
+    made, _, label = labelled(docs, k, rounds, t)
     out = made.select("doc_id", F.col("n").alias("n_shingles")).join(label.withColumnRenamed("id", "doc_id"), "doc_id", "left")
     return out.select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"))
 
 
+def shared_counts(x: list[np.ndarray], y: list[np.ndarray]) -> np.ndarray:
+    """Sizes of the intersections of each of ``x`` with each of ``y`` (sorted sets)."""
+    out = np.zeros((len(x), len(y)), dtype=np.int64)
+    both = np.intersect1d(np.concatenate(x), np.concatenate(y)) if x and y else np.zeros(0, np.uint64)
+    if not len(both):
+        return out
+    sides = []
+    for sets in (x, y):
+        row, token = np.repeat(np.arange(len(sets)), [len(s) for s in sets]), np.concatenate(sets)
+        at = np.minimum(np.searchsorted(both, token), len(both) - 1)
+        there = both[at] == token
+        order = np.argsort(at[there], kind="stable")
+        sides.append((row[there][order], at[there][order]))
+    for first in range(0, len(both), COLUMNS):
+        wide, made = min(COLUMNS, len(both) - first), []
+        for sets, (row, at) in zip((x, y), sides, strict=True):
+            low, high = np.searchsorted(at, [first, first + wide])
+            m = np.zeros((len(sets), wide), dtype=np.float32)
+            m[row[low:high], at[low:high] - first] = 1
+            made.append(m)
+        out += (made[0] @ made[1].T).astype(np.int64)
+    return out
+
+
+def block_links(blocks: list[int], sets: list[np.ndarray], t: Threshold) -> tuple[np.ndarray, np.ndarray]:
+    """Places (i, j) of the sets that link: of one block each pair once, of two blocks those across."""
+    names = sorted(set(blocks))
+    x = [i for i, b in enumerate(blocks) if b == names[0]]
+    y = x if len(names) == 1 else [i for i, b in enumerate(blocks) if b == names[1]]
+    both = shared_counts([sets[i] for i in x], [sets[i] for i in y])
+    n, m = (np.array([len(sets[i]) for i in side], dtype=np.int64) for side in (x, y))
+    ok = (both > 0) & (t[1] * both >= t[0] * (n[:, None] + m[None, :] - both))
+    if x is y:
+        ok &= np.triu(np.ones(ok.shape, dtype=bool), 1)
+    i, j = np.nonzero(ok)
+    return np.array(x, dtype=np.int64)[i], np.array(y, dtype=np.int64)[j]
+
+
+def class_links(docs: DataFrame, member: DataFrame, label: DataFrame, k: int, t: Threshold, sums: bool) -> DataFrame:
+    """Links between classes (rep, d1), every two of a component compared on their whole sets: all pairs
+    (a, da, b, db), or with ``sums`` (rep, d1, weight), parts of the number of doc_ids in the classes that link with one."""
+    sizes = member.groupBy("rep", "n", "d1", "d2").agg(F.countDistinct("doc_id").alias("weight"))
+    reps = sizes.join(label, sizes.rep == label.id).select("rep", "n", "d1", "d2", "weight", "component")
+    groups = reps.groupBy("component").agg(F.count(F.lit(1)).alias("c"), F.sum("n").alias("tokens")).where("c > 1")
+    blocks = F.ceil(F.greatest(F.col("c") / LINK_BLOCK, F.col("tokens") / LINK_TOKENS)).cast("int")
+    dealt = common.stored(reps.join(groups.select("component", blocks.alias("blocks")), "component").drop("n"), "link-classes")
+    texts = docs.select(F.col("doc_id").cast("long").alias("rep"), F.col("text").cast("string").alias("text"))
+    texts = texts.join(common.small(dealt.select("rep").distinct()), "rep")
+
+    def made(batches):
+        for part in common.pieces(batches):
+            found = shingles.shingle_sets(common.texts_of(part.column("text")), k)
+            marks = [shingles.digest(x) for x in found]
+            yield pa.RecordBatch.from_arrays([part.column("rep"), pa.array([x[0] for x in marks], pa.int64()), pa.array([x[1] for x in marks], pa.int64()), pa.array([x.tobytes() for x in found], pa.binary())], ["rep", "d1", "d2", "tokens"])
+
+    rows = texts.mapInArrow(made, "rep bigint, d1 bigint, d2 bigint, tokens binary").join(common.small(dealt), ["rep", "d1", "d2"])
+    rows = rows.withColumn("block", F.pmod(F.xxhash64("rep", "d1"), F.col("blocks")).cast("int"))
+    rows = rows.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    rows = rows.withColumn("x", F.least("block", "with")).withColumn("y", F.greatest("block", "with"))
+    keys, names = ["component", "x", "y"], ["rep", "d1", "weight", "block", "tokens"]
+
+    def run(batches):
+        held, key = [], None
+
+        def close():
+            reps, marks, weight = (np.array([x[c] for x in held], dtype=np.int64) for c in range(3))
+            i = j = np.zeros(0, np.int64)
+            if key[1] == key[2] or len({x[3] for x in held}) == 2:
+                i, j = block_links([x[3] for x in held], [np.frombuffer(x[4], dtype=np.uint64) for x in held], t)
+            if not sums:
+                return pa.RecordBatch.from_arrays([pa.array(x) for x in (reps[i], marks[i], reps[j], marks[j])], ["a", "da", "b", "db"])
+            total = np.zeros(len(held), dtype=np.int64)
+            np.add.at(total, i, weight[j])
+            np.add.at(total, j, weight[i])
+            some = np.flatnonzero(total)
+            return pa.RecordBatch.from_arrays([pa.array(x[some]) for x in (reps, marks, total)], ["rep", "d1", "weight"])
+
+        for batch in batches:
+            for this in zip(*(batch.column(c).to_pylist() for c in [*keys, *names]), strict=True):
+                if this[:3] != key:
+                    if key:
+                        yield close()
+                    held, key = [], this[:3]
+                if not held or held[-1][:2] != this[3:5]:  # repeated rows are one
+                    held.append(this[3:])
+        if key:
+            yield close()
+
+    rows = rows.select(*keys, *names).repartition(*keys).sortWithinPartitions(*keys, "rep", "d1")
+    return rows.mapInArrow(run, "rep bigint, d1 bigint, weight bigint" if sums else "a bigint, da bigint, b bigint, db bigint")
+
+
+def linked_pairs(docs: DataFrame, k: int = 3, t: Threshold = THRESHOLD) -> DataFrame:
+    """Every pair (a, b), a < b, of doc_ids that link. As many rows as links: they grow with the square of a group."""
+    _, member, label = labelled(docs, k, t=t)
+    return _document_pairs(member, class_links(docs, member, label, k, t, sums=False))
+
+
+def _document_pairs(member: DataFrame, pairs: DataFrame) -> DataFrame:
+    """(a, b), a < b: doc_ids of one class, and of two classes that link."""
+    of = member.select("rep", "d1", "doc_id").distinct()
+    left, right = (of.select(F.col("rep").alias(x), F.col("d1").alias(f"d{x}"), F.col("doc_id").alias(f"doc_{x}")) for x in "ab")
+    across = pairs.join(left, ["a", "da"]).join(right, ["b", "db"])
+    within = left.join(right.select(F.col("b").alias("a"), F.col("db").alias("da"), "doc_b"), ["a", "da"])
+    both = across.select("doc_a", "doc_b").unionByName(within.select("doc_a", "doc_b")).where("doc_a <> doc_b")
+    return both.select(F.least("doc_a", "doc_b").alias("a"), F.greatest("doc_a", "doc_b").alias("b")).distinct()
+
+
+def join_links(docs: DataFrame, k: int = 3, t: Threshold = THRESHOLD) -> DataFrame:
+    """Per document: doc_id, n_shingles, component_id and n_links, the number of other doc_ids that link with
+    it, those of equal sets included. Numbers are summed by class, so no pair is a row, except in
+    components with a doc_id of several sets, whose pairs are made and counted once."""
+    made, member, label = labelled(docs, k, t=t)
+    equal = member.groupBy("rep", "d1").agg((F.countDistinct("doc_id") - 1).alias("weight")).where("weight > 0")
+    sums = equal.unionByName(class_links(docs, member, label, k, t, sums=True)).groupBy("rep", "d1").agg(F.sum("weight").alias("n_links"))
+    links = member.select("doc_id", "rep", "d1").distinct().join(sums, ["rep", "d1"]).select("doc_id", "n_links")
+    several = member.select("doc_id", "rep", "d1").distinct().groupBy("doc_id").count().where("count > 1")
+    mixed = common.stored(label.join(several, label.id == several.doc_id).select("component").distinct(), "mixed-components")
+    if mixed.limit(1).count():
+        inside = common.stored(label.join(common.small(mixed), "component").select("id", "component"), "mixed-ids")
+        some = member.join(common.small(inside.select(F.col("id").alias("doc_id"))), "doc_id")
+        pairs = common.stored(_document_pairs(some, class_links(docs, some, inside, k, t, sums=False)), "mixed-pairs")
+        each = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).groupBy("doc_id").agg(F.count(F.lit(1)).alias("n_links"))
+        links = links.join(inside.select(F.col("id").alias("doc_id")), "doc_id", "left_anti").unionByName(each)
+    out = made.select("doc_id", F.col("n").alias("n_shingles")).join(label.withColumnRenamed("id", "doc_id"), "doc_id", "left").join(links, "doc_id", "left")
+    return out.select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
+
+
 def keep_one(docs: DataFrame, k: int = 3, t: Threshold = THRESHOLD) -> DataFrame:
     """One document of each component stays: the one with the smallest doc_id (of equal rows, one)."""
     gone = common.stored(join_components(docs, k, t=t).where("component_id <> doc_id").select(F.col("doc_id").alias("_id")).distinct(), "near-copies")

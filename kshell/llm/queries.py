@@ -44,6 +44,10 @@ def op8_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.join_components(table(spark, sf_dir, "documents"), k=3)
 
 
+def op8_jaccard_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.join_links(table(spark, sf_dir, "documents"), k=3)
+
+
 def op9_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return winnowing.edited_fingerprints(table(spark, sf_dir, "documents"), k=3, w=8)
 
@@ -52,7 +56,7 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), "word_bpe_49k.json", end_id=2, window=4096)
 
 
-QUERIES = {f.__name__: f for f in (op1_decontamination, op2_token_files, op3_html_text, op4_substring_dedup, op5_token_counts, op6_line_dedup, op7_toxicity, op8_jaccard_join, op9_winnowing, op10_packing)}
+QUERIES = {f.__name__: f for f in (op1_decontamination, op2_token_files, op3_html_text, op4_substring_dedup, op5_token_counts, op6_line_dedup, op7_toxicity, op8_jaccard_join, op8_jaccard_links, op9_winnowing, op10_packing)}
 
 _DOC_WORDS = r"regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
 

@@ -230,6 +230,31 @@ def test_pipeline_drops_farther_copies(spark):
     assert len(want) - len(set(want.values())) > len(want) - len({c for _, c in brute_components(rows).values()})
 
 
+@pytest.mark.parametrize(("k", "t"), [(3, (90, 100)), (5, (80, 100))])
+def test_every_link(spark, monkeypatch, k, t):
+    monkeypatch.setattr(jaccard_join, "LINK_BLOCK", 16)
+    monkeypatch.setattr(jaccard_join, "COLUMNS", 100)
+    extra = many_near() + farther_near()
+    rows = llm_data.rows(extra)
+    want = brute_links(rows, k, t)
+    docs = llm_data.frame(spark, extra)
+    pairs = [tuple(r) for r in jaccard_join.linked_pairs(docs, k, t).collect()]
+    assert sorted(pairs) == sorted(want)
+    n = Counter(i for pair in want for i in pair)
+    got = jaccard_join.join_links(docs, k, t).collect()
+    assert len(got) == len(rows) and {r["doc_id"]: r["n_links"] for r in got} == {x[0]: n[x[0]] for x in rows}
+    assert max(n.values()) > 16  # more than a block
+
+
+def test_links_of_several_texts(spark):
+    texts = farther_near()
+    rows = [(1, texts[0]), (2, texts[4]), (3, texts[0]), (3, texts[4]), (4, texts[1]), (5, texts[5]), (5, texts[1]), (6, texts[8]), (7, texts[9]), (8, None)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    n = Counter(i for pair in brute_links(rows, 5, (80, 100)) for i in pair)
+    got = jaccard_join.join_links(docs, 5, (80, 100)).collect()
+    assert Counter((r["doc_id"], r["n_links"]) for r in got) == Counter((i, n[i]) for i, _ in rows)
+
+
 def test_signature_tree_loses_nothing():
     r = np.random.default_rng(2)
     base = r.integers(0, 2**63, 200, dtype=np.uint64)
