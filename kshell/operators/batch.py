@@ -1,6 +1,10 @@
 """Batch maintenance: opposite operations cancel, deletes go first, inserts share one search a level.
 
-All sets stay distributed; the driver reads one count a round.
+A batch is settled in the region around its edges, as long as this region stays below a bound
+(``maintain.Region``); the counters change at once, and the view is given back with a small
+change laid over it, so the cost goes with the region and not with the graph. Beyond the bound
+all sets stay distributed: levels change in rounds, of which the driver reads one count each, and
+counters are recounted around the vertices that changed.
 """
 
 from __future__ import annotations
@@ -12,9 +16,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from kshell.model import CoreView
+from kshell.operators.certify import level_mismatches
 from kshell.operators.construct import _peeled, core_nested, reach_counts
-from kshell.operators.counters import changed_edges, own_counters
-from kshell.plans.rounds import Metrics, bounded_broadcast, kept
+from kshell.operators.counters import changed_edges, own_counters, refresh_levels
+from kshell.operators.maintain import REGION_EDGES, Region, RegionTooLarge, settle_batch
+from kshell.plans.rounds import Metrics, bounded_broadcast, forget, kept
 
 
 @dataclass(frozen=True)
@@ -25,12 +31,18 @@ class BatchPolicy:
     max_age: str = "1 minute"
 
 
-def net_updates(updates: DataFrame, edges: DataFrame, *, cancel: bool = True) -> DataFrame:
-    """(op, u, v): the last operation on each edge, where it changes the graph. ``updates``: (seq, op, u, v)."""
+def last_operations(updates: DataFrame, *, cancel: bool = True) -> DataFrame:
+    """(op, u, v): the last valid operation on each edge; without ``cancel``, each kind of operation on it once."""
     u, v = F.col("u"), F.col("v")
     clean = updates.where(u.isNotNull() & v.isNotNull() & (u != v) & F.col("op").isin("I", "D"))
     clean = clean.select("seq", "op", F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
-    last = clean.groupBy("u", "v").agg(F.max_by("op", "seq").alias("op")) if cancel else clean.select("u", "v", "op").distinct()
+    last = clean.groupBy("u", "v").agg(F.max_by("op", F.struct("seq", "op")).alias("op")) if cancel else clean.select("u", "v", "op").distinct()
+    return last.select("op", "u", "v")
+
+
+def net_updates(updates: DataFrame, edges: DataFrame, *, cancel: bool = True) -> DataFrame:
+    """(op, u, v): the last operation on each edge, where it changes the graph. ``updates``: (seq, op, u, v)."""
+    last = last_operations(updates, cancel=cancel)
     present = edges.select(F.col("src").alias("u"), F.col("dst").alias("v"))
     inserts = last.where("op = 'I'").join(present, ["u", "v"], "left_anti")
     deletes = last.where("op = 'D'").join(present, ["u", "v"], "left_semi")
@@ -47,30 +59,46 @@ def _ends(changes: DataFrame) -> DataFrame:
     return changes.select(F.col("u").alias("id")).unionByName(changes.select(F.col("v").alias("id"))).distinct()
 
 
+def _now(vertices: DataFrame, delta: DataFrame | None) -> DataFrame:
+    """Levels with a delta (id, new) put over them; nothing is written."""
+    if delta is None:
+        return vertices
+    out = vertices.join(bounded_broadcast(delta.select("id", "new")), "id", "left")
+    return out.select("id", F.coalesce("new", "level").cast("int").alias("level"))
+
+
 def batch_delete(view: CoreView, dels: DataFrame, *, metrics: Metrics | None = None, max_rounds: int = 400) -> CoreView:
     """Remove ``dels`` (u, v). Vertices whose support is gone fall as far as they must, again and again, and
-    only neighbours of those that fell are looked at in the next round."""
+    only neighbours of those that fell are looked at in the next round. The falls are kept as a delta beside
+    the levels, which are written once at the end."""
     edges = kept(changed_edges(view.edges, dels.select(F.lit("D").alias("op"), "u", "v")), "edges")
     vertices = view.vertices.select("id", F.col("level").cast("int").alias("level"))
-    active = kept(_ends(dels), "active")
+    active, delta = kept(_ends(dels), "active"), None
     for n in range(1, max_rounds + 1):
         began = time.time()
-        some = bounded_broadcast(active)
+        some, now = bounded_broadcast(active), _now(vertices, delta)
         near = edges.join(some.withColumnRenamed("id", "src"), "src", "left_semi")
-        counts = reach_counts(near, vertices, view.top)
+        counts = reach_counts(near, now, view.top)
         best = F.greatest(F.lit(0), F.lit(0), *[F.when((F.col(f"c{j}") >= k) & (F.col("level") >= j), j).otherwise(0) for j, k in enumerate(view.spec, 1)])
-        judged = vertices.join(some, "id", "left_semi").join(counts, "id", "left").select("id", "level", F.coalesce(best, F.lit(0)).cast("int").alias("new"))
-        fell = kept(judged.where("new < level"), "fell")
-        moved = fell.count()
+        visits = F.coalesce("seen", F.lit(0)).alias("seen")
+        judged = now.join(some, "id", "left_semi").join(counts, "id", "left").select("id", "level", F.coalesce(best, F.lit(0)).cast("int").alias("new"), visits)
+        judged = kept(judged, "judged")
+        fell = judged.where("new < level")
+        moved, seen = judged.agg(F.count_if(F.col("new") < F.col("level")), F.sum("seen")).first()
         if metrics is not None:
-            metrics.add("batch-delete", 0, n, changed=moved, millis=int(1000 * (time.time() - began)))
+            metrics.add("batch-delete", 0, n, changed=moved, edge_visits=seen or 0, millis=int(1000 * (time.time() - began)))
         if not moved:
             alive = edges.select(F.col("src").alias("id")).distinct()
-            return view.with_(edges=edges, vertices=kept(vertices.join(alive, "id", "left_semi"), "vertices"))
-        vertices = _raised(vertices, fell)
+            return view.with_(edges=edges, vertices=kept(now.join(alive, "id", "left_semi"), "vertices"), parts=1, overlays=0, changes=None)
+        newest = fell.select("id", "new")
+        before, delta = delta, kept(newest if delta is None else delta.join(newest.select("id"), "id", "left_anti").unionByName(newest), "delta")
         # A neighbour can be hurt only if it stood above where the vertex has gone.
-        hurt = edges.join(bounded_broadcast(fell).select(F.col("id").alias("src"), "new"), "src").join(vertices.select(F.col("id").alias("dst"), "level"), "dst").where(F.col("level") > F.col("new"))
-        active = kept(hurt.select(F.col("dst").alias("id")).distinct(), "active")
+        levels = _now(vertices, delta).select(F.col("id").alias("dst"), "level")
+        hurt = edges.join(bounded_broadcast(newest).select(F.col("id").alias("src"), "new"), "src").join(levels, "dst").where(F.col("level") > F.col("new"))
+        again = kept(hurt.select(F.col("dst").alias("id")).distinct(), "active")
+        for old in (before, judged, active):
+            forget(old)
+        active = again
     raise RuntimeError("the deletes did not settle")
 
 
@@ -95,11 +123,14 @@ def candidate_region(edges: DataFrame, vertices: DataFrame, spec, level: int, se
         began = time.time()
         size = frontier.count()
         if metrics is not None:
-            metrics.add("search", k, n, changed=size, millis=int(1000 * (time.time() - began)))
+            visits = edges.join(bounded_broadcast(frontier).withColumnRenamed("id", "src"), "src", "left_semi").count()
+            metrics.add("search", k, n, changed=size, edge_visits=visits, millis=int(1000 * (time.time() - began)))
         if not size:
             return found
-        frontier = kept(expand_pruned(edges, frontier, eligible, found), "frontier")
+        passed, frontier = frontier, kept(expand_pruned(edges, frontier, eligible, found), "frontier")
         found = kept(found.unionByName(frontier), "found")
+        if n > 1:
+            forget(passed)
     raise RuntimeError("the search did not end")
 
 
@@ -141,19 +172,59 @@ def batch_insert(view: CoreView, ins: DataFrame, *, mode: str = "exact", prune:
             vertices = _raised(vertices, up)
     if all_moved is not None:
         vertices = _raised(vertices, all_moved)
-    return view.with_(edges=edges, vertices=vertices)
-
-
-def apply_batch(view: CoreView, updates: DataFrame, *, mode: str = "exact", order: str = "delete_first", cancel: bool = True, metrics: Metrics | None = None) -> CoreView:
-    """The view after a batch of (seq, op, u, v)."""
+    return view.with_(edges=edges, vertices=vertices, parts=1, overlays=0, changes=None)
+
+
+def _within_region(view: CoreView, updates: DataFrame, mode: str, order: str, cancel: bool, metrics: Metrics | None, limit: int) -> CoreView:
+    """The batch settled in memory, or ``RegionTooLarge``."""
+    began = time.time()
+    rows = last_operations(updates, cancel=cancel).limit(limit // 4 + 1).toArrow()
+    if rows.num_rows > limit // 4:
+        raise RegionTooLarge("too many operations")
+    log = list(zip(*[c.to_pylist() for c in rows.columns], strict=True)) if rows.num_rows else []
+    region = Region(view, limit)
+    region.prepare(log)
+    net = [x for x in log if (x[0] == "I") != region.has(x[1], x[2])]
+    work = settle_batch(region, net, mode=mode, order=order)
+    out = region.flush()
+    if metrics is not None:
+        moved = work["promoted"] + work["demoted"]
+        metrics.add("region", 0, region.jobs, rows_in=len(net), changed=moved, edge_visits=work["edge_visits"], millis=int(1000 * (time.time() - began)))
+        for name in ("candidates", "promoted", "demoted"):
+            metrics.add(name, 0, 0, changed=work[name])
+    return out
+
+
+def _recounted(before: CoreView, after: CoreView, net: DataFrame) -> CoreView:
+    """``after`` with counters: those of ``before``, recounted around the changed edges and levels."""
+    levels = after.vertices.select("id", "level")
+    changed = level_mismatches(before.vertices, levels).select("id").unionByName(_ends(net)).distinct()
+    changed = kept(changed.join(levels, "id", "left_semi"), "changed")
+    old = before.vertices.select("id", "level", F.col("deg").alias("deg_own"), F.col("qual").alias("qual_own"), F.lit(False).alias("ready"))
+    old = old.join(levels.select("id"), "id", "left_semi")
+    rows = refresh_levels(after.with_(vertices=levels), changed, old)
+    return after.with_(vertices=kept(rows.select("id", "level", F.col("deg_own").alias("deg"), F.col("qual_own").alias("qual")), "vertices"))
+
+
+def apply_batch(view: CoreView, updates: DataFrame, *, mode: str = "exact", order: str = "delete_first", cancel: bool = True, metrics: Metrics | None = None, region_edges: int = REGION_EDGES) -> CoreView:
+    """The view, with its counters, after a batch of (seq, op, u, v). Regions of up to ``region_edges`` directed edges are
+    settled in memory (0: none), larger ones in distributed rounds, with the same result."""
+    if mode not in ("exact", "single_pass"):
+        raise ValueError(mode)
+    view = view.counted()
+    if region_edges:
+        try:
+            return _within_region(view, updates, mode, order, cancel, metrics, region_edges)
+        except RegionTooLarge:
+            pass
     net = kept(net_updates(updates, view.edges, cancel=cancel), "net")
     counts = {r["op"]: r["n"] for r in net.groupBy("op").agg(F.count(F.lit(1)).alias("n")).collect()}
-    steps = ["D", "I"] if order == "delete_first" else ["I", "D"]
-    for op in steps:
+    before = view
+    for op in ["D", "I"] if order == "delete_first" else ["I", "D"]:
         if counts.get(op):
             some = net.where(F.col("op") == op).select("u", "v")
             view = batch_delete(view, some, metrics=metrics) if op == "D" else batch_insert(view, some, mode=mode, metrics=metrics)
-    return view
+    return _recounted(before, view, net) if counts else view
 
 
 def rebuild(edges: DataFrame, ks, **options) -> CoreView:

@@ -13,7 +13,7 @@ from pyspark.sql.window import Window
 
 from kshell.functions.levels import level_of
 from kshell.model import CoreSpec, CoreView
-from kshell.plans.rounds import Metrics, kept, run_until_stable
+from kshell.plans.rounds import Metrics, forget, kept, run_until_stable
 
 
 def degrees(edges: DataFrame) -> DataFrame:
@@ -21,9 +21,6 @@ def degrees(edges: DataFrame) -> DataFrame:
     return edges.groupBy(F.col("src").alias("id")).agg(F.count(F.lit(1)).alias("deg"))
 
 
-stratum_degrees = degrees
-
-
 def core_single(edges: DataFrame, k: int, *, strategy: str = "delta", max_rounds: int = 200, metrics: Metrics | None = None) -> DataFrame:
     """Edges of the k-core. ``rescan`` counts all degrees that are left in each round and filters the edges;
     ``delta`` keeps the degrees and subtracts the edges of the vertices just dropped."""
@@ -38,6 +35,7 @@ def core_single(edges: DataFrame, k: int, *, strategy: str = "delta", max_rounds
             rest = left.count()
             if metrics is not None:
                 metrics.add("single-rescan", k, n, rows_in=size, changed=size - rest, edge_visits=size, millis=int(1000 * (time.time() - began)))
+            forget(now)
             if rest == size:
                 return left
             now, size = left, rest
@@ -109,9 +107,9 @@ def core_nested(edges: DataFrame, ks: Iterable[int], *, skip_empty: bool = True,
 
 
 def reach_counts(edges: DataFrame, levels: DataFrame, n: int) -> DataFrame:
-    """(id, c1..cn): neighbours of level j or more, for each j."""
+    """(id, c1..cn, seen): neighbours of level j or more, for each j, and all of them."""
     near = edges.join(levels.select(F.col("id").alias("dst"), F.col("level").alias("far")), "dst")
-    return near.groupBy(F.col("src").alias("id")).agg(*[F.count_if(F.col("far") >= j).alias(f"c{j}") for j in range(1, n + 1)])
+    return near.groupBy(F.col("src").alias("id")).agg(*[F.count_if(F.col("far") >= j).alias(f"c{j}") for j in range(1, n + 1)], F.count(F.lit(1)).alias("seen"))
 
 
 def core_fixpoint(edges: DataFrame, ks: Iterable[int], init: DataFrame | None = None, *, max_rounds: int = 400, metrics: Metrics | None = None) -> CoreView:

@@ -6,7 +6,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from kshell.model import CoreSpec, CoreView
-from kshell.operators.construct import degrees
 
 
 def _near(edges: DataFrame, vertices: DataFrame) -> DataFrame:
@@ -45,13 +44,6 @@ def own_counters(edges: DataFrame, vertices: DataFrame, spec: CoreSpec) -> DataF
     return deg.join(counts, "id").select("id", "level", "deg_own", F.when(F.col("level") < len(spec), F.col("qual_own")).otherwise(0).alias("qual_own"), "ready")
 
 
-def apply_structural(view: CoreView, net: DataFrame) -> DataFrame:
-    """(id, level, deg): counters after the net edge changes (op, u, v), levels still as before."""
-    edges = changed_edges(view.edges, net)
-    ids = degrees(edges).select("id").join(view.vertices.select("id", "level"), "id", "left").na.fill(0, ["level"])
-    return level_degrees(edges, ids, view.top)
-
-
 def changed_edges(edges: DataFrame, net: DataFrame) -> DataFrame:
     """The directed edge frame after net changes (op, u, v)."""
     def both(op: str) -> DataFrame:

@@ -1,8 +1,8 @@
 """Projections of content tables, and edge builders on them.
 
 Each builder gives canonical edges (u, v). Pairs come from an equi-join on a shared key; the number
-of pairs is the sum of the squares of the keys' fan-outs, so builders of dense kinds take
-``max_fanout`` (None: no bound), and a bipartite builder is the way for keys beyond it.
+of pairs is the sum of the squares of the keys' fan-outs; hot keys are split into pairs of blocks, and
+builders of dense kinds take ``max_fanout`` (None: no bound) for graphs that leave such keys out.
 """
 
 from __future__ import annotations
@@ -16,6 +16,9 @@ from pyspark.sql.window import Window
 from kshell.functions.text import words
 from kshell.model import canonical
 
+#: Ids of one key that meet in one group, and the mark between a key and a name.
+FANOUT_BLOCK, KEY_MARK = 1024, "|"
+
 
 def project_topic(df: DataFrame, predicate: Column | str, columns: Iterable[str] | None = None) -> DataFrame:
     """Rows of a topic and the columns asked for: both reach the scan."""
@@ -51,13 +54,21 @@ def document_term_edges(df: DataFrame, id_col: str = "doc_id", text_col: str = "
     return pairs.select("u", F.concat(F.lit("t:"), "w").alias("v")).distinct()
 
 
-def _sharing(pairs: DataFrame, max_fanout: int | None) -> DataFrame:
-    """Edges between ids that share a key, from distinct (key, id)."""
+def _sharing(pairs: DataFrame, max_fanout: int | None, block: int = FANOUT_BLOCK, own: Iterable[str] = ()) -> DataFrame:
+    """Edges between ids that share a key, from distinct (own..., key, id), one graph for each ``own``. The ids of a key are
+    dealt to blocks of about ``block``, and each two blocks of it meet in a group of their own, so a hot key is spread
+    over many tasks. ``max_fanout`` leaves out keys of more ids (the caller's choice of a graph, None: all keys count)."""
+    keys = [*own, "key"]
+    sizes = pairs.groupBy(*keys).agg(F.count(F.lit(1)).alias("c")).where("c > 1")
     if max_fanout is not None:
-        few = pairs.groupBy("key").agg(F.count(F.lit(1)).alias("c")).where(F.col("c").between(2, max_fanout)).select("key")
-        pairs = pairs.join(few, "key", "left_semi")
-    a, b = pairs.select("key", F.col("id").alias("u")), pairs.select("key", F.col("id").alias("v"))
-    return a.join(b, "key").where("u < v").select("u", "v").distinct()
+        sizes = sizes.where(F.col("c") <= max_fanout)
+    dealt = pairs.join(sizes.select(*keys, F.ceil(F.col("c") / block).cast("int").alias("n")), keys)
+    dealt = dealt.withColumn("mine", F.pmod(F.xxhash64("id"), F.col("n")).cast("int"))
+    sent = dealt.select(*keys, "id", "mine", F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("other"))
+    group = [F.least("mine", "other").alias("low"), F.greatest("mine", "other").alias("high")]
+    a, b = sent.select(*keys, *group, F.col("id").alias("u"), F.col("mine").alias("mu")), sent.select(*keys, *group, F.col("id").alias("v"), F.col("mine").alias("mv"))
+    meet = a.join(b, [*keys, "low", "high"]).where((F.col("u") < F.col("v")) & ((F.col("low") == F.col("high")) | (F.col("mu") != F.col("mv"))))
+    return meet.select(*own, "u", "v").distinct()
 
 
 def shared_line_edges(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", longer_than: int = 20, max_fanout: int | None = None) -> DataFrame:
@@ -84,10 +95,10 @@ def customer_part_edges(orders: DataFrame, lineitem: DataFrame) -> DataFrame:
     return rows.select(*_bipartite("o_custkey", "l_partkey")).distinct()
 
 
-def user_coactivity_edges(events: DataFrame, minutes: int = 10, max_fanout: int | None = None) -> DataFrame:
-    """Users with an event of one type in one bucket of time."""
+def user_coactivity_edges(events: DataFrame, minutes: int = 10, max_fanout: int | None = None, own: Iterable[str] = ()) -> DataFrame:
+    """Users with an event of one type in one bucket of time; one graph for each value of the columns ``own``."""
     bucket = F.floor(F.unix_seconds(F.col("ts").cast("timestamp")) / (60 * minutes))
-    return _sharing(events.select(F.struct(bucket.alias("b"), F.col("event_type").alias("e")).alias("key"), F.col("user_id").alias("id")).distinct(), max_fanout)
+    return _sharing(events.select(*own, F.struct(bucket.alias("b"), F.col("event_type").alias("e")).alias("key"), F.col("user_id").alias("id")).distinct(), max_fanout, own=own)
 
 
 def user_range_edges(events: DataFrame, seconds: int) -> DataFrame:
@@ -113,10 +124,11 @@ def page_path_edges(pages: DataFrame) -> DataFrame:
     return canonical(rows.select("p", F.concat(F.lit("h:"), "h").alias("h")), "p", "h")
 
 
-def embedding_neighbour_edges(embeddings: DataFrame, n: int = 10, cells: int = 1) -> DataFrame:
-    """Each vector's ``n`` nearest by cosine, made symmetric. Vectors are compared within cells given
-    by the signs of their first coordinates (``cells`` 1: exactly, all with all; for large tables
-    use more cells, which trades recall for size)."""
+def embedding_neighbour_edges(embeddings: DataFrame, n: int = 10, cells: int = 1, block: int = 2000) -> DataFrame:
+    """Each vector's ``n`` nearest by cosine, made symmetric. With ``cells`` 1, exactly: the vectors are dealt to blocks of
+    about ``block``, each two blocks meet in a group of their own, each group keeps the ``n`` best of a vector, and the best
+    of these are kept. All vectors are compared with all, so for large tables take more ``cells``: vectors are then
+    compared only within cells given by the signs of their first coordinates, which trades recall for work."""
     unit = F.transform("embedding", lambda x: x.cast("double"))
     base = embeddings.select(F.col("vec_id").alias("id"), unit.alias("e"))
     bits = max(0, cells.bit_length() - 1)
@@ -124,22 +136,26 @@ def embedding_neighbour_edges(embeddings: DataFrame, n: int = 10, cells: int = 1
     for i in range(bits):
         cell = cell * 2 + (F.get("e", F.lit(i)) > 0).cast("int")
     norm = F.sqrt(F.aggregate("e", F.lit(0.0), lambda acc, x: acc + x * x))
-    base = base.select("id", "e", norm.alias("norm"), cell.alias("cell"))
-    a, b = base.select("cell", F.col("id").alias("a"), F.col("e").alias("ea"), F.col("norm").alias("na")), base.select("cell", F.col("id").alias("b"), F.col("e").alias("eb"), F.col("norm").alias("nb"))
+    blocks = max(1, -(-embeddings.count() // (block * (1 << bits))))
+    base = base.select("id", "e", norm.alias("norm"), cell.alias("cell"), F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int").alias("mine"))
+    others = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+    a = base.select("cell", F.col("mine").alias("i"), others.alias("j"), F.col("id").alias("a"), F.col("e").alias("ea"), F.col("norm").alias("na"))
+    b = base.select("cell", others.alias("i"), F.col("mine").alias("j"), F.col("id").alias("b"), F.col("e").alias("eb"), F.col("norm").alias("nb"))
     dot = F.aggregate(F.zip_with("ea", "eb", lambda x, y: x * y), F.lit(0.0), lambda acc, x: acc + x)
-    scored = a.join(b, "cell").where("a <> b").select("a", "b", F.round(dot / (F.col("na") * F.col("nb")), 6).alias("s"))
-    best = scored.withColumn("r", F.row_number().over(Window.partitionBy("a").orderBy(F.desc("s"), "b"))).where(F.col("r") <= n)
-    return best.select(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v")).distinct()
-
-
-def integer_ids(edges_c: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(edges on integers, dictionary (id, name)): numbers are dealt by ranges of names, each range counted
-    by itself, so no task sees all names."""
-    names = edges_c.select(F.col("u").alias("name")).unionByName(edges_c.select(F.col("v").alias("name"))).distinct()
-    ranged = names.repartitionByRange("name").withColumn("part", F.spark_partition_id())
-    sizes = ranged.groupBy("part").agg(F.count(F.lit(1)).alias("c"))
-    begin = sizes.select("part", (F.sum("c").over(Window.orderBy("part")) - F.col("c")).alias("begin"))
-    place = F.row_number().over(Window.partitionBy("part").orderBy("name"))
-    numbered = ranged.withColumn("place", place).join(F.broadcast(begin), "part").select((F.col("begin") + F.col("place") - 1).alias("id"), "name")
-    out = edges_c.join(numbered.select(F.col("name").alias("u"), F.col("id").alias("iu")), "u").join(numbered.select(F.col("name").alias("v"), F.col("id").alias("iv")), "v")
-    return out.select(F.least("iu", "iv").alias("u"), F.greatest("iu", "iv").alias("v")), numbered
+    scored = a.join(b, ["cell", "i", "j"]).where("a <> b").select("a", "b", "j", F.round(dot / (F.col("na") * F.col("nb")), 6).alias("s"))
+    for keys in (["a", "j"], ["a"]):
+        scored = scored.withColumn("r", F.row_number().over(Window.partitionBy(*keys).orderBy(F.desc("s"), "b"))).where(F.col("r") <= n)
+    return scored.select(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v")).distinct()
+
+
+def keyed_edges(edges: DataFrame, key: str = "view_key") -> DataFrame:
+    """Many graphs as one: the key goes into the vertices' names, so all of them are built and kept fresh together and none
+    of them is one task. ``split_key`` takes names apart again."""
+    name = lambda c: F.concat_ws(KEY_MARK, key, F.col(c).cast("string")).alias(c)
+    return edges.select(name("u"), name("v"))
+
+
+def split_key(vertices: DataFrame, key: str = "view_key") -> DataFrame:
+    """(key, id, ...) of vertices named by ``keyed_edges``."""
+    cut = F.split("id", f"\\{KEY_MARK}", 2)
+    return vertices.select(cut[0].alias(key), cut[1].alias("id"), *[c for c in vertices.columns if c != "id"])

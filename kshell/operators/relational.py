@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import IntegerType, LongType
 from pyspark.sql.window import Window
 
+from kshell.functions.text import words
+
 
 def asof_join(left: DataFrame, right: DataFrame, key: str, ts: str, value: str, *, seconds: int = 86_400) -> DataFrame:
     """``left`` with the latest ``value`` of ``right`` of the same ``key`` not after ``ts`` (at equal times the
@@ -37,6 +39,31 @@ def interval_join(left: DataFrame, right: DataFrame, key: str, left_ts: str, rig
     return a.join(b, near)
 
 
+def word_counts(df: DataFrame, key: str, text_col: str = "text") -> DataFrame:
+    """(key, word, n): how often each word stands in the texts of a key."""
+    return df.select(key, F.explode(words(F.col(text_col))).alias("word")).groupBy(key, "word").agg(F.count(F.lit(1)).alias("n"))
+
+
+def ranked(df: DataFrame, key: str, value: str, tie: str, n: int) -> DataFrame:
+    """The first ``n`` rows of each key by ``value``, equal ones by ``tie``: place, rank and dense rank, and the values of the
+    rows before and after."""
+    line = Window.partitionBy(key).orderBy(F.desc(value), tie)
+    alike = Window.partitionBy(key).orderBy(F.desc(value))
+    # as many rows of each key as the last place and its successor need, before any frame is built
+    few = df.withColumn("place", F.row_number().over(line)).where(F.col("place") <= n + 1)
+    out = few.withColumns({"rank": F.rank().over(alike), "tie": F.dense_rank().over(alike), "before": F.lag(value).over(line), "after": F.lead(value).over(line)})
+    return out.where(F.col("place") <= n)
+
+
+def word_maps(df: DataFrame, key: str, text_col: str, keywords: list[str]) -> DataFrame:
+    """(key, word, n) of chosen words. Each text gives a map from word to count, whose other keys are filtered out before
+    anything is shuffled; the maps of a key are summed up entry by entry."""
+    some = F.filter(words(F.col(text_col)), lambda w: w.isin(*keywords))
+    counts = F.map_from_entries(F.transform(F.array_distinct(some), lambda w: F.struct(w, F.size(F.filter(some, lambda x: x == w)))))
+    entries = df.select(key, F.explode(F.map_filter(counts, lambda _, n: n > 0)).alias("word", "n"))
+    return entries.groupBy(key, "word").agg(F.sum("n").alias("n"))
+
+
 @F.pandas_udf(LongType())
 def h_index(values: pd.Series) -> int:
     """The greatest h such that h values are h or more: one round of the level fixpoint, as an aggregate."""

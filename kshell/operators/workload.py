@@ -2,15 +2,19 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterable
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from kshell.functions.text import md5_order
 from kshell.model import mirror
 from kshell.operators import batch, maintain, measure
+from kshell.operators.certify import level_mismatches
 from kshell.operators.construct import core_nested
+from kshell.plans.rounds import kept
 
 
 def sampled_edges(edges_c: DataFrame, n: int, seed: str = "a") -> DataFrame:
@@ -53,26 +57,46 @@ SCENARIOS = {"extending": extending, "shrinking": shrinking, "moving": moving}
 
 
 def _log(sample: DataFrame, op: str, seed: str, stride: int, offset: int) -> DataFrame:
-    """Numbers in md5 order; the sample is bounded by the workload's ``n``."""
-    from pyspark.sql.window import Window
-
+    """Numbers in md5 order; one task is enough, as the sample has at most the workload's ``n`` rows."""
     place = F.row_number().over(Window.orderBy(md5_order(seed, F.col("u"), F.col("v")), "u", "v"))
     return sample.select((place * stride + offset).cast("bigint").alias("seq"), F.lit(op).alias("op"), "u", "v")
 
 
-def run_scenario(edges_c: DataFrame, ks, kind: str, n: int = 1000, *, individual: bool = True, seed: str | None = None) -> dict:
-    """Seconds of rebuild, of a batch, and of single updates, with the ratios between them."""
-    load = SCENARIOS[kind](edges_c, n, *([seed] if seed else []))
-    view = core_nested(mirror(load.start), ks)
-    view.vertices.count()
-    operations = load.updates.count()
-    batched, after = measure.time_run(lambda: batch.apply_batch(view, load.updates).vertices)
-    fresh = batch.changed_edges(view.edges, batch.net_updates(load.updates, view.edges))
-    rebuilt, full = measure.time_run(lambda: batch.rebuild(fresh, ks).vertices)
-    out = {"operations": operations, "rebuild_s": rebuilt, "batch_s": batched} | {f"batch_vs_rebuild_{k}": v for k, v in measure.speedup_batch_rebuild(rebuilt, batched, operations).items()}
-    if individual:
-        log = [(r["op"], r["u"], r["v"]) for r in load.updates.orderBy("seq").collect()]
-        single, _ = measure.time_run(lambda: maintain.apply_one_by_one(view, log)[0].vertices)
-        mean = measure.mean_update_time(single, operations)
-        out |= {"single_s": single, "mean_update_s": mean, "maintenance_speedup": measure.speedup_maintenance(rebuilt, mean), "batch_vs_individual": measure.speedup_batch_individual(single, batched)}
+def batch_size(edges_c: DataFrame, most: int = 10_000) -> int:
+    """The published size, or a quarter of the edges of a graph too small for it."""
+    return min(most, edges_c.count() // 4)
+
+
+def run_scenario(edges_c: DataFrame, ks, kind: str, n: int = 1000, *, batch_n: int | None = 10_000, individual: bool = True, seed: str | None = None) -> dict:
+    """Seconds of a rebuild, of a batch and of single updates, with the ratios between them: ``n`` operations (of each kind) one
+    by one, and, if ``batch_n``, a batch of that many. The views are counted when they are built, as the counters are
+    kept from then on; a rebuild is the nested construction of the changed graph, without counters."""
+    more = [seed] if seed else []
+    out: dict = {}
+    for size, single in ((n, True), (batch_n, False)):
+        if not size or (single and not individual):
+            continue
+        load = SCENARIOS[kind](edges_c, size, *more)
+        load = Workload(kept(load.start, "start"), kept(load.updates, "log"))
+        view = core_nested(mirror(load.start), ks).counted()
+        operations = load.updates.count()
+        fresh = kept(batch.changed_edges(view.edges, batch.net_updates(load.updates, view.edges)), "final")
+        rebuilt, full = measure.time_run(lambda fresh=fresh: batch.rebuild(fresh, ks).vertices)
+        if single:
+            log = [(r["op"], r["u"], r["v"]) for r in load.updates.orderBy("seq").collect()]
+            seconds, after = measure.time_run(lambda view=view, log=log: maintain.apply_one_by_one(view, log)[0].vertices)
+            mean = measure.mean_update_time(seconds, operations)
+            out |= {"single_operations": operations, "single_s": seconds, "single_rebuild_s": rebuilt, "mean_update_s": mean, "maintenance_speedup": measure.speedup_maintenance(rebuilt, mean)}
+        else:
+            seconds, after = measure.time_run(lambda view=view, load=load: batch.apply_batch(view, load.updates).vertices)
+            out |= {"batch_operations": operations, "batch_s": seconds, "batch_rebuild_s": rebuilt}
+            out |= {f"batch_vs_rebuild_{k}": v for k, v in measure.speedup_batch_rebuild(rebuilt, seconds, operations).items()}
+            if "mean_update_s" in out:
+                out["batch_vs_individual"] = measure.speedup_batch_individual(out["mean_update_s"] * operations, seconds)
+        out["mismatches"] = out.get("mismatches", 0) + level_mismatches(after, full).count()
     return out
+
+
+def batch_sweep(edges_c: DataFrame, ks, kind: str, sizes: Iterable[int]) -> list[dict]:
+    """``run_scenario`` for batches of several sizes."""
+    return [{"size": n} | run_scenario(edges_c, ks, kind, batch_n=n, individual=False) for n in sizes]

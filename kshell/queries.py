@@ -13,13 +13,14 @@ from kshell.functions.levels import tier
 from kshell.model import CoreView, mirror
 from kshell.operators import batch, certify, communities, construct, counters, graphs, kselect, maintain, relational, workload
 from kshell.plans.rounds import Metrics, kept, shared_dir
-from kshell.sources.tables import commit_snapshot, load_table, load_view, read_update_stream, versions
+from kshell.sources.tables import commit_snapshot, load_table, load_view, read_update_stream
 from kshell.streaming import maintain as streams
 
 #: Thresholds of the graphs: degree shares for the heavy-tailed ones, shares of the degeneracy for the flat ones.
 KS = {"term_conv": (4, 8, 14), "term_docs_en": (7, 13, 25), "doc_term_en": (5, 11, 27), "copurchase": (65, 73, 82), "copurchase_returned": (7, 8, 9), "part_supp": (26, 29, 33), "cust_part": (18, 20, 23), "user_coact": (15, 17, 19), "user_prop": (36, 40, 45), "doc_line": (20, 60, 120), "page_path": (4, 5), "embed_nn": (8, 9, 10)}
 LANGUAGES = ("en", "fr", "de", "es")
-SINGLES, BATCH = 20, 2000
+#: Operations of a scenario one by one, and of a batch, at most a quarter of the edges.
+SINGLES, BATCH = 1000, 10_000
 
 # ---- graphs -------------------------------------------------------------------------------
 
@@ -207,6 +208,10 @@ for _name, _key in (("doc_term_en", "doc_term"), ("copurchase", "copurchase"), (
     query(_levels(_name, "SELECT id, level FROM lv"), f"core_nested_{_key}")(_nested(_name))
 
 
+for _name in ("term_docs_en", "doc_term_en", "copurchase", "part_supp", "cust_part", "user_coact", "doc_line", "page_path"):
+    query(_levels(_name, "SELECT id, level FROM lv"), f"core_each_{_name}")(lambda spark, sf, _name=_name: view_of(spark, sf, _name, "each").vertices)
+
+
 @query(_levels("copurchase", "SELECT level, count(*) AS n FROM lv GROUP BY level", (138, 148, 157)))
 def core_empty_copurchase(spark, sf):
     return view_of(spark, sf, "copurchase", "nested", (138, 148, 157)).vertices.groupBy("level").agg(F.count(F.lit(1)).alias("n"))
@@ -217,8 +222,19 @@ def core_fixpoint_term(spark, sf):
     return view_of(spark, sf, "term_conv", "fixpoint").vertices
 
 
-@query(_levels("many", "SELECT split_part(id, '|', 1) AS view_key, split_part(id, '|', 2) AS id, level FROM lv", (5, 9, 17), f"SELECT view_key || '|' || u AS u, view_key || '|' || v AS v FROM ({_MANY})"))
+_KEYED = f"SELECT view_key || '|' || u AS u, view_key || '|' || v AS v FROM ({_MANY})"
+_BY_KEY = "SELECT split_part(id, '|', 1) AS view_key, split_part(id, '|', 2) AS id, level FROM lv"
+
+
+@query(_levels("many", _BY_KEY, (5, 9, 17), _KEYED))
 def core_many_topics(spark, sf):
+    """The graphs of all topics as one: rounds run on all of them at once, and the largest is spread like any graph."""
+    return graphs.split_key(construct.core_fixpoint(mirror(graphs.keyed_edges(_many_edges(spark, sf))), (5, 9, 17)).vertices)
+
+
+@query(_levels("many", _BY_KEY, (5, 9, 17), _KEYED))
+def core_many_local(spark, sf):
+    """Each topic's graph by the sequential method in a task of its own: for topics that are small each."""
     edges = _many_edges(spark, sf)
     both = edges.select("view_key", F.col("u").alias("src"), F.col("v").alias("dst")).unionByName(edges.select("view_key", F.col("v").alias("src"), F.col("u").alias("dst")))
     return construct.core_local(both, (5, 9, 17), "view_key")
@@ -316,27 +332,38 @@ def _log(load: workload.Workload) -> list[tuple]:
     return [(r["op"], r["u"], r["v"]) for r in load.updates.orderBy("seq").collect()]
 
 
+def _loaded(spark, sf, kind: str, name: str, n: int | None) -> tuple[CoreView, workload.Workload]:
+    """A counted view at the start of a scenario, and the scenario; without ``n``, of a batch's size."""
+    edges = kept(GRAPHS[name](spark, sf), "graph")
+    load = workload.SCENARIOS[kind](edges, n or workload.batch_size(edges, BATCH))
+    load = workload.Workload(kept(load.start, "start"), kept(load.updates, "log"))
+    return construct.core_fixpoint(mirror(load.start), KS[name]).counted(), load
+
+
 def _singles(kind: str):
     def run(spark, sf):
-        load = workload.SCENARIOS[kind](kept(GRAPHS["term_conv"](spark, sf), "graph"), SINGLES)
-        view = construct.core_fixpoint(mirror(load.start), KS["term_conv"])
-        return maintain.apply_one_by_one(view, _log(load))[0].vertices
+        view, load = _loaded(spark, sf, kind, "term_conv", SINGLES)
+        return maintain.apply_one_by_one(view, _log(load))[0].vertices.select("id", "level")
 
     return run
 
 
-def _batched(kind: str, name: str = "term_conv", n: int = BATCH, **options):
+def _batched(kind: str, name: str = "term_conv", n: int | None = None, **options):
     def run(spark, sf):
-        load = workload.SCENARIOS[kind](kept(GRAPHS[name](spark, sf), "graph"), n)
-        view = construct.core_fixpoint(mirror(load.start), KS[name])
-        return batch.apply_batch(view, load.updates, **options).vertices
+        view, load = _loaded(spark, sf, kind, name, n)
+        return batch.apply_batch(view, load.updates, **options).vertices.select("id", "level")
 
     return run
 
 
-def _final(kind: str, name: str, n: int) -> str:
+def _size(name: str, n: int | None) -> str:
+    """A batch's size in SQL."""
+    return str(n) if n else f"(SELECT least({BATCH}, count(*) // 4) FROM ({GRAPH_SQL[name]}))"
+
+
+def _final(kind: str, name: str, n: int | None = None) -> str:
     """The edges after a workload."""
-    edges = GRAPH_SQL[name]
+    edges, n = GRAPH_SQL[name], _size(name, n)
     if kind == "extending":
         return edges
     if kind == "shrinking":
@@ -346,20 +373,71 @@ def _final(kind: str, name: str, n: int) -> str:
 
 for _kind in workload.SCENARIOS:
     query(_levels("term_conv", "SELECT id, level FROM lv", edges=_final(_kind, "term_conv", SINGLES)), f"{_kind}_term")(_singles(_kind))
-    query(_levels("term_conv", "SELECT id, level FROM lv", edges=_final(_kind, "term_conv", BATCH)), f"batch_{_kind}_term")(_batched(_kind))
+    query(_levels("term_conv", "SELECT id, level FROM lv", edges=_final(_kind, "term_conv")), f"batch_{_kind}_term")(_batched(_kind))
 query(SQL["batch_moving_term"], "batch_insert_first_term")(_batched("moving", order="insert_first"))
+query(SQL["batch_moving_term"], "batch_rounds_term")(_batched("moving", region_edges=0))
 query(None, "batch_single_pass_term")(_batched("extending", mode="single_pass"))
-query(_levels("copurchase", "SELECT id, level FROM lv", edges=_final("moving", "copurchase", 400)), "batch_copurchase")(_batched("moving", "copurchase", 400))
+query(_levels("copurchase", "SELECT id, level FROM lv", edges=_final("moving", "copurchase")), "batch_copurchase")(_batched("moving", "copurchase"))
+
+
+@query(_levels("term_conv", "SELECT id, level FROM lv", edges=_final("moving", "term_conv", SINGLES)))
+def rebuild_term(spark, sf):
+    """The baseline of maintenance: the nested construction of the graph after the updates."""
+    view, load = _loaded(spark, sf, "moving", "term_conv", SINGLES)
+    fresh = batch.changed_edges(view.edges, batch.net_updates(load.updates, view.edges))
+    return batch.rebuild(fresh, KS["term_conv"]).vertices
+
+
+_COUNTERS = oracle.degree_ctes(3) + ", " + oracle.qualified_ctes(KS["term_conv"])
+_OWN = "SELECT lv.id, lv.level, deg, qual FROM lv JOIN ld ON ld.id = lv.id AND ld.j = lv.level JOIN lq ON lq.id = lv.id AND lq.j = lv.level"
+
+
+@query(_levels("term_conv", _OWN, edges=_final("moving", "term_conv", SINGLES), more=_COUNTERS))
+def counters_after_insert_term(spark, sf):
+    """Counters that single updates have kept, against those of the changed graph counted anew."""
+    view, load = _loaded(spark, sf, "moving", "term_conv", SINGLES)
+    return maintain.apply_one_by_one(view, _log(load))[0].vertices.select("id", "level", "deg", "qual")
+
+
+@query(_levels("term_conv", _OWN, edges=_final("moving", "term_conv"), more=_COUNTERS))
+def counters_after_batch_term(spark, sf):
+    """Counters that a batch has kept."""
+    view, load = _loaded(spark, sf, "moving", "term_conv", None)
+    return batch.apply_batch(view, load.updates).vertices.select("id", "level", "deg", "qual")
 
 
-@query(_levels("term_conv", "SELECT ld.id, ld.j::INT AS j, deg, qual FROM ld JOIN lq USING (id, j)", edges=_final("moving", "term_conv", BATCH), more=oracle.degree_ctes(3) + ", " + oracle.qualified_ctes(KS["term_conv"])))
+@query(_levels("term_conv", _OWN, edges=_final("moving", "term_conv"), more=_COUNTERS))
+def counters_after_rounds_term(spark, sf):
+    """Counters recounted around the changes of a batch that went through the distributed rounds."""
+    view, load = _loaded(spark, sf, "moving", "term_conv", None)
+    return batch.apply_batch(view, load.updates, region_edges=0).vertices.select("id", "level", "deg", "qual")
+
+
+@query(_levels("term_conv", "SELECT ld.id, ld.j::INT AS j, deg, qual FROM ld JOIN lq USING (id, j)", edges=_final("moving", "term_conv"), more=_COUNTERS))
 def batch_counters_term(spark, sf):
-    load = workload.moving(kept(GRAPHS["term_conv"](spark, sf), "graph"), BATCH)
-    view = batch.apply_batch(construct.core_fixpoint(mirror(load.start), KS["term_conv"]), load.updates)
+    view, load = _loaded(spark, sf, "moving", "term_conv", None)
+    view = batch.apply_batch(view, load.updates)
     rows = counters.qualified_counts(view.edges, view.vertices, view.spec)
     return rows.select("id", F.posexplode(F.arrays_zip("deg", "qual")).alias("j", "x")).select("id", "j", "x.deg", "x.qual")
 
 
+@query("SELECT 'singles-batch' AS pair, 0::BIGINT AS mismatches")
+def instant_and_batched_term(spark, sf):
+    """One log applied at once and one by one: the same view, counters included."""
+    view, load = _loaded(spark, sf, "moving", "term_conv", SINGLES)
+    a = maintain.apply_one_by_one(view, _log(load))[0].vertices
+    b = batch.apply_batch(view, load.updates).vertices
+    return a.exceptAll(b).unionByName(b.exceptAll(a)).agg(F.lit("singles-batch").alias("pair"), F.count(F.lit(1)).alias("mismatches"))
+
+
+@query(_levels("many", _BY_KEY, (5, 9, 17), oracle.without_sql(_KEYED, oracle.sample_sql(_KEYED, 2000, "s"))))
+def many_topics_kept_fresh(spark, sf):
+    """All topics' views as one, kept fresh by one batch over all of them."""
+    load = workload.shrinking(kept(graphs.keyed_edges(_many_edges(spark, sf)), "many"), 2000)
+    view = construct.core_fixpoint(mirror(load.start), (5, 9, 17))
+    return graphs.split_key(batch.apply_batch(view, load.updates).vertices.select("id", "level"))
+
+
 _NOISY = """SELECT 4 * q AS seq, 'I' AS op, v AS u, u AS v FROM s UNION ALL SELECT 4 * q + 1, 'D', u, v FROM s WHERE q % 2 = 0
 UNION ALL SELECT 4 * q + 2, 'I', u, v FROM s WHERE q % 3 = 0 UNION ALL SELECT 4 * q + 3, 'D', u || 'x', v FROM s UNION ALL SELECT 4 * q + 3, 'I', u, u FROM s
 UNION ALL SELECT 4 * q + 3, 'I', u || 'y', v FROM s WHERE q % 5 = 0"""
@@ -382,7 +460,7 @@ def vertex_delete_part_supp(spark, sf):
     view = view_of(spark, sf, "part_supp")
     ids = view.vertices.select("id").orderBy(F.md5(F.concat(F.lit("v:"), F.col("id").cast("string"))), "id").limit(60)
     ops = maintain.vertex_ops(view.edges, ids, "D").withColumn("seq", F.lit(0).cast("bigint"))
-    return batch.apply_batch(view, ops).vertices
+    return batch.apply_batch(view, ops).vertices.select("id", "level")
 
 
 # ---- streams --------------------------------------------------------------------------------
@@ -400,7 +478,23 @@ def stream_replay_user_coact(spark, sf):
     commit_snapshot(construct.core_fixpoint(mirror(early), KS["user_coact"]), f"{base}/view", 0)
     stream = read_update_stream(spark, f"{base}/updates", max_files=2)
     streams.start_maintenance(stream, f"{base}/view", f"{base}/progress", drain=True).awaitTermination()
-    return load_view(spark, f"{base}/view", max(versions(spark, f"{base}/view"))).vertices
+    return load_view(spark, f"{base}/view").vertices.select("id", "level")
+
+
+_MOVES = ("2024-01-20", "2024-01-28", "2 days", "12 days")
+
+
+@query(_levels("user_coact", "SELECT id, level FROM lv", (4, 6, 8), GRAPH_SQL["user_coact"].replace("FROM events", f"FROM events WHERE ts <= TIMESTAMP '{_MOVES[1]}' AND ts > TIMESTAMP '{_MOVES[1]}' - INTERVAL 12 DAY")))
+def stream_moving_user_coact(spark, sf):
+    """A window that moves over the events: edges appear and expire, and the view follows as a stream of flushes."""
+    base = f"{shared_dir(spark)}/kshell-stream-{uuid.uuid4().hex[:12]}"
+    log = kept(streams.sliding_updates(_t(spark, sf, "events").select("user_id", "event_type", "ts"), lambda e: graphs.user_coactivity_edges(e, own=["at"]), "ts", *_MOVES), "moves")
+    first = F.lit(_MOVES[0]).cast("timestamp")
+    commit_snapshot(construct.core_fixpoint(mirror(log.where(F.col("ts") == first).select("u", "v")), (4, 6, 8)).counted(), f"{base}/view", 0)
+    log.where(F.col("ts") > first).repartitionByRange(4, "seq").sortWithinPartitions("seq").write.parquet(f"{base}/updates")
+    stream = read_update_stream(spark, f"{base}/updates", max_files=8)
+    streams.start_maintenance(stream, f"{base}/view", f"{base}/progress", policy=batch.BatchPolicy(max_ops=500), drain=True).awaitTermination()
+    return load_view(spark, f"{base}/view").vertices.select("id", "level")
 
 
 _LATE = "ts, date_trunc('day', ts) + INTERVAL 1 DAY * (CASE WHEN event_id % 10 = 0 THEN 3 ELSE 0 END) AS arrival"
@@ -570,16 +664,16 @@ def shared_members(spark, sf):
 
 @query(
     "WITH RECURSIVE "
-    + ", ".join(oracle.level_ctes(_final("moving", "term_conv", 5), (k,), tag=f"_{k}") for k in KS["term_conv"])
+    + ", ".join(oracle.level_ctes(_final("moving", "term_conv", SINGLES), (k,), tag=f"_{k}") for k in KS["term_conv"])
     + "\n"
     + " UNION ALL ".join(f"SELECT {k}::INT AS k, id, level FROM lv_{k}" for k in KS["term_conv"])
 )
 def each_k_maintained_term(spark, sf):
     """One view a k, each kept fresh by itself."""
-    load = workload.moving(kept(GRAPHS["term_conv"](spark, sf), "graph"), 5)
-    edges, log, out = mirror(load.start), _log(load), None
-    for k in KS["term_conv"]:
-        view = maintain.apply_one_by_one(construct.core_fixpoint(edges, (k,)), log)[0]
+    load = workload.moving(kept(GRAPHS["term_conv"](spark, sf), "graph"), SINGLES)
+    edges, log, out = kept(mirror(load.start), "start"), _log(load), None
+    done, _ = maintain.maintain_each_k({k: construct.core_fixpoint(edges, (k,)) for k in KS["term_conv"]}, log)
+    for k, view in done.items():
         rows = view.vertices.select(F.lit(k).alias("k"), "id", "level")
         out = rows if out is None else out.unionByName(rows)
     return out
@@ -587,12 +681,12 @@ def each_k_maintained_term(spark, sf):
 
 @query()
 def topology_work(spark, sf):
-    """Search and peel work of one batch on a dense flat graph and on a heavy-tailed one."""
+    """Search and peel work of one batch on a dense flat graph and on a heavy-tailed one, in distributed rounds."""
     out = None
     for name in ("copurchase", "term_conv"):
         metrics = Metrics(name)
         load = workload.extending(kept(GRAPHS[name](spark, sf), "graph"), 200)
-        batch.apply_batch(construct.core_fixpoint(mirror(load.start), KS[name]), load.updates, metrics=metrics)
+        batch.apply_batch(construct.core_fixpoint(mirror(load.start), KS[name]), load.updates, metrics=metrics, region_edges=0)
         rows = metrics.frame(spark).groupBy("run", "phase").agg(F.count(F.lit(1)).alias("rounds"), F.sum("changed").alias("changed"), F.sum("edge_visits").alias("edge_visits"))
         out = rows if out is None else out.unionByName(rows)
     return out
@@ -601,6 +695,22 @@ def topology_work(spark, sf):
 @query()
 def update_reasons_term(spark, sf):
     """How each of a run of single inserts and deletes ended, and the work it took."""
-    load = workload.moving(kept(GRAPHS["term_conv"](spark, sf), "graph"), SINGLES)
-    _, stats = maintain.apply_one_by_one(construct.core_fixpoint(mirror(load.start), KS["term_conv"]), _log(load))
+    view, load = _loaded(spark, sf, "moving", "term_conv", SINGLES)
+    _, stats = maintain.apply_one_by_one(view, _log(load))
     return spark.createDataFrame([(s.op, s.u, s.v, s.base_level, s.reason, s.visited, s.candidates, s.moved) for s in stats], "op string, u string, v string, base_level int, reason string, visited bigint, candidates bigint, moved bigint")
+
+
+@query(f"""WITH w AS (SELECT view_key, w, count(*) AS n FROM (SELECT lang AS view_key, unnest({_WORDS}) AS w FROM documents WHERE lang IN ('en', 'fr')) GROUP BY view_key, w),
+r AS (SELECT view_key, w, n, row_number() OVER (PARTITION BY view_key ORDER BY n DESC, w) AS place, rank() OVER (PARTITION BY view_key ORDER BY n DESC) AS rank,
+dense_rank() OVER (PARTITION BY view_key ORDER BY n DESC) AS tie, lag(n) OVER (PARTITION BY view_key ORDER BY n DESC, w) AS before, lead(n) OVER (PARTITION BY view_key ORDER BY n DESC, w) AS after FROM w)
+SELECT view_key, w AS word, n, place::INT AS place, rank::INT AS rank, tie::INT AS tie, before, after FROM r WHERE place <= 50""")
+def word_ranks(spark, sf):
+    """Words of two topics by their counts, with the counts of the words before and after."""
+    some = graphs.project_many(_t(spark, sf, "documents").select("lang", "text"), {x: F.col("lang") == x for x in ("en", "fr")})
+    return relational.ranked(relational.word_counts(some, "view_key"), "view_key", "n", "word", 50)
+
+
+@query(f"""SELECT lang, w AS word, count(*) AS n FROM (SELECT lang, unnest({_WORDS}) AS w FROM documents) WHERE w IN ('the', 'stone', 'la', 'der') GROUP BY lang, w""")
+def keyword_maps(spark, sf):
+    """Counts of chosen words per language, by maps."""
+    return relational.word_maps(_t(spark, sf, "documents"), "lang", "text", ["the", "stone", "la", "der"])

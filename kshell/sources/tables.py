@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import functools as ft
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
@@ -9,6 +11,8 @@ from pyspark.sql.types import StructType
 from kshell.model import CoreSpec, CoreView
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
+#: A full snapshot is written once in so many versions; the others hold their changes.
+FULL_EVERY = 8
 UPDATES = "seq bigint, op string, u {kind}, v {kind}, ts timestamp"
 
 
@@ -57,47 +61,101 @@ def versions(spark: SparkSession, path: str) -> list[int]:
     return sorted(int(n[1:]) for n in found if n.startswith("v") and n[1:].isdigit() and exists(spark, f"{path}/{n}/spec/_SUCCESS"))
 
 
-def commit_snapshot(view: CoreView, path: str, version: int, view_key: str = "all") -> None:
-    """Write a version; a version that is there already is left alone, so a repeated flush does no harm."""
+def _full(spark: SparkSession, path: str, version: int) -> bool:
+    return exists(spark, f"{path}/v{version}/edges")
+
+
+def commit_snapshot(view: CoreView, path: str, version: int, *, full_every: int = FULL_EVERY) -> None:
+    """Write a version; a version that is there already is left alone, so a repeated flush does no harm. A view that is
+    known to be the version before with bounded changes is written as these changes alone; once in ``full_every``
+    versions, and whenever the changes aren't known, all of it is written (compaction)."""
     spark = view.edges.sparkSession
-    base = f"{path}/v{version}"
-    if version in versions(spark, path):
+    base, done = f"{path}/v{version}", versions(spark, path)
+    if version in done:
         return
-    view.vertices.withColumn("view_key", F.lit(view_key)).write.mode("overwrite").partitionBy("view_key").parquet(f"{base}/vertices")
-    view.edges.select("src", "dst").write.mode("overwrite").parquet(f"{base}/edges")
-    spark.createDataFrame([(list(view.spec.ks),)], "ks array<int>").coalesce(1).write.mode("overwrite").parquet(f"{base}/spec")
+    since = 0  # versions after the last full one
+    for v in reversed([v for v in done if v < version]):
+        if _full(spark, path, v):
+            break
+        since += 1
+    if done and view.changes and since + 1 < full_every:
+        edges, rows = (ft.reduce(DataFrame.unionByName, [x[i].withColumn("step", F.lit(n)) for n, x in enumerate(view.changes)]) for i in (0, 1))
+        edges.coalesce(1).write.mode("overwrite").parquet(f"{base}/edge_changes")
+        rows.coalesce(1).write.mode("overwrite").parquet(f"{base}/vertex_changes")
+    else:
+        view = view.counted()
+        view.vertices.write.mode("overwrite").parquet(f"{base}/vertices")
+        split = "part" in view.edges.columns
+        writer = (view.edges.repartition("part") if split else view.edges.select("src", "dst")).write.mode("overwrite")
+        (writer.partitionBy("part") if split else writer).parquet(f"{base}/edges")
+    spark.createDataFrame([(list(view.spec.ks), view.parts)], "ks array<int>, parts int").coalesce(1).write.mode("overwrite").parquet(f"{base}/spec")
 
 
 def load_view(spark: SparkSession, path: str, version: int | None = None) -> CoreView:
-    """A committed version, the last one by default."""
-    version = max(versions(spark, path)) if version is None else version
-    base = f"{path}/v{version}"
-    ks = spark.read.parquet(f"{base}/spec").first()["ks"]
-    return CoreView(spark.read.parquet(f"{base}/edges"), spark.read.parquet(f"{base}/vertices").select("id", "level"), CoreSpec(ks))
+    """A committed version, the last one by default: the last full version up to it with the later changes laid over."""
+    done = versions(spark, path)
+    version = max(done) if version is None else version
+    chain = []
+    for v in reversed([v for v in done if v <= version]):
+        chain.append(v)
+        if _full(spark, path, v):
+            break
+    base, *later = reversed(chain)
+    spec = spark.read.parquet(f"{path}/v{base}/spec").first()
+    view = CoreView(spark.read.parquet(f"{path}/v{base}/edges"), spark.read.parquet(f"{path}/v{base}/vertices"), CoreSpec(spec["ks"]), parts=spec["parts"])
+    if not later:
+        return view
+
+    def latest(name: str, keys: list[str]) -> DataFrame:
+        """The last change of each key over all later versions; bounded, as each version's changes are."""
+        rows = ft.reduce(DataFrame.unionByName, [spark.read.parquet(f"{path}/v{v}/{name}").withColumn("version", F.lit(v)) for v in later])
+        rest = [c for c in rows.columns if c not in (*keys, "version", "step")]
+        return rows.groupBy(*keys).agg(F.max_by(F.struct(*rest), F.struct("version", "step")).alias("x")).select(*keys, "x.*")
+
+    return view.laid_over(latest("edge_changes", ["src", "dst"]), latest("vertex_changes", ["id"])).with_(overlays=len(later))
+
+
+def drop_versions(spark: SparkSession, path: str, keep: int = 2) -> list[int]:
+    """Delete versions that the last ``keep`` don't need; returns those deleted."""
+    done = versions(spark, path)
+    first = next((v for v in reversed(done[: max(0, len(done) - keep) + 1]) if _full(spark, path, v)), None)
+    old = [v for v in done if first is not None and v < first]
+    for v in old:
+        fs, where = _fs(spark, f"{path}/v{v}")
+        fs.delete(where, True)
+    return old
 
 
 def append_delta(net: DataFrame, path: str, version: int) -> None:
-    """Keep net edge changes (op, u, v) beside a snapshot."""
+    """Keep net edge changes (op, u, v) beside a snapshot, for structural updates whose levels are worked out later."""
     net.withColumn("version", F.lit(version)).write.mode("append").partitionBy("version").parquet(f"{path}/deltas")
 
 
-def merged_edges(spark: SparkSession, path: str, version: int) -> DataFrame:
-    """The edges of a snapshot with its later deltas, the last change of an edge counting."""
-    base = spark.read.parquet(f"{path}/v{version}/edges")
+def _late(spark: SparkSession, path: str, version: int) -> DataFrame | None:
     if not exists(spark, f"{path}/deltas"):
-        return base
+        return None
     late = spark.read.parquet(f"{path}/deltas").where(F.col("version") > version)
-    last = late.groupBy("u", "v").agg(F.max_by("op", "version").alias("op"))
+    return late.groupBy("u", "v").agg(F.max_by("op", "version").alias("op"), F.max("version").alias("seq"))
+
+
+def merged_edges(spark: SparkSession, path: str, version: int) -> DataFrame:
+    """The edges of a snapshot with its later deltas, the last change of an edge counting."""
+    view, late = load_view(spark, path, version), _late(spark, path, version)
+    if late is None:
+        return view.edges.select("src", "dst")
     from kshell.operators.counters import changed_edges
 
-    return changed_edges(base, last)
+    return changed_edges(view.edges, late)
 
 
-def compact(spark: SparkSession, path: str, version: int, ks) -> CoreView:
-    """A new snapshot from a base and its deltas."""
-    from kshell.operators.construct import core_fixpoint
+def compact(spark: SparkSession, path: str, version: int) -> CoreView:
+    """A new snapshot from a base and its deltas: they are one batch for the base's levels and counters."""
+    from kshell.operators.batch import apply_batch
 
-    late = spark.read.parquet(f"{path}/deltas").agg(F.max("version")).first()[0]
-    view = core_fixpoint(merged_edges(spark, path, version), ks)
-    commit_snapshot(view, path, int(late))
-    return load_view(spark, path, int(late))
+    late = _late(spark, path, version)
+    last = late.agg(F.max("seq")).first()[0] if late is not None else None
+    if last is None:
+        return load_view(spark, path, version)
+    view = apply_batch(load_view(spark, path, version), late.select("seq", "op", "u", "v"))
+    commit_snapshot(view, path, int(last), full_every=1)
+    return load_view(spark, path, int(last))

@@ -2,20 +2,42 @@
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
+from kshell.model import CoreView
 from kshell.operators.batch import BatchPolicy, apply_batch
-from kshell.sources.tables import commit_snapshot, load_view, versions
-
-
-def start_maintenance(updates: DataFrame, view_path: str, checkpoint_dir: str, *, policy: BatchPolicy | None = None, watermark: str | None = None, drain: bool = False, mode: str = "exact"):
+from kshell.sources.tables import commit_snapshot, drop_versions, load_view, versions
+
+
+def flushed(view: CoreView, frame: DataFrame, policy: BatchPolicy, mode: str = "exact") -> CoreView:
+    """``view`` after the updates of ``frame``, in order of seq, at most about ``policy.max_ops`` a batch."""
+    rows = frame.select("seq", "op", "u", "v")
+    n = rows.count()
+    if not n:
+        return view
+    cuts = [None, None]
+    if n > policy.max_ops:
+        parts = -(-n // policy.max_ops)
+        at = rows.agg(F.percentile_approx("seq", [i / parts for i in range(1, parts)], 10_000)).first()[0]
+        cuts = [None, *sorted(set(at)), None]
+    for low, high in itertools.pairwise(cuts):
+        some = rows if low is None else rows.where(F.col("seq") > low)
+        view = apply_batch(view, some if high is None else some.where(F.col("seq") <= high), mode=mode)
+    return view
+
+
+def start_maintenance(updates: DataFrame, view_path: str, checkpoint_dir: str, *, policy: BatchPolicy | None = None, watermark: str | None = None, drain: bool = False, mode: str = "exact", keep: int | None = None):
     """Start a query that flushes each micro-batch into a new version of the view at ``view_path``.
 
-    ``updates``: a stream of (seq, op, u, v, ts); the source's own limit of files or rows a trigger
-    holds ``policy.max_ops``. A micro-batch's number names the version, so a flush that is repeated
-    after a failure leaves the view as it is. With ``watermark``, an update delivered twice counts once
-    and updates later than it are dropped."""
+    ``updates``: a stream of (seq, op, u, v, ts). A flush comes with the clock (``policy.max_age``) or, within a
+    micro-batch, with each ``policy.max_ops`` operations. A version holds the changes alone, and all of the view once in
+    a while (``tables.FULL_EVERY``); with ``keep``, versions that the last ``keep`` don't need are deleted. A micro-batch's
+    number names the version, so a flush that is repeated after a failure leaves the view as it is. With
+    ``watermark``, an update delivered twice counts once, and updates later than it are dropped and counted (``late_rows``)."""
     policy = policy or BatchPolicy()
     if watermark:
         updates = updates.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["seq", "op", "u", "v"])
@@ -27,13 +49,35 @@ def start_maintenance(updates: DataFrame, view_path: str, checkpoint_dir: str, *
         if target in done:
             return
         view = load_view(spark, view_path, max(v for v in done if v < target))
-        commit_snapshot(apply_batch(view, frame.select("seq", "op", "u", "v"), mode=mode), view_path, target)
+        commit_snapshot(flushed(view, frame.persist(), policy, mode), view_path, target)
+        frame.unpersist()
+        if keep:
+            drop_versions(spark, view_path, keep)
 
     writer = updates.writeStream.foreachBatch(flush).option("checkpointLocation", checkpoint_dir)
     writer = writer.trigger(availableNow=True) if drain else writer.trigger(processingTime=policy.max_age)
     return writer.start()
 
 
+def late_rows(query) -> int:
+    """Updates that a watermark has dropped so far, as far as the query's progress is kept."""
+    return sum(int(s.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for s in p["stateOperators"])
+
+
+def sliding_updates(events: DataFrame, pairs, ts: str, start, stop, step: str, length: str) -> DataFrame:
+    """(seq, op, u, v): the update log of a window that moves over ``events`` by ``step``: at each position between
+    ``start`` and ``stop`` (SQL timestamps), edges that appear in the last ``length`` and weren't there, and those that expire.
+    ``pairs`` makes canonical edges (key columns kept) of events with a column ``at``, the position."""
+    spread = events.withColumn("at", F.explode(F.sequence(F.lit(start).cast("timestamp"), F.lit(stop).cast("timestamp"), F.expr(f"INTERVAL {step}"))))
+    seen = pairs(spread.where((F.col(ts) <= F.col("at")) & (F.col(ts) > F.col("at") - F.expr(f"INTERVAL {length}")))).select("at", "u", "v").distinct()
+    gap = F.expr(f"INTERVAL {step}")
+    now = seen.select("u", "v", "at", F.lit(1).alias("here"))
+    then = seen.select("u", "v", (F.col("at") + gap).alias("at"), F.lit(1).alias("was"))
+    both = now.join(then, ["u", "v", "at"], "full_outer").where("here is null or was is null")
+    both = both.where(F.col("at") <= F.lit(stop).cast("timestamp"))
+    return both.select(F.unix_seconds("at").alias("seq"), F.when(F.col("here").isNull(), "D").otherwise("I").alias("op"), "u", "v", F.col("at").alias("ts"))
+
+
 def windows(events: DataFrame, length: str, slide: str | None = None, ts: str = "ts", watermark: str | None = None) -> DataFrame:
     """(window_start, n): tumbling or sliding counts."""
     events = events.withWatermark(ts, watermark) if watermark else events
@@ -46,15 +90,18 @@ def session_bursts(events: DataFrame, gap: str, key: str = "user_id", ts: str =
     return events.groupBy(key, F.session_window(ts, gap).alias("s")).agg(F.count(F.lit(1)).alias("n")).select(key, F.col("s.start").alias("session_start"), "n")
 
 
-def late_counts(events: DataFrame, window: str, delay: str, ts: str = "ts", arrival: str = "arrival") -> DataFrame:
+def late_counts(events: DataFrame, window: str, delay: str, ts: str = "ts", arrival: str = "arrival", seconds: int = 86_400) -> DataFrame:
     """(window_start, n_kept, n_late): events judged by a watermark that trails the greatest time seen
-    before their arrival by ``delay``; the running maximum is over batches of arrival."""
-    from pyspark.sql.window import Window
-
-    step = events.groupBy(arrival).agg(F.max(ts).alias("top"))
-    seen = step.select(arrival, F.max("top").over(Window.orderBy(arrival).rowsBetween(Window.unboundedPreceding, -1)).alias("seen"))
-    rows = events.join(F.broadcast(seen), arrival)
+    before their arrival by ``delay``; the running maximum is over batches of arrival. It is made within spans of
+    ``seconds`` of arrival, each in its own task, and carried over by one row a span."""
+    span = F.floor(F.unix_micros(F.col(arrival).cast("timestamp")) / (seconds * 1_000_000))
+    step = events.groupBy(arrival).agg(F.max(ts).alias("top")).withColumn("span", span)
+    tops = step.groupBy("span").agg(F.max("top").alias("top"))  # one row a span of arrival
+    carried = tops.select("span", F.max("top").over(Window.orderBy("span").rowsBetween(Window.unboundedPreceding, -1)).alias("before"))
+    own = F.max("top").over(Window.partitionBy("span").orderBy(arrival).rowsBetween(Window.unboundedPreceding, -1))
+    seen = step.withColumn("own", own).join(carried, "span").select(arrival, F.greatest("own", "before").alias("seen"))
     late = F.coalesce(F.col(ts) < F.col("seen") - F.expr(f"INTERVAL {delay}"), F.lit(False))
+    rows = events.join(seen, arrival)
     return rows.groupBy(F.window(ts, window)["start"].alias("window_start")).agg(F.count_if(~late).alias("n_kept"), F.count_if(late).alias("n_late"))
 
 

@@ -5,7 +5,7 @@ from graphs import HAND, levels, random_graph
 
 from kshell.model import CoreSpec
 from kshell.operators.construct import coreness_of
-from kshell.operators.maintain import ALL, MemoryGraph, delete_edge, insert_edge
+from kshell.operators.maintain import ALL, MemoryGraph, delete_edge, insert_edge, settle_batch
 
 
 def peel(pairs, k):
@@ -55,6 +55,10 @@ def test_single_updates_equal_rebuild(prune, require):
                 step = 1
             want = levels(now, ks)
             assert all(g.lev(v) == want.get(v, 0) for v in range(14)), (seed, a, b)
+            # the counters kept are those counted anew
+            g.sync()
+            fresh = MemoryGraph(now, want, spec)
+            assert all((g.deg.get(v, 0), g.qual.get(v, 0)) == (fresh.deg.get(v, 0), fresh.qual.get(v, 0)) for v in range(14)), (seed, a, b)
             # only vertices of the base level move, by one
             for v in range(14):
                 old = before.get(v, 0)
@@ -62,6 +66,23 @@ def test_single_updates_equal_rebuild(prune, require):
                     assert g.lev(v) == old + step and old == stats.base_level
 
 
+@pytest.mark.parametrize("order", ["delete_first", "insert_first"])
+def test_batches_in_memory_equal_rebuild(order):
+    for seed in range(600):
+        r, pairs, ks = random_graph(seed)
+        spec, now = CoreSpec(ks), set(pairs)
+        g = MemoryGraph(now, levels(now, ks), spec)
+        net = []
+        for e in {tuple(sorted(r.sample(range(14), 2))) for _ in range(r.randint(1, 12))}:
+            net.append(("D" if e in now else "I", *e))
+            now ^= {e}
+        settle_batch(g, net, order=order)
+        want = levels(now, ks)
+        assert all(g.lev(v) == want.get(v, 0) for v in range(14)), seed
+        fresh = MemoryGraph(now, want, spec)
+        assert all((g.deg.get(v, 0), g.qual.get(v, 0)) == (fresh.deg.get(v, 0), fresh.qual.get(v, 0)) for v in range(14)), seed
+
+
 def test_pruning_never_adds_candidates():
     for seed in range(300):
         r, pairs, ks = random_graph(seed)

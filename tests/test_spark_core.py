@@ -4,7 +4,7 @@ import pytest
 from graphs import HAND, levels, random_graph
 
 from kshell.model import CoreSpec, canonical, mirror
-from kshell.operators import batch, certify, communities, construct, counters, maintain
+from kshell.operators import batch, certify, communities, construct, counters, graphs, maintain
 from kshell.operators.construct import build_view, core_single
 
 
@@ -54,6 +54,11 @@ def test_string_ids_and_dirt(spark):
 def test_empty(spark):
     for method in ("nested", "each", "fixpoint", "local"):
         assert got(build_view(frame(spark, []), (1, 2), method).vertices) == {}
+    view = build_view(frame(spark, []), (1, 2))
+    log = spark.createDataFrame([(0, "I", 1, 2), (1, "D", 3, 4)], "seq bigint, op string, u bigint, v bigint")
+    for region in (0, 1000):
+        assert got(batch.apply_batch(view, log, region_edges=region).vertices) == {1: 1, 2: 1}
+        assert got(batch.apply_batch(view, log.limit(0), region_edges=region).vertices) == {}
 
 
 def test_above_degeneracy(spark):
@@ -85,8 +90,8 @@ def test_counters(spark):
     assert own == {v: (deg[v][lev[v]], qual[v][lev[v]]) for v in deg}
 
 
-@pytest.mark.parametrize("order", ["delete_first", "insert_first"])
-def test_batches_equal_rebuild(spark, order):
+@pytest.mark.parametrize(("order", "region", "part_edges"), [("delete_first", 0, 10**6), ("insert_first", 0, 10**6), ("delete_first", 10**5, 10**6), ("insert_first", 10**5, 300), ("delete_first", 500, 300)])
+def test_batches_equal_rebuild(spark, order, region, part_edges):
     pairs, log, final, seq = [], [], [], 0
     for i in range(40):
         r, some, _ = random_graph(500 + i)
@@ -99,8 +104,11 @@ def test_batches_equal_rebuild(spark, order):
             log.append((seq, op, 100 * i + b, 100 * i + a))
             seq += 1
         final += [(100 * i + a, 100 * i + b) for a, b in now]
-    view = build_view(frame(spark, pairs), KS)
-    after = batch.apply_batch(view, spark.createDataFrame(log, "seq bigint, op string, u bigint, v bigint"), order=order)
+    view = build_view(frame(spark, pairs), KS).counted(part_edges)
+    assert (view.parts > 1) == (part_edges < 10**6)
+    after = batch.apply_batch(view, spark.createDataFrame(log, "seq bigint, op string, u bigint, v bigint"), order=order, region_edges=region)
+    own = counters.own_counters(after.edges, after.vertices, after.spec).select("id", "level", "deg_own", "qual_own")
+    assert sorted(map(tuple, after.vertices.select("id", "level", "deg", "qual").collect())) == sorted(map(tuple, own.collect()))
     want = levels(final, KS)
     assert {v: x for v, x in got(after.vertices).items() if x} == {v: x for v, x in want.items() if x}
     assert {(r["u"], r["v"]) for r in after.edges.where("src < dst").selectExpr("src u", "dst v").collect()} == set(final)
@@ -131,6 +139,48 @@ def test_one_by_one(spark):
     assert got(after.vertices) == levels(now, ks)
 
 
+def test_log_beyond_the_bound(spark):
+    """A log whose region is too large goes through the rounds, with the same levels."""
+    log = [("D", *e) for e in MANY[::9]] + [("I", 1, 105), ("I", 2, 105), ("I", 3, 105)]
+    view = build_view(frame(spark, MANY), KS)
+    after, stats = maintain.apply_one_by_one(view, log, max_edges=60)
+    assert stats[-1].reason == "batched" and len(stats) == len(log)
+    now = set(MANY) - set(MANY[::9]) | {(1, 105), (2, 105), (3, 105)}
+    assert got(after.vertices) == levels(now, KS)
+
+
+def test_views_are_written_after_some_batches(spark):
+    view, now = build_view(frame(spark, MANY), KS), set(MANY)
+    for i in range(9):
+        gone = MANY[i * 11]
+        now -= {gone}
+        view = batch.apply_batch(view, spark.createDataFrame([(0, "D", *gone)], "seq bigint, op string, u bigint, v bigint"))
+    assert view.overlays == 1 and len(view.changes) == 9
+    assert {v: x for v, x in got(view.vertices).items()} == levels(now, KS)
+    assert view.edges.count() == 2 * len(now)
+
+
+def test_materialised_view_has_no_edge_outside_the_lowest_core(spark, tmp_path):
+    view = build_view(frame(spark, MANY), KS)
+    gone = next(e for e in MANY if min(levels(MANY, KS)[x] for x in e) == 1)
+    after = batch.apply_batch(view, spark.createDataFrame([(0, "D", *gone)], "seq bigint, op string, u bigint, v bigint"))
+    path = after.materialise(str(tmp_path / "view"))
+    want = levels(set(MANY) - {gone}, KS)
+    assert {(r["src"], r["dst"]) for r in spark.read.parquet(f"{path}/edges").collect()} == {x for a, b in set(MANY) - {gone} if want[a] and want[b] for x in ((a, b), (b, a))}
+
+
+def test_hot_keys_and_blocks(spark):
+    """Pairs do not depend on how the ids of a key are dealt to blocks."""
+    rows = spark.createDataFrame([(k, i) for k in range(3) for i in range(12 * (k + 1))], "key int, id int")
+    want = {(a, b) for a in range(36) for b in range(a + 1, 36)}
+    for block in (5, 1000):
+        found = [tuple(r) for r in graphs._sharing(rows, None, block).collect()]
+        assert set(found) == want and len(found) == len(want)
+    vectors = spark.createDataFrame([(i, [float(i % 7), 1.0, float(i % 3)]) for i in range(30)], "vec_id int, embedding array<float>")
+    one, many = ({tuple(r) for r in graphs.embedding_neighbour_edges(vectors, 3, block=b).collect()} for b in (1000, 4))
+    assert one == many
+
+
 def test_refreshed_counters(spark):
     view = build_view(frame(spark, MANY), KS)
     before = counters.own_counters(view.edges, view.vertices, view.spec)

@@ -48,6 +48,22 @@ def test_replay_equals_batch_and_restarts(spark, stream):
     drain(spark, base)
     now = (set(pairs) | {(1, 3), (2, 4), (1, 4)}) - {(1, 2)}
     assert got(tables.load_view(spark, str(base / "view"))) == levels(now, KS)
+    # each version but the first holds its changes alone, whatever the size of the view
+    last = tables.versions(spark, str(base / "view"))[-1]
+    assert not (base / "view" / f"v{last}" / "edges").exists() and (base / "view" / f"v{last}" / "edge_changes").exists()
+
+
+def test_flush_by_count_and_compaction(spark, stream):
+    pairs, base = stream
+    log = [(i, "I", 10 + i, 11 + i) for i in range(12)]
+    log_of(spark, log).coalesce(1).write.parquet(str(base / "updates"))
+    drain(spark, base, policy=batch.BatchPolicy(max_ops=5), keep=1)
+    view = tables.load_view(spark, str(base / "view"))
+    assert got(view) == levels({*pairs, *[x[2:] for x in log]}, KS)
+    before = got(view)
+    tables.commit_snapshot(view, str(base / "view"), 9, full_every=1)
+    assert tables.drop_versions(spark, str(base / "view"), 1) == [0, 1]
+    assert got(tables.load_view(spark, str(base / "view"))) == before
 
 
 def test_watermark_counts_repeats_once(spark, stream):
@@ -70,7 +86,7 @@ def test_deltas_and_compaction(spark, stream):
     path = str(base / "view")
     tables.append_delta(spark.createDataFrame([("I", 1, 3), ("I", 2, 4)], "op string, u bigint, v bigint"), path, 1)
     tables.append_delta(spark.createDataFrame([("D", 2, 4)], "op string, u bigint, v bigint"), path, 2)
-    assert got(tables.compact(spark, path, 0, KS)) == levels([*pairs, (1, 3)], KS)
+    assert got(tables.compact(spark, path, 0)) == levels([*pairs, (1, 3)], KS)
     assert tables.versions(spark, path) == [0, 2]
 
 
@@ -112,7 +128,8 @@ def test_scenarios_and_measures(spark):
     pairs = [(a, b) for a in range(30) for b in range(a + 1, min(a + 4, 30))]
     edges = canonical(spark.createDataFrame(pairs, "u bigint, v bigint"))
     for kind in workload.SCENARIOS:
-        out = workload.run_scenario(edges, (2, 4), kind, 4)
+        out = workload.run_scenario(edges, (2, 4), kind, 4, batch_n=6)
+        assert out["mismatches"] == 0
         assert out["operations"] > 0 and out["maintenance_speedup"] > 0 and out["batch_vs_rebuild_per_batch"] > 0
     times = measure.construction_times(mirror(edges), (2, 4))
     assert times["visits_nested"] <= times["visits_each"]
