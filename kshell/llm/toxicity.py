@@ -3,14 +3,15 @@
 The kernel of two strings sums, over all common subsequences of ``ORDER`` characters, a decay
 to the power of the stretches that they take up in both, so that characters put between those
 of an insult, or gaps, lower the kernel but don't break it. Landmarks are words, or beginnings
-of words, of labelled training sentences that go most with the label. A sentence is mapped to the
-largest kernel, squared (a kernel again), of its units with each landmark (units: words without
-punctuation, runs of single characters put together whatever punctuation or spaces are between
-them, and every sequence of neighbouring words put together, the last one cut where ``LONGEST``
-characters are full); a landmark with which a unit shares fewer than 70 % of its
-characters counts 0, for words put together in their order. The features are whitened by the landmarks' own kernel matrix (Nyström), a
-linear squared-hinge machine is fitted to them, and its margin is made a probability by a logistic
-fit. A document's features are the largest over its sentences.
+of words, of labelled training texts that go most with the label, near copies among these texts
+counting once. A text is mapped to the largest kernel, squared (a kernel again), of its units with each
+landmark. Units are words without punctuation; runs of single characters put together whatever
+punctuation or spaces are between them; and, for an insult that spaces cut in pieces, neighbouring
+words put together, where the first is shorter than the landmark and begins with one of its first
+two characters, and where what follows holds 70 % of the landmark's characters in their order.
+A word with fewer than 70 % of a landmark's characters counts 0 for it. The features are whitened by the landmarks'
+own kernel matrix (Nyström), a linear squared-hinge machine is fitted to them, and its margin is made
+a probability by a logistic fit.
 
 The model is fitted on a bounded sample of labelled rows (``TOXIC_ROWS`` and ``OTHER_ROWS``,
 chosen by the hash of doc_id); every row of the table is scored over its whole text. Labels,
@@ -26,10 +27,12 @@ from __future__ import annotations
 
 from collections import Counter
 from dataclasses import dataclass
+from math import lgamma
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -37,10 +40,14 @@ from kshell.llm import common
 
 ORDER, DECAY = 3, 0.7
 TOXIC_ROWS, OTHER_ROWS = 1000, 2000
-LANDMARKS, TELLING, APART, POWER = 40, 4.5, 0.4, 2
+LANDMARKS, TELLING, APART, POWER = 40, -5.0, 0.4, 2
+#: Expected share of landmarks that go with the label by chance, and how many are taken in any case from few labels.
+FALSE_FINDS, FEWEST = 0.05, 20
 SHORTEST, LONGEST = 3, 12
 SPAN = 24
 GATE = 0.7
+#: Minima of a training text's words under as many hashes; texts that share half of them are copies.
+SIGNATURE = 32
 
 
 def codes(strings: list[str], width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -84,19 +91,16 @@ def letters(rows: np.ndarray) -> np.ndarray:
     return np.bitwise_or.reduce(bits, axis=1)
 
 
-def in_order(rows: np.ndarray, mark: str) -> np.ndarray:
-    """Length of the longest common subsequence of ``mark`` and each row, the bits of one integer a row."""
-    letter, place = np.unique(rows, return_inverse=True)
-    spots = np.zeros(len(letter), dtype=np.int32)
-    for j, c in enumerate(mark):
-        spots[letter == ord(c)] |= 1 << j
-    match = spots[place.reshape(rows.shape)]
-    every = (1 << len(mark)) - 1
+def in_order(rows: np.ndarray, spots: np.ndarray, size: int) -> np.ndarray:
+    """Length of the longest common subsequence of each row and a mark of ``size`` characters, whose places are the bits of
+    ``spots`` for each value of the rows; the bits of one integer a row."""
+    match = spots[rows]
+    every = (1 << size) - 1
     left = np.full(len(rows), every, dtype=np.int32)
     for i in range(rows.shape[1]):
         both = left & match[:, i]
         left = ((left + both) | (left - both)) & every
-    return len(mark) - np.bitwise_count(left).astype(np.int64)
+    return size - np.bitwise_count(left).astype(np.int64)
 
 
 @dataclass
@@ -109,8 +113,8 @@ class Model:
     shift: float
     rate: float
 
-    def features(self, units: list[str], joins: range = range(0)) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(unit, landmark, kernel) of all pairs that pass the gate; ``joins``: which units are words put together."""
+    def features(self, units: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(unit, landmark, kernel) of all pairs that pass the gate."""
         z, _ = codes(self.landmarks, LONGEST)
         own, marks = kernel(z, z), letters(z)
         need = np.ceil(GATE * np.bitwise_count(marks)).astype(np.int64)
@@ -124,13 +128,6 @@ class Model:
         rows, _ = codes(parts, SPAN)
         sets = letters(rows)
         pairs = [np.flatnonzero(np.bitwise_count(sets & m) >= k) for m, k in zip(marks, need, strict=True)]
-        if len(joins):
-            made = np.array(owner, dtype=np.int64)
-            made = (made >= joins.start) & (made < joins.stop)
-            for i, mark in enumerate(self.landmarks):
-                some = np.flatnonzero(made[pairs[i]])
-                few = in_order(rows[pairs[i][some], :LONGEST], mark) < np.ceil(GATE * len(mark))
-                pairs[i] = np.delete(pairs[i], some[few])
         who = np.concatenate(pairs) if pairs else np.zeros(0, np.int64)
         which = np.repeat(np.arange(len(pairs)), [len(p) for p in pairs])
         value = np.zeros(len(who), dtype=np.float32)
@@ -155,29 +152,36 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(self.slope * margin + self.shift, -40, 40)))
 
 
-def joined_pieces(row: np.ndarray, code: np.ndarray, words: list[str]) -> tuple[np.ndarray, np.ndarray, list[str]]:
-    """(row, number of the join) pairs and the joins: neighbouring pieces of a row put together."""
-    size = np.array([len(w) for w in words], dtype=np.int64)
-    at, now, long, held = np.arange(len(code)), code, size[code], words
-    rows, codes_, out = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], []
-    for n in range(1, LONGEST):
-        keep = np.flatnonzero(at + n < len(code))
-        at, now, long = at[keep], now[keep], long[keep]
-        fits = (row[at + n] == row[at]) & (long < LONGEST)
-        at, now, long = at[fits], now[fits], (long + size[code[at + n]])[fits]
-        if not len(at):
-            break
-        pair, now = np.unique(now * len(words) + code[at + n], return_inverse=True)
-        held = [(held[i] + words[j])[:LONGEST] for i, j in zip((pair // len(words)).tolist(), (pair % len(words)).tolist(), strict=True)]
-        whole = np.flatnonzero(long >= SHORTEST)
-        rows.append(row[at[whole]])
-        codes_.append(now[whole] + len(out))
-        out += held
-    return np.concatenate(rows), np.concatenate(codes_), out
-
-
-def units_of(texts: pa.Array, joined: bool = True) -> tuple[np.ndarray, np.ndarray, list[str], range]:
-    """(row, unit) pairs, each once a row, the units, and which are words put together; without ``joined``, no neighbouring words put together."""
+@dataclass
+class Units:
+    """The words of a batch of texts: each place's row and word, in order, and which (row, unit) pairs there are."""
+
+    place_row: np.ndarray
+    place_word: np.ndarray
+    words: list[str]
+    row: np.ndarray
+    unit: np.ndarray
+    units: list[str]  # the words, then runs of single characters
+
+    def __post_init__(self):
+        self.sizes = np.array([len(w) for w in self.words], dtype=np.int64)
+        self.flat = np.frombuffer("".join(self.words).encode("utf-32-le", "surrogatepass"), dtype="<u4")
+
+    def letters(self, known: dict[str, int]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The letters of all places one after another, as their numbers in ``known`` (0: not there); where each place begins
+        among them; and where its row ends."""
+        table = np.zeros(0x110000, dtype=np.uint8)
+        for c, number in known.items():
+            table[ord(c)] = number
+        size = self.sizes[self.place_word]
+        begin = np.cumsum(self.sizes) - self.sizes
+        stream = common.ragged_gather(begin[self.place_word], size, table[self.flat])
+        ends = np.cumsum(np.bincount(self.place_row, weights=size)).astype(np.int64)
+        return np.concatenate([stream, np.zeros(LONGEST, np.uint8)]), np.cumsum(size) - size, ends[self.place_row]
+
+
+def units_of(texts: pa.Array) -> Units:
+    """Words without punctuation, and runs of single characters put together; each unit once a row."""
     low = pc.utf8_lower(texts)
     for space in "\n\t\r":
         low = pc.replace_substring(low, space, " ")
@@ -190,7 +194,8 @@ def units_of(texts: pa.Array, joined: bool = True) -> tuple[np.ndarray, np.ndarr
     if "" in words:  # only spaces or punctuation: what is around it are neighbours
         there = code != words.index("")
         row, code = row[there], code[there]
-    single = np.array([len(w) == 1 for w in words], dtype=bool)[code] if len(words) else np.zeros(0, bool)
+    size = np.array([len(w) for w in words], dtype=np.int64)
+    single = size[code] == 1 if len(words) else np.zeros(0, bool)
     extra_row, extra = [], []
     if single.any():
         edge = np.flatnonzero(np.diff(np.concatenate([[False], single, [False]]).astype(np.int8)))
@@ -201,28 +206,71 @@ def units_of(texts: pa.Array, joined: bool = True) -> tuple[np.ndarray, np.ndarr
                     if y - x >= SHORTEST:
                         extra_row.append(int(row[x]))
                         extra.append("".join(words[i] for i in code[x:y]))
-    more_row, more, joins = joined_pieces(row, code, words) if joined and len(code) else (np.zeros(0, np.int64), np.zeros(0, np.int64), [])
-    keep = np.array([len(w) >= SHORTEST for w in words], dtype=bool)[code] if len(words) else np.zeros(0, bool)
-    known = [*words, *joins]
-    row, code = np.concatenate([row[keep], more_row]), np.concatenate([code[keep], len(words) + more])
-    pair = np.unique(row * max(1, len(known)) + code)
-    row, code = pair // max(1, len(known)), pair % max(1, len(known))
-    return np.concatenate([row, np.array(extra_row, dtype=np.int64)]), np.concatenate([code, len(known) + np.arange(len(extra))]), known + extra, range(len(words), len(known))
+    keep = size[code] >= SHORTEST if len(words) else np.zeros(0, bool)
+    n = max(1, len(words))
+    pair = np.unique(row[keep] * n + code[keep])
+    return Units(row, code, words, np.concatenate([pair // n, np.array(extra_row, dtype=np.int64)]), np.concatenate([pair % n, len(words) + np.arange(len(extra))]), words + extra)
+
+
+def joined_words(found: Units, marks: list[str]) -> tuple[list[int], list[int], list[str]]:
+    """(row, landmark, words put together) where a place and the next ones may be a landmark cut by spaces; a join ends
+    where it is as long as the landmark, or a word before."""
+    rows, which, joins = [], [], []
+    if len(found.place_word) < 2:
+        return rows, which, joins
+    known = {c: i for i, c in enumerate(sorted({c for m in marks for c in m}), 1)}
+    stream, at, row_end = found.letters(known)
+    size = found.sizes[found.place_word]
+    next_too = np.flatnonzero(found.place_row[:-1] == found.place_row[1:])
+    next_too = next_too[size[next_too] < LONGEST]
+    by_first = stream[at[next_too]]
+    for number, mark in enumerate(marks):
+        m = len(mark)
+        spots = np.zeros(len(known) + 1, dtype=np.int32)
+        for j, c in enumerate(mark):
+            spots[known[c]] |= 1 << j
+        places = next_too[(by_first == known[mark[0]]) | (by_first == known[mark[1]])]
+        places = places[size[places] < m]
+        width = np.arange(min(m + 2, LONGEST))
+        spot = at[places][:, None] + width
+        window = np.where(spot < row_end[places][:, None], stream[spot], 0)
+        for p in places[in_order(window, spots, m) >= np.ceil(GATE * m)].tolist():
+            text = found.words[found.place_word[p]]
+            for q in range(p + 1, len(found.place_word)):
+                if len(text) >= m or found.place_row[q] != found.place_row[p]:
+                    break
+                text += found.words[found.place_word[q]]
+                if len(text) >= SHORTEST:
+                    rows.append(int(found.place_row[p]))
+                    which.append(number)
+                    joins.append(text[:LONGEST])
+    return rows, which, joins
 
 
 def pooled_features(model: Model, texts: pa.Array) -> np.ndarray:
     """Largest kernel with each landmark over the units of each text."""
-    row, unit, words, joins = units_of(texts)
+    found = units_of(texts)
     out = np.zeros((len(texts), len(model.landmarks)), dtype=np.float32)
-    if not len(row) or not model.landmarks:
+    if not len(found.place_row) or not model.landmarks:
         return out
-    who, which, value = model.features(words, joins)
-    order = np.argsort(who, kind="stable")
-    who, which, value = who[order], which[order], value[order]
-    first = np.searchsorted(who, unit)
-    count = np.searchsorted(who, unit, "right") - first
-    at = common.ragged_gather(first, count, np.arange(len(who)))
-    np.maximum.at(out, (np.repeat(row, count), which[at]), value[at])
+    row, unit = found.row, found.unit
+    if len(row):
+        who, which, value = model.features(found.units)
+        order = np.argsort(who, kind="stable")
+        who, which, value = who[order], which[order], value[order]
+        first = np.searchsorted(who, unit)
+        count = np.searchsorted(who, unit, "right") - first
+        at = common.ragged_gather(first, count, np.arange(len(who)))
+        np.maximum.at(out, (np.repeat(row, count), which[at]), value[at])
+    rows, marks, joins = joined_words(found, model.landmarks)
+    if joins:
+        t, _ = codes(model.landmarks, LONGEST)
+        own = kernel(t, t)
+        distinct, back = np.unique(np.array([f"{i} {j}" for i, j in zip(marks, joins, strict=True)]), return_inverse=True)
+        pair = [x.split(" ", 1) for x in distinct.tolist()]
+        mine = np.array([int(i) for i, _ in pair])
+        value = normal_kernel(codes([j for _, j in pair], LONGEST)[0], t[mine], own[mine]) ** POWER
+        np.maximum.at(out, (np.array(rows), np.array(marks)), value[back])
     return out
 
 
@@ -235,21 +283,43 @@ def beginnings_by_text(texts: pa.Array, size: int = 100):
     """The set of beginnings of each text's units."""
     for at in range(0, len(texts), size):
         part = texts.slice(at, size)
-        row, unit, words, _ = units_of(part, joined=False)
-        order = np.argsort(row, kind="stable")
-        bounds = np.searchsorted(row[order], np.arange(len(part) + 1))
+        found = units_of(part)
+        order = np.argsort(found.row, kind="stable")
+        bounds = np.searchsorted(found.row[order], np.arange(len(part) + 1))
         for i in range(len(part)):
-            yield set().union(*(beginnings(words[u]) for u in unit[order[bounds[i] : bounds[i + 1]]].tolist()))
+            yield set().union(*(beginnings(found.units[u]) for u in found.unit[order[bounds[i] : bounds[i + 1]]].tolist()))
+
+
+def first_copies(texts: pa.Array, size: int = 100) -> np.ndarray:
+    """Whether each text is no near copy of one before it, by minima of its words under ``SIGNATURE`` hashes: the words of a
+    copied text would go together with its label however little they have to do with it."""
+    seeds = np.random.default_rng(5).integers(1, 2**62, SIGNATURE, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+    marks = np.zeros((len(texts), SIGNATURE), dtype=np.uint64)
+    for at in range(0, len(texts), size):
+        found = units_of(texts.slice(at, size))
+        if not len(found.row):
+            continue
+        hashed = np.array([xxhash.xxh3_64_intdigest(u.encode("utf-8", "surrogatepass")) for u in found.units], dtype=np.uint64)
+        order = np.argsort(found.row, kind="stable")
+        rows, begins = np.unique(found.row[order], return_index=True)
+        mixed = hashed[found.unit[order]][:, None] * seeds
+        marks[at + rows] = np.minimum.reduceat(mixed ^ (mixed >> np.uint64(29)), begins, axis=0)
+    out = np.ones(len(texts), dtype=bool)
+    for i in range(1, len(texts)):
+        out[i] = not marks[i].any() or ((marks[:i] == marks[i]).sum(axis=1)[out[:i]] * 2 < SIGNATURE).all()
+    return out
 
 
 def chosen_landmarks(texts: pa.Array, toxic: np.ndarray) -> list[str]:
     """Words, and beginnings of words, that go most with the label in the training texts, none of them
     close to another."""
+    once = first_copies(texts)
+    texts, toxic = texts.filter(pa.array(once)), toxic[once]
     n = [max(1, int((toxic == side).sum())) for side in (0, 1)]
     seen: list[Counter] = [Counter(), Counter()]
     ill = texts.filter(pa.array(toxic == 1))
     # counted under their hashes first, as most are in one text alone
-    marks = [np.fromiter(map(hash, found), dtype=np.int64, count=len(found)) for found in beginnings_by_text(ill)]
+    marks = [np.zeros(0, np.int64), *(np.fromiter(map(hash, found), dtype=np.int64, count=len(found)) for found in beginnings_by_text(ill))]
     mark, count = np.unique(np.concatenate(marks), return_counts=True)
     often = set(mark[count >= 3].tolist())
     del marks, mark, count
@@ -259,13 +329,18 @@ def chosen_landmarks(texts: pa.Array, toxic: np.ndarray) -> list[str]:
     for found in beginnings_by_text(texts.filter(pa.array(toxic == 0))):
         seen[0].update(found & seen[1].keys())
 
-    def telling(w: str) -> float:
-        a, b = seen[1][w] / n[1], seen[0][w] / n[0]
-        pool = (seen[1][w] + seen[0][w]) / (n[0] + n[1])
-        return (a - b) / np.sqrt(pool * (1 - pool) * (1 / n[0] + 1 / n[1]) + 1e-12)
+    share = n[1] / (n[0] + n[1])
+
+    def chance(w: str) -> float:
+        """Logarithm of the probability that so many of the texts that hold ``w`` are toxic ones by chance."""
+        a, c = seen[1][w], seen[1][w] + seen[0][w]
+        terms = [lgamma(c + 1) - lgamma(i + 1) - lgamma(c - i + 1) + i * np.log(share) + (c - i) * np.log(1 - share) for i in range(a, c + 1)]
+        return min(0.0, float(np.logaddexp.reduce(terms)))
 
-    # of beginnings that tell the same, the longest
-    ranked = sorted(((-round(t, 6), -len(w), w) for w in seen[1] if (t := telling(w)) > TELLING))[:4000]
+    # of beginnings that tell the same, the longest; as many as keep the expected share of chance finds low, as words are many
+    ranked = sorted((round(t, 6), -len(w), w) for w in seen[1] if seen[1][w] * (n[0] + n[1]) > 2 * n[1] * (seen[1][w] + seen[0][w]) and (t := chance(w)) < TELLING)
+    good = [i for i, (t, _, _) in enumerate(ranked, 1) if t + np.log(len(seen[1])) <= np.log(FALSE_FINDS * i)]
+    ranked = ranked[: max([FEWEST, *good])][:4000]
     first: list[str] = []
     for _, _, w in ranked:
         if len(first) == LANDMARKS:

@@ -394,9 +394,16 @@ def test_toxicity_of_parted_insults():
         plain = score([f"aein {word} oust"])[0]
         assert plain >= 0.7
         assert (score(spaced + twice + marked) >= 0.7).all()
-    rows, units, words, _ = toxicity.units_of(pa.array(["st upid", "i - d - i - o - t", "idi", "ot"], pa.large_string()))
-    found = {(int(i), words[u]) for i, u in zip(rows, units, strict=True)}
-    assert (0, "stupid") in found and (1, "idiot") in found and not any(w == "idiot" for i, w in found if i > 1)
+    found = toxicity.units_of(pa.array(["st upid", "i - d - i - o - t", "idi", "ot", "some st up id", "st", ""], pa.large_string()))
+    rows, which, joins = toxicity.joined_words(found, ["stupid", "idiot"])
+    joined = set(zip(rows, which, joins, strict=True))
+    assert {(0, 0, "stupid"), (4, 0, "stupid"), (1, 1, "idiot")} <= joined and not any(i in (2, 3, 5, 6) for i, _, _ in joined)
+    assert (1, "idiot") in {(int(i), found.units[u]) for i, u in zip(found.row, found.unit, strict=True)}
+
+
+def test_copies_of_training_texts_count_once():
+    texts = pa.array(["a copied text of some words one", "a copied text of some words two", "another one altogether", "", ""], pa.large_string())
+    assert toxicity.first_copies(texts).tolist() == [True, False, True, True, True]
 
 
 def test_toxicity_query(spark):
