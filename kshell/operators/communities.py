@@ -9,13 +9,12 @@ from pyspark.sql.window import Window
 from kshell.functions.levels import tier
 from kshell.model import CoreView, one_way
 from kshell.operators.components import connected_components
-from kshell.plans.rounds import shared_dir
 
 
 def communities(view: CoreView, j: int) -> DataFrame:
     """(id, level, community): connected parts of stratum ``j``, named by their smallest vertex."""
     edges = one_way(view.stratum_edges(j))
-    parts = connected_components(edges, shared_dir(view.edges.sparkSession))
+    parts = connected_components(edges)
     return view.stratum_vertices(j).join(parts, "id", "left").select("id", F.lit(j).alias("level"), F.coalesce("component", "id").alias("community"))
 
 

@@ -6,16 +6,10 @@ of rounds grows with the logarithm of the longest chain. Only counts reach the d
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-
-def _kept(df: DataFrame, base: str, n: int) -> DataFrame:
-    path = f"{base}/round-{n}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+from kshell.plans.rounds import forget, kept
 
 
 def _linked(pairs: DataFrame) -> DataFrame:
@@ -24,20 +18,18 @@ def _linked(pairs: DataFrame) -> DataFrame:
     return pairs.join(least, "u")
 
 
-def connected_components(edges: DataFrame, shared: str, max_rounds: int = 60) -> DataFrame:
-    """(id, component) of all vertices on ``edges`` (u, v): the smallest vertex reachable.
-
-    ``shared`` is a folder that all executors see; rounds are written below it."""
-    base = f"{shared.rstrip('/')}/kshell-components-{uuid.uuid4().hex[:12]}"
-    now = _kept(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), base, 0)
+def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+    """(id, component) of all vertices on ``edges`` (u, v): the smallest vertex reachable."""
+    now = kept(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "components")
     before = None
-    for n in range(1, max_rounds + 1):
+    for _ in range(max_rounds):
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         large = _linked(both).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         turned = large.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
         near = _linked(turned)
         small = near.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(near.select("u", F.col("m").alias("v")))
-        now = _kept(small.where("u <> v").distinct(), base, n)
+        last, now = now, kept(small.where("u <> v").distinct(), "components")
+        forget(last)
         sums = now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if sums == before:
             roots = now.select(F.col("v").alias("id"), F.col("v").alias("component")).distinct()
