@@ -16,14 +16,12 @@ from kshell.llm import common, decontamination, jaccard_join, line_dedup, packin
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose toxicity is below 0.7; fitted on the labelled ones among them."""
     model = toxicity.train(docs, common.table(spark, sf_dir, "labels"))
-    return toxicity.score(docs, model, 0.7).where("_predicted = 0").select(*docs.columns)
+    return toxicity.drop_toxic(docs, model, 0.7)
 
 
 def drop_boilerplate_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, without the lines that stand on over a tenth of their source's documents, and on three."""
-    out = line_dedup.drop_boilerplate(docs, host="source", ratio=line_dedup.RATIO, min_pages=line_dedup.MIN_PAGES)
-    changed = F.when(F.col("_dropped") > 0, F.length("text").cast("long")).otherwise(F.col("n_chars"))
-    return out.withColumn("n_chars", changed).select(*docs.columns)
+    return line_dedup.drop_boilerplate(docs, host="source", ratio=line_dedup.RATIO, min_pages=line_dedup.MIN_PAGES, chars="n_chars")
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -3,76 +3,65 @@ broadcasts, and word-at-a-time vectorised tokenisation."""
 
 from __future__ import annotations
 
-import atexit
 import contextlib
 import ctypes
 import itertools
 import os
-import uuid
 import zlib
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: A side is broadcast only when it was counted and has at most this many rows.
+from kshell.plans.rounds import delete_path, kept, scratch, shared_dir
+
+#: A side is broadcast only when it was counted and has at most this many rows, and bytes where rows have no fixed size.
 BROADCAST_ROWS = 200_000
+BROADCAST_BYTES = 32_000_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that the driver and all executors share (``spark.checkpoint.dir``)."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if not found:
-        found = "/tmp/kshell-checkpoints"
-        spark.conf.set("spark.checkpoint.dir", found)
-    return found.rstrip("/")
-
-
-_made: list[tuple[SparkSession, str]] = []
-
-
-def delete_path(spark: SparkSession, path: str) -> None:
-    jvm = spark.sparkContext._jvm
-    where = jvm.org.apache.hadoop.fs.Path(path)
-    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+def stored(df: DataFrame, name: str) -> DataFrame:
+    """Write ``df`` to the shared folder and read it back: cuts lineage, survives lost executors."""
+    return kept(df, name)
 
 
-@atexit.register
-def _clean_up() -> None:
-    for spark, path in _made:
-        try:
-            delete_path(spark, path)
-        except Exception:  # noqa: BLE001  the session may be gone by then
-            return
+def small(df: DataFrame, weight: Column | None = None, rows: int = BROADCAST_ROWS, size: int = BROADCAST_BYTES) -> DataFrame:
+    """``df`` with a broadcast hint if it is counted to hold at most ``rows`` rows and, with ``weight`` (the bytes of a row
+    whose columns have no fixed size), ``size`` bytes; else unchanged.
 
+    ``df`` must be cheap to read (a stored table)."""
+    held = df.select((F.lit(0) if weight is None else F.coalesce(weight, F.lit(0))).cast("long").alias("w")).limit(rows + 1)
+    n, total = held.agg(F.count(F.lit(1)), F.coalesce(F.sum("w"), F.lit(0))).first()
+    return F.broadcast(df) if n <= rows and total <= size else df
 
-def scratch(spark: SparkSession, name: str) -> str:
-    """A fresh path in the shared folder, removed when the driver ends."""
-    path = f"{shared_dir(spark)}/kshell-{uuid.uuid4().hex[:12]}-{name}"
-    _made.append((spark, path))
-    return path
 
+def apart(docs: DataFrame, **columns: Column) -> DataFrame:
+    """(own, ...): the rows of ``docs`` as one struct, and columns made of them, which then clash with no name of theirs."""
+    return docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("own"), *[c.alias(name) for name, c in columns.items()])
 
-def stored(df: DataFrame, name: str, compression: str = "zstd") -> DataFrame:
-    """Write ``df`` to the shared folder and read it back: cuts lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = scratch(spark, name)
-    df.write.option("compression", compression).parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
 
+def together(df: DataFrame, like: DataFrame, **changed: Column) -> DataFrame:
+    """The columns of ``like`` out of (own, ...), some of them in a changed form."""
+    return df.select(*[changed.get(c, F.col("own").getField(c)).alias(c) for c in like.columns])
 
-def small(df: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
-    """``df`` with a broadcast hint if it is counted to hold at most ``limit`` rows, else unchanged.
 
-    ``df`` must be cheap to read (a stored table)."""
-    return F.broadcast(df) if df.limit(limit + 1).count() <= limit else df
+def spread_join(rows: DataFrame, groups: DataFrame, keys: list[str], by: str, salts: int = 64, share: int = 2000) -> DataFrame:
+    """``rows`` joined with ``groups`` (keys, c, ...), a stored frame in which ``c`` is the number of rows of a group. A group that
+    holds more than a ``share``-th of all rows is met in ``salts`` tasks; there can be no more than ``share`` of these,
+    so that their keys are broadcast whatever the data."""
+    total = groups.agg(F.coalesce(F.sum("c"), F.lit(0))).first()[0]
+    large = F.col("c") * share > F.lit(total)
+    hot = groups.where(large).select(*keys, F.lit(salts).alias("_n"))
+    salted = rows.join(F.broadcast(hot), keys, "left").withColumn("_salt", F.pmod(F.xxhash64(by), F.coalesce("_n", F.lit(1))).cast("int")).drop("_n")
+    met = groups.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.when(large, salts - 1).otherwise(0))))
+    return salted.join(met, [*keys, "_salt"]).drop("_salt", "c")
 
 
 def texts_of(column: pa.Array) -> pa.Array:
@@ -85,7 +74,8 @@ def texts_of(column: pa.Array) -> pa.Array:
 
 
 def bound_batches(docs: DataFrame, rows: int = 1000) -> DataFrame:
-    """``docs``, after the session's Arrow batches are held to ``rows`` rows: long texts make large batches."""
+    """``docs``, after the session's Arrow batches are held to ``rows`` rows, as long texts make large batches. The setting is
+    read when a plan is run, and so can't be taken back before; it changes no result."""
     conf, key = docs.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
     now = int(conf.get(key))
     if now <= 0 or now > rows:

@@ -92,7 +92,7 @@ def phrase_matches(index: DataFrame, items: DataFrame, window: int = 10, lists:
     # Offset-adjusted lists of the rarest terms, met on (document, item, place of the item).
     shifted = postings.join(common.small(anchors), "term").select(*KEY, "item", (F.col("pos") - F.col("j")).alias("at"), "j")
     met = shifted.groupBy(*KEY, "item", "at").agg(F.collect_set("j").alias("js")).where(F.size("js") >= F.least(F.lit(lists), F.lit(window)) if window < lists else F.lit(True))
-    left = met.join(common.small(needs), "item").where(F.exists("needs", lambda need: F.size(F.array_except(need, F.col("js"))) == 0))
+    left = met.join(common.small(needs, 8 * F.size("needs")), "item").where(F.exists("needs", lambda need: F.size(F.array_except(need, F.col("js"))) == 0))
     left = common.stored(left.select(*KEY, "item", "at"), "phrase-candidates")
     # The lists of all terms of the items at these places.
     whole = items.groupBy("item").agg(F.first("n").alias("n"), F.array_sort(F.collect_list(F.struct("j", "term"))).alias("jt")).select("item", "n", F.col("jt.term").alias("terms"))
@@ -135,7 +135,7 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = 10, lists
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, window: int = 10) -> DataFrame:
     """The rows of ``docs`` without those that hold an occurrence of a benchmark window."""
-    bad = common.stored(decontaminate(docs, benchmark, window).where("contaminated").select("doc_id", F.col("row").alias("_row")).distinct(), "contaminated")
-    keyed = docs.withColumn("_id", F.col("doc_id").cast("long")).withColumn("_row", F.hash("text"))
-    bad = common.small(bad.withColumnRenamed("doc_id", "_id"))
-    return keyed.join(bad, ["_id", "_row"], "left_anti").select(*[keyed[c] for c in docs.columns])
+    bad = common.stored(decontaminate(docs, benchmark, window).where("contaminated").select("doc_id", "row").distinct(), "contaminated")
+    rows = common.apart(docs, doc_id=F.col("doc_id").cast("long"), row=F.hash("text"))
+    hit = common.small(bad.withColumnsRenamed({"doc_id": "bad_id", "row": "bad_row"}))
+    return common.together(rows.join(hit, F.col("doc_id").eqNullSafe(F.col("bad_id")) & (F.col("row") == F.col("bad_row")), "left_anti"), docs)

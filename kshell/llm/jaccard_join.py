@@ -25,6 +25,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from kshell.llm import common, shingles
 from kshell.operators.components import connected_components
@@ -34,6 +35,8 @@ THRESHOLD: Threshold = (90, 100)  # (a, b): b * intersection >= a * union
 #: Expected rows of the sample that orders tokens, drawn by the hash of doc_id (it affects speed alone), in how many of its documents a frequent token is, and the most such tokens.
 ORDER_SAMPLE, ORDER_LEAST, ORDER_TOKENS = 20_000, 3, 200_000
 BLOCK = 2048
+#: Groups that the rows of one class of equal sets are dealt to.
+SALTS = 16
 #: Classes and tokens in a block of a component whose classes are all compared; columns of a product.
 LINK_BLOCK, LINK_TOKENS, COLUMNS = 256, 1 << 20, 4096
 LEAF, FAN = 16, 8
@@ -344,17 +347,18 @@ def likely(pairs: DataFrame, reps: DataFrame, t: Threshold = THRESHOLD) -> DataF
 
 def labelled(docs: DataFrame, k: int = 3, rounds: int = 2, t: Threshold = THRESHOLD) -> tuple[DataFrame, DataFrame, DataFrame]:
     """(set features of every row, the class of every row with a set, the component of every linked doc_id)."""
-    spark = docs.sparkSession
-    shared = common.shared_dir(spark)
     made = common.stored(features(docs, k, frequent_tokens(docs, k), t), "set-features")
     filled = made.where("n > 0")
-    classes = filled.groupBy("n", "d1", "d2").agg(F.min("doc_id").alias("rep"))
-    member = common.stored(filled.join(classes, ["n", "d1", "d2"]).select("doc_id", "rep", "n", "d1", "d2", "prefix", "bits"), "set-classes")
+    # a class may hold a third of all rows: its rows are dealt to groups, of which only the least doc_ids meet
+    dealt = filled.withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).cast("int"))
+    least = dealt.groupBy("n", "d1", "d2", "salt").agg(F.min("doc_id").alias("rep"))
+    classes = least.withColumn("rep", F.min("rep").over(Window.partitionBy("n", "d1", "d2")))
+    member = common.stored(dealt.join(classes, ["n", "d1", "d2", "salt"]).select("doc_id", "rep", "n", "d1", "d2", "prefix", "bits"), "set-classes")
     same = member.where("doc_id <> rep").select(F.col("rep").alias("u"), F.col("doc_id").alias("v"))
     reps = member.where("doc_id = rep").dropDuplicates(["doc_id", "n"]).select("doc_id", "n", "bits", "prefix")
     tokens = prefix_tokens(reps)
-    shared_tokens = tokens.groupBy("token").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("token")
-    met = common.stored(tokens.join(shared_tokens, "token"), "met-tokens")
+    shared_tokens = common.stored(tokens.groupBy("token").agg(F.count(F.lit(1)).alias("c")).where("c > 1"), "shared-tokens")
+    met = common.stored(common.spread_join(tokens, shared_tokens, ["token"], "rep"), "met-tokens")
     # the smallest partner has the threshold of the tokens
     enough = met.groupBy("rep").agg(F.count(F.lit(1)).alias("c"), F.first("n").alias("n")).where(F.col("c") >= 1 + F.floor(F.ceil(F.col("n") * t[0] / t[1]) / 20)).select("rep")
     met = common.stored(met.join(enough, "rep"), "met-members")
@@ -363,18 +367,18 @@ def labelled(docs: DataFrame, k: int = 3, rounds: int = 2, t: Threshold = THRESH
     for r in range(rounds):
         rows = met.withColumn("component", F.col("rep")) if label is None else met.join(label, met.rep == label.id, "left").select("token", "rep", "n", F.coalesce("component", "rep").alias("component"))
         pick = F.min if r % 2 == 0 else F.max
-        hubs = rows.groupBy("token").agg(pick(F.struct("n", "rep", "component")).alias("hub"), F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi")
-        star = rows.join(hubs, "token").where((F.col("component") != F.col("hub.component")) & (t[1] * F.least("n", "hub.n") >= t[0] * F.greatest("n", "hub.n")))
+        hubs = rows.groupBy("token").agg(pick(F.struct("n", "rep", "component")).alias("hub"), F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("c")).where("lo <> hi")
+        star = common.spread_join(rows, common.stored(hubs, "token-hubs"), ["token"], "rep").where((F.col("component") != F.col("hub.component")) & (t[1] * F.least("n", "hub.n") >= t[0] * F.greatest("n", "hub.n")))
         star = star.select(F.col("hub.rep").alias("a"), F.col("rep").alias("b")).distinct()
         found = verified(docs, likely(star, reps, t), k, t=t).select(F.col("a").alias("u"), F.col("b").alias("v"))
         edges = common.stored(edges.unionByName(found), "links")
-        label = common.stored(connected_components(edges, shared), "components")
+        label = common.stored(connected_components(edges), "components")
     rows = met.join(label, met.rep == label.id, "left").select("token", "rep", "n", F.coalesce("component", "rep").alias("component"))
     mixed = rows.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("token")
     pairs = common.stored(tree_pairs(rows.join(mixed, "token"), reps.select(F.col("doc_id").alias("rep"), "bits"), t), "tree-pairs")
     found = common.stored(verified(docs, pairs, k, t=t).select(F.col("a").alias("u"), F.col("b").alias("v")), "tree-links")
     if found.limit(1).count():
-        label = common.stored(connected_components(edges.unionByName(found), shared), "components")
+        label = common.stored(connected_components(edges.unionByName(found)), "components")
     return made, member, label
 
 
@@ -514,9 +518,12 @@ def join_links(docs: DataFrame, k: int = 3, t: Threshold = THRESHOLD) -> DataFra
 
 
 def keep_one(docs: DataFrame, k: int = 3, t: Threshold = THRESHOLD) -> DataFrame:
-    """One document of each component stays: the one with the smallest doc_id (of equal rows, one)."""
-    gone = common.stored(join_components(docs, k, t=t).where("component_id <> doc_id").select(F.col("doc_id").alias("_id")).distinct(), "near-copies")
-    kept = docs.withColumn("_id", F.col("doc_id").cast("long")).join(common.small(gone), "_id", "left_anti")
-    again = common.small(common.stored(docs.groupBy(F.col("doc_id").cast("long").alias("_id")).count().where("count > 1").select("_id"), "repeated-ids"))
-    once = kept.join(again, "_id", "left_anti").select(*docs.columns)
-    return once.unionByName(kept.join(again, "_id", "left_semi").dropDuplicates(["doc_id", "text"]).select(*docs.columns))
+    """One document of each component stays: the one with the smallest doc_id (of equal rows, one). Rows without a doc_id stay."""
+    gone = common.stored(join_components(docs, k, t=t).where("component_id <> doc_id").select(F.col("doc_id").alias("gone")).distinct(), "near-copies")
+    rows = common.apart(docs, id=F.col("doc_id").cast("long"), text=F.col("text").cast("string"))
+    left = rows.join(common.small(gone), F.col("id") == F.col("gone"), "left_anti")
+    again = common.stored(docs.groupBy(F.col("doc_id").cast("long").alias("again")).count().where("count > 1 and again is not null").select("again"), "repeated-ids")
+    again = common.small(again)
+    once = left.join(again, F.col("id") == F.col("again"), "left_anti")
+    twice = left.join(again, F.col("id") == F.col("again"), "left_semi").groupBy("id", "text").agg(F.first("own").alias("own"))
+    return common.together(once.select("own").unionByName(twice.select("own")), docs)

@@ -32,8 +32,8 @@ def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = line_dedup.drop_boilerplate(table(spark, sf_dir, "documents"), host="source", ratio=line_dedup.RATIO, min_pages=10)  # as in its SQL
-    return out.select("doc_id", F.col("_lines").alias("n_lines"), F.col("_dropped").alias("n_dropped"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
+    out = line_dedup.cut_lines(table(spark, sf_dir, "documents"), host="source", ratio=line_dedup.RATIO, min_pages=line_dedup.MIN_PAGES)
+    return out.select("own.doc_id", F.col("lines").alias("n_lines"), F.col("dropped").alias("n_dropped"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
 
 
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -44,7 +44,7 @@ def op8_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.join_components(table(spark, sf_dir, "documents"), k=3)
 
 
-def op8_jaccard_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+def jaccard_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.join_links(table(spark, sf_dir, "documents"), k=3)
 
 
@@ -56,10 +56,20 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), "word_bpe_49k.json", end_id=2, window=4096)
 
 
-QUERIES = {f.__name__: f for f in (op1_decontamination, op2_token_files, op3_html_text, op4_substring_dedup, op5_token_counts, op6_line_dedup, op7_toxicity, op8_jaccard_join, op8_jaccard_links, op9_winnowing, op10_packing)}
+QUERIES = {f.__name__: f for f in (op1_decontamination, op2_token_files, op3_html_text, op4_substring_dedup, op5_token_counts, op6_line_dedup, op7_toxicity, op8_jaccard_join, jaccard_links, op9_winnowing, op10_packing)}
 
 _DOC_WORDS = r"regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
 
+_CLASSES = """
+WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
+s AS (SELECT DISTINCT doc_id, array_to_string(w[i:i + 2], ' ') AS g FROM d, unnest(range(1, greatest(len(w) - 1, least(len(w), 1) + 1))) AS t(i)),
+n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+p AS (SELECT a.doc_id AS u, b.doc_id AS v, count(*) AS c FROM s a JOIN s b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY 1, 2),
+e AS (SELECT u, v FROM p JOIN n x ON x.doc_id = u JOIN n y ON y.doc_id = v WHERE 100 * c >= 90 * (x.n + y.n - c)),
+z AS (SELECT u, v FROM e UNION ALL SELECT v, u FROM e),
+reach AS (SELECT u, v FROM z UNION SELECT reach.u, z.v FROM reach JOIN z ON reach.v = z.u),
+c AS (SELECT u, min(v) AS m FROM reach GROUP BY u)"""
+
 SQL: dict[str, str] = {
     "op1_decontamination": f"""
 WITH d AS (SELECT doc_id, {_DOC_WORDS} AS w FROM documents),
@@ -92,22 +102,18 @@ l AS (SELECT r, source, i, line, trim(line, chr(32) || chr(9) || chr(13)) AS k
       FROM (SELECT r, source, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS i FROM d WHERE text IS NOT NULL)),
 t AS (SELECT source, count(*) AS n FROM d GROUP BY source),
 b AS (SELECT l.source, k FROM l JOIN t ON l.source IS NOT DISTINCT FROM t.source WHERE k <> '' GROUP BY l.source, k, t.n
-      HAVING count(DISTINCT r) >= 10 AND count(DISTINCT r) / t.n > 0.1),
+      HAVING count(DISTINCT r) >= 3 AND count(DISTINCT r) / t.n > 0.1),
 m AS (SELECT l.*, b.k IS NOT NULL AS drop_it FROM l LEFT JOIN b ON l.source IS NOT DISTINCT FROM b.source AND l.k = b.k),
 o AS (SELECT r, count(*) AS n_lines, count(*) FILTER (drop_it) AS n_dropped,
              coalesce(string_agg(line, chr(10) ORDER BY i) FILTER (NOT drop_it), '') AS kept FROM m GROUP BY r)
 SELECT d.doc_id, CAST(coalesce(n_lines, 0) AS BIGINT) AS n_lines, CAST(coalesce(n_dropped, 0) AS BIGINT) AS n_dropped,
        sha256(coalesce(kept, '')) AS kept_sha256
 FROM d LEFT JOIN o USING (r)""",
-    "op8_jaccard_join": """
-WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
-s AS (SELECT DISTINCT doc_id, array_to_string(w[i:i + 2], ' ') AS g FROM d, unnest(range(1, greatest(len(w) - 1, least(len(w), 1) + 1))) AS t(i)),
-n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
-p AS (SELECT a.doc_id AS u, b.doc_id AS v, count(*) AS c FROM s a JOIN s b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY 1, 2),
-e AS (SELECT u, v FROM p JOIN n x ON x.doc_id = u JOIN n y ON y.doc_id = v WHERE 100 * c >= 90 * (x.n + y.n - c)),
-z AS (SELECT u, v FROM e UNION ALL SELECT v, u FROM e),
-reach AS (SELECT u, v FROM z UNION SELECT reach.u, z.v FROM reach JOIN z ON reach.v = z.u),
-c AS (SELECT u, min(v) AS m FROM reach GROUP BY u)
+    "op8_jaccard_join": _CLASSES + """
 SELECT d.doc_id, CAST(coalesce(n, 0) AS BIGINT) AS n_shingles, least(d.doc_id, coalesce(m, d.doc_id)) AS component_id
 FROM d LEFT JOIN n USING (doc_id) LEFT JOIN c ON c.u = d.doc_id""",
+    "jaccard_links": _CLASSES + """,
+k AS (SELECT u, count(*) AS n_links FROM (SELECT u, v FROM e UNION ALL SELECT v, u FROM e) GROUP BY u)
+SELECT d.doc_id, CAST(coalesce(n, 0) AS BIGINT) AS n_shingles, least(d.doc_id, coalesce(m, d.doc_id)) AS component_id, CAST(coalesce(n_links, 0) AS BIGINT) AS n_links
+FROM d LEFT JOIN n USING (doc_id) LEFT JOIN c ON c.u = d.doc_id LEFT JOIN k ON k.u = d.doc_id""",
 }

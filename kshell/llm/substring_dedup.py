@@ -6,15 +6,16 @@ node and equal windows hold equal ones. An edge is the text from one node to the
 from the text's begin, or to its end) under a hash of all its words. Nodes that occur twice or
 more are joined back to their places. Where a repeated node has one edge in and one edge out
 over all its places, the path through it does not branch and is compacted: a window that
-lies on edges joined by such nodes alone occurs at each place of any of them. Windows without
-a repeated node occur once. All others, those near branches, are settled by their own
-hashes, counted over the corpus with their source coordinates.
+lies on edges joined by such nodes alone occurs at each place of any of them (node and edges together are
+128 bits of hash). Windows without a repeated node occur once. All others, those near branches, are settled by
+their own hashes of 96 bits, counted over the corpus with their source coordinates; as one passage can stand in a
+third of all texts, its places are dealt to ``SALTS`` groups, and only the groups' counts meet.
 
 Words are runs of characters other than U+0020 and U+0009-000D, taken unchanged. A word is removed
 if a window that covers it also starts anywhere else; windows are judged on the input. Cases:
 null texts have no words; texts shorter than a window lose nothing; rows with equal doc_id are
-told apart by their texts, equal rows count as repeats of each other; empty tables give no
-rows; extra columns are ignored.
+told apart by their texts, equal rows count as repeats of each other; rows without doc_id are like
+others; empty tables give no rows; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -23,14 +24,16 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from kshell.llm import common, shingles
 
 WINDOW = 35
 NODE = 10
 BASE = 0x9E3779B97F4A7C15
-INVERSE = pow(BASE, -1, 1 << 64)
-NONE = -1
+#: Base of the second hash of windows, and groups that the places of one window are dealt to.
+SECOND = 0xD1342543DE82EF95
+SALTS = 32
 
 
 _power_cache: dict[int, np.ndarray] = {}
@@ -49,11 +52,11 @@ class Prefix:
     """Polynomial hashes of any span of a word-hash array, modulo 2**64, finalised; equal spans
     have equal hashes wherever they stand."""
 
-    def __init__(self, words: np.ndarray):
+    def __init__(self, words: np.ndarray, base: int = BASE):
         n = len(words)
         self.acc = np.zeros(n + 1, dtype=np.uint64)
-        np.cumsum(words * _powers(BASE, n)[:n], dtype=np.uint64, out=self.acc[1:])
-        self.back = _powers(INVERSE, n)
+        np.cumsum(words * _powers(base, n)[:n], dtype=np.uint64, out=self.acc[1:])
+        self.back = _powers(pow(base, -1, 1 << 64), n)
 
     def span(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         x = (self.acc[b] - self.acc[a]) * self.back[a]
@@ -153,8 +156,8 @@ def kept_words(text: str, drop: np.ndarray) -> str:
 
 
 def graph_nodes(docs: DataFrame, window: int = WINDOW, k: int = NODE, places: bool = True) -> DataFrame:
-    """The de Bruijn nodes: (node, doc_id, row, at) or, without places, (node, edges)."""
-    schema = "node bigint, doc_id bigint, row int, at int" if places else "node bigint, edges bigint"
+    """The de Bruijn nodes: (node, key, row, at) or, without places, (node, edges)."""
+    schema = "node bigint, key bigint, row int, at int" if places else "node bigint, edges bigint"
 
     def run(batches):
         for part in common.pieces(batches):
@@ -162,7 +165,7 @@ def graph_nodes(docs: DataFrame, window: int = WINDOW, k: int = NODE, places: bo
             node = pa.array(node.view(np.int64))
             if places:
                 row = pa.array(row)
-                yield pa.RecordBatch.from_arrays([node, part.column("doc_id").take(row), part.column("row").take(row), pa.array(at.astype(np.int32))], ["node", "doc_id", "row", "at"])
+                yield pa.RecordBatch.from_arrays([node, part.column("key").take(row), part.column("row").take(row), pa.array(at.astype(np.int32))], ["node", "key", "row", "at"])
             else:
                 yield pa.RecordBatch.from_arrays([node, pa.array(edges.view(np.int64))], ["node", "edges"])
 
@@ -170,20 +173,23 @@ def graph_nodes(docs: DataFrame, window: int = WINDOW, k: int = NODE, places: bo
 
 
 def repeated_spans(docs: DataFrame, window: int = WINDOW, k: int = NODE) -> DataFrame:
-    """(doc_id, row, text, n_words, drop): each document with the bounds of its word ranges to remove."""
-    docs = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NONE)).alias("doc_id"), F.hash(F.col("text").cast("string")).alias("row"), F.col("text").cast("string").alias("text"))
+    """(doc_id, text, n_words, drop): each document with the bounds of its word ranges to remove."""
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    # a row goes by hashes of doc_id and text, 96 bits in all
+    docs = docs.select("doc_id", F.xxhash64("doc_id", "text").alias("key"), F.hash("text").alias("row"), "text")
     # Compaction: a repeated node with the same edges in and out at all its places doesn't branch.
     nodes = graph_nodes(docs, window, k, places=False).groupBy("node").agg(F.count(F.lit(1)).alias("c"), F.min("edges").alias("e0"), F.max("edges").alias("e1"))
     nodes = nodes.where("c > 1").select("node", (F.col("e0") == F.col("e1")).alias("straight"))
-    marked = graph_nodes(docs, window, k).join(nodes, "node").select("doc_id", "row", F.struct("at", "straight").alias("p"))
-    marked = marked.groupBy("doc_id", "row").agg(F.array_sort(F.collect_set("p")).alias("p")).select("doc_id", "row", F.col("p.at").alias("at"), F.col("p.straight").alias("straight"))
+    marked = graph_nodes(docs, window, k).join(nodes, "node").select("key", "row", F.struct("at", "straight").alias("p"))
+    marked = marked.groupBy("key", "row").agg(F.array_sort(F.collect_set("p")).alias("p")).select("key", "row", F.col("p.at").alias("at"), F.col("p.straight").alias("straight"))
 
     def run(batches):
         for part in common.pieces(batches):
             texts = Texts(common.texts_of(part.column("text")), window, k)
             sizes = np.diff(texts.offsets)
             none = np.zeros(0, np.int64)
-            sure_ranges, asked, hashes = [none] * len(sizes), [none] * len(sizes), [none] * len(sizes)
+            sure_ranges, asked, hashes, more = ([none] * len(sizes) for _ in range(4))
+            second = None
             known = part.column("at")
             for i in np.flatnonzero((sizes >= window) & known.is_valid().to_numpy(zero_copy_only=False)).tolist():
                 chosen = texts.windows(i)
@@ -196,20 +202,26 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW, k: int = NODE) -> Data
                 asked[i] = np.flatnonzero(ask)
                 where = asked[i] + texts.offsets[i]
                 hashes[i] = texts.prefix.span(where, where + window).view(np.int64)
+                if len(where):
+                    second = second or Prefix(texts.words, SECOND)
+                    more[i] = (second.span(where, where + window) >> np.uint64(33)).astype(np.int64)
             todo = [len(x) > 0 for x in asked]
             yield pa.RecordBatch.from_arrays(
-                [part.column("doc_id"), part.column("row"), part.column("text"), pa.array(sizes, pa.int64()), _list(sure_ranges), _list(asked), _list(hashes), pa.array(todo)],
-                ["doc_id", "row", "text", "n_words", "sure", "asked", "hashes", "todo"],
+                [*(part.column(c) for c in ("doc_id", "key", "row", "text")), pa.array(sizes, pa.int64()), _list(sure_ranges), _list(asked), _list(hashes), _list(more), pa.array(todo)],
+                ["doc_id", "key", "row", "text", "n_words", "sure", "asked", "hashes", "more", "todo"],
             )
 
-    joined = docs.join(marked, ["doc_id", "row"], "left").select("doc_id", "row", "text", "at", "straight")
-    state = "doc_id bigint, row int, text string, n_words bigint, sure array<bigint>, asked array<bigint>, hashes array<bigint>, todo boolean"
+    joined = docs.join(marked, ["key", "row"], "left").select("doc_id", "key", "row", "text", "at", "straight")
+    state = "doc_id bigint, key bigint, row int, text string, n_words bigint, sure array<bigint>, asked array<bigint>, hashes array<bigint>, more array<bigint>, todo boolean"
     settled = common.stored(joined.mapInArrow(run, state), "settled-windows")
     open_ = settled.where("todo")
-    asked = open_.select("doc_id", "row", F.explode(F.arrays_zip("asked", "hashes")).alias("w")).select("doc_id", "row", F.col("w.asked").cast("int").alias("at"), F.col("w.hashes").alias("hash"))
-    again = asked.groupBy("hash").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("hash")
-    hits = common.stored(asked.join(again, "hash").groupBy("doc_id", "row").agg(F.collect_set("at").alias("hit")), "window-hits")
-    done = settled.where("not todo").select("doc_id", "row", "text", "n_words", F.col("sure").alias("drop"))
+    window_id = ["hash", "more", "salt"]
+    asked = open_.select("key", "row", F.explode(F.arrays_zip("asked", "hashes", "more")).alias("w"))
+    asked = asked.select("key", "row", F.col("w.asked").cast("int").alias("at"), F.col("w.hashes").alias("hash"), F.col("w.more").cast("int").alias("more"), F.pmod(F.col("key"), F.lit(SALTS)).cast("int").alias("salt"))
+    groups = asked.groupBy(*window_id).agg(F.count(F.lit(1)).alias("c"))
+    again = groups.withColumn("c", F.sum("c").over(Window.partitionBy("hash", "more"))).where("c > 1").select(*window_id)
+    hits = common.stored(asked.join(again, window_id).groupBy("key", "row").agg(F.collect_set("at").alias("hit")), "window-hits")
+    done = settled.where("not todo").select("doc_id", "text", "n_words", F.col("sure").alias("drop"))
 
     def close(batches):
         for batch in batches:
@@ -221,10 +233,10 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW, k: int = NODE) -> Data
                 if hit:
                     mask |= _covered(n, np.array(hit, dtype=np.int64), window)
                 drop.append(_ranges(mask))
-            yield pa.RecordBatch.from_arrays([batch.column(c) for c in ("doc_id", "row", "text", "n_words")] + [_list(drop)], ["doc_id", "row", "text", "n_words", "drop"])
+            yield pa.RecordBatch.from_arrays([batch.column(c) for c in ("doc_id", "text", "n_words")] + [_list(drop)], ["doc_id", "text", "n_words", "drop"])
 
-    rest = open_.select("doc_id", "row", "text", "n_words", "sure").join(common.small(hits), ["doc_id", "row"], "left")
-    return done.unionByName(rest.mapInArrow(close, "doc_id bigint, row int, text string, n_words bigint, drop array<bigint>"))
+    rest = open_.select("doc_id", "key", "row", "text", "n_words", "sure").join(common.small(hits, 8 * F.size("hit")), ["key", "row"], "left")
+    return done.unionByName(rest.select("doc_id", "text", "n_words", "sure", "hit").mapInArrow(close, "doc_id bigint, text string, n_words bigint, drop array<bigint>"))
 
 
 def remove_repeats(docs: DataFrame, window: int = WINDOW, k: int = NODE) -> DataFrame:
@@ -238,5 +250,4 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, k: int = NODE) -> Data
             kept = [kept_words(t or "", d) for t, d in zip(texts, drops, strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("n_words"), pa.array(removed, pa.int64()), pa.array(kept, pa.string())], ["doc_id", "n_words", "n_removed", "kept"])
 
-    out = repeated_spans(docs, window, k).mapInArrow(run, "doc_id bigint, n_words bigint, n_removed bigint, kept string")
-    return out.withColumn("doc_id", F.when(F.col("doc_id") != NONE, F.col("doc_id")))
+    return repeated_spans(docs, window, k).mapInArrow(run, "doc_id bigint, n_words bigint, n_removed bigint, kept string")

@@ -419,26 +419,32 @@ def train(docs: DataFrame, labels: DataFrame, toxic_rows: int = TOXIC_ROWS, othe
     return model
 
 
-def score(docs: DataFrame, model: Model, threshold: float = 0.7) -> DataFrame:
-    """(doc_id, row-wise) score and predicted, beside all columns of ``docs``."""
+def score(docs: DataFrame, model: Model, threshold: float = 0.7, text: str = "text") -> DataFrame:
+    """(own, score, predicted): the columns of ``docs`` as a struct, and what its text gets."""
     from pyspark.sql.types import DoubleType, IntegerType, StructField, StructType
 
+    rows = common.apart(docs, text=F.col(f"`{text}`").cast("string"))
     sent = common.bound_batches(docs).sparkSession.sparkContext.broadcast(model)
-    schema = StructType([*docs.schema.fields, StructField("_score", DoubleType()), StructField("_predicted", IntegerType())])
+    schema = StructType([rows.schema["own"], StructField("score", DoubleType()), StructField("predicted", IntegerType())])
 
     def run(batches):
         m = sent.value
         for part in common.pieces(batches):
             p = m.probability(pooled_features(m, common.texts_of(part.column("text"))))
             p = np.clip(p.astype(np.float64), 0, 1)
-            yield pa.RecordBatch.from_arrays([*part.columns, pa.array(p), pa.array((p >= threshold).astype(np.int32))], [*part.schema.names, "_score", "_predicted"])
+            yield pa.RecordBatch.from_arrays([part.column("own"), pa.array(p), pa.array((p >= threshold).astype(np.int32))], ["own", "score", "predicted"])
 
-    return docs.mapInArrow(run, schema)
+    return rows.mapInArrow(run, schema)
+
+
+def drop_toxic(docs: DataFrame, model: Model, threshold: float = 0.7) -> DataFrame:
+    """The rows of ``docs`` that score below the threshold, all their columns as they are."""
+    return common.together(score(docs, model, threshold).where("predicted = 0"), docs)
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) -> DataFrame:
     """(doc_id, held_out, score, predicted) of every document."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    found = score(rows, train(docs, labels), threshold)
+    found = score(rows, train(docs, labels), threshold).select("own.doc_id", "score", "predicted")
     held = F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(3)) == 1
-    return found.select("doc_id", held.alias("held_out"), F.col("_score").alias("score"), F.col("_predicted").alias("predicted"))
+    return found.select("doc_id", held.alias("held_out"), "score", "predicted")

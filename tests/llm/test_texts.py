@@ -9,8 +9,9 @@ import llm_data
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
-from kshell.llm import decontamination, html_text, jaccard_join, line_dedup, shingles, substring_dedup, toxicity, winnowing
+from kshell.llm import common, decontamination, html_text, jaccard_join, line_dedup, shingles, substring_dedup, toxicity, winnowing
 
 LOW = str.maketrans({chr(65 + i): chr(97 + i) for i in range(26)})
 WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
@@ -105,13 +106,55 @@ def test_span_hashes_do_not_depend_on_place():
 def test_lines(spark):
     rows = [(i, "top\nown %d\n top \t\n" % i, "h" if i < 30 else None) for i in range(40)] + [(90, None, "h"), (91, "", "h"), (92, "top", "few"), (93, "x", "few")]
     pages = spark.createDataFrame(rows, "doc_id bigint, text string, source string")
-    got = {r["doc_id"]: (r["text"], r["_lines"], r["_dropped"]) for r in line_dedup.drop_boilerplate(pages, ratio=0.5, min_pages=5).collect()}
+    got = {r["own"]["doc_id"]: (r["text"], r["lines"], r["dropped"]) for r in line_dedup.cut_lines(pages, ratio=0.5, min_pages=5).collect()}
     assert got[0] == ("own 0\n", 4, 2)
     assert got[35] == ("own 35\n", 4, 2)
     assert got[90] == (None, 0, 0) and got[91] == ("", 1, 0) and got[92] == ("top", 1, 0)
     assert line_dedup.drop_boilerplate(pages.limit(0)).count() == 0
 
 
+def test_lines_beyond_a_broadcast(spark, monkeypatch):
+    """Pages that meet their host's lines in salted tasks lose the same ones."""
+    pages = llm_data.frame(spark)
+    want = sorted((r["own"]["doc_id"], r["text"] or "", r["dropped"]) for r in line_dedup.cut_lines(pages).collect())
+    monkeypatch.setattr(common, "small", lambda df, *_: df)
+    assert sorted((r["own"]["doc_id"], r["text"] or "", r["dropped"]) for r in line_dedup.cut_lines(pages).collect()) == want
+    assert any(x[2] for x in want)
+
+
+NAMES = "_id _row _host _known _keys _kept _lines _dropped _score _predicted _n _salt own host keys n salt part known kept lines dropped id gone again score predicted bad_id bad_row row component rep".split()
+
+
+def test_clashing_columns(spark):
+    """Columns of any name come out of the filtering operators as they went in."""
+    import corpus_pipeline
+
+    rows = [(i, f"shared line\nown text number {i} of a host with some words", "en", "s", 1) for i in range(6)]
+    rows += [(6, rows[5][1], "en", "s", 1), (-1, "stands alone", "en", "t", 1), (None, "without a number", "en", "t", 1), (None, None, None, None, None)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    plain = docs.select("*", *[F.concat(F.lit(f"{c} "), F.coalesce(F.col("doc_id").cast("string"), F.lit("none"))).alias(c) for c in NAMES])
+    model = toxicity.fit(*toxic_texts(0, 200))
+    bench, _ = bench_frame(spark)
+    for run in (lambda d: corpus_pipeline.drop_boilerplate_lines(spark, d, ""), lambda d: toxicity.drop_toxic(d, model), jaccard_join.keep_one, lambda d: decontamination.drop_contaminated(d, bench)):
+        out = run(plain)
+        assert out.dtypes == plain.dtypes
+        got, want = out.collect(), Counter((r["doc_id"], r["text"], r["n_chars"]) for r in run(docs).collect())
+        assert Counter((r["doc_id"], r["text"], r["n_chars"]) for r in got) == want
+        for r in got:
+            assert all(r[c] == f"{c} {'none' if r['doc_id'] is None else r['doc_id']}" for c in NAMES)
+    lines = corpus_pipeline.drop_boilerplate_lines(spark, docs, "").collect()
+    assert all(r["text"] is None or "shared" not in r["text"] for r in lines) and len(lines) == len(rows)
+    assert Counter(r["doc_id"] for r in jaccard_join.keep_one(docs).collect()) == Counter([*range(6), -1, None, None])
+
+
+def test_substrings_without_ids(spark):
+    """-1 is an id like others, and rows without one are told apart by their texts."""
+    same = " ".join(f"w{i}" for i in range(40))
+    docs = spark.createDataFrame([(-1, "a " + same), (None, same + " b"), (None, "c"), (7, None)], "doc_id bigint, text string")
+    got = sorted(((r["doc_id"], r["n_words"], r["n_removed"], r["kept"]) for r in substring_dedup.remove_repeats(docs).collect()), key=str)
+    assert got == sorted([(-1, 41, 40, "a"), (None, 41, 40, "b"), (None, 1, 0, "c"), (7, 0, 0, "")], key=str)
+
+
 def test_lines_of_small_hosts(spark):
     import corpus_pipeline
 
