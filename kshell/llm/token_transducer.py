@@ -9,19 +9,24 @@ transition reads one character and is annotated with the change of the token cou
 neighbouring tokens belong to the BPE of a text if and only if BPE leaves the two of them alone
 apart, which decides between the tokens that may end at a character.
 
-Nothing joins across a space to its left, so the map of a text from states to (state,
-count) is constant after the first space; chunks are summed up as ``ChunkMap`` values, which
-compose associatively, and a scan over the chunks of a text gives its count. In a batch all
-distinct space-delimited units run through the transition table side by side in NumPy.
-
-Cases: null and empty texts have 0 tokens; runs of spaces are counted by their own table; texts
-of any length are cut into chunks; repeated rows are counted each; empty tables give no rows.
+No token holds a space after another character, so a space that follows one takes the transducer back
+to where it was at the text's begin. A chunk of a text is a map from states to (state, count): up to its
+first such space it depends on the state that it is entered with, and from there on it doesn't.
+Maps compose associatively, and a pairwise scan over the chunks of a text gives its count. The
+chunks of a batch are compiled together: their distinct (number of spaces, unit) pairs run through the
+transition table side by side in NumPy. Runs of spaces of any length are stepped through once, until
+their states repeat.
+
+Cases: null and empty texts have 0 tokens; runs of spaces and texts without spaces may be of any length, their time
+is linear; repeated rows are counted each; empty tables give no rows.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 
+from dataclasses import dataclass
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -52,7 +57,8 @@ class Transducer:
         self.whole: dict[str, bool] = {}
         self.begins: set[str] = {p[:k] for p in self.score for k in range(1, len(p))}
         self.pair: dict[tuple[str, str], bool] = {}
-        self.runs: list[int] = [0]
+        if any(MARK in p.lstrip(MARK) for p in self.score):
+            raise ValueError("a piece holds a space after another character")
         self._forget()
 
     def _forget(self) -> None:
@@ -65,6 +71,8 @@ class Transducer:
         self.gain = np.zeros(1 << SLOT_BITS, dtype=np.int16)
         self.filled = 0
         self.start = self._id(((0, "", 0),), "")
+        self.runs: list[tuple[int, int]] = [(self.start, 0)]  # (state, tokens) after so many spaces
+        self.loop: tuple[int, int] | None = None  # from which of them on the states repeat, and its tokens a turn
 
     def bpe(self, text: str) -> list[str]:
         """Plain BPE: join the best-scored neighbouring pair, the leftmost of equals."""
@@ -106,6 +114,8 @@ class Transducer:
     def step(self, state: int, char: str) -> tuple[int, int]:
         """(next state, change of the count) on one character; makes the transition."""
         held, suffix = self.what[state]
+        if char == MARK and held[-1][1] and not held[-1][1].endswith(MARK):
+            return self.step(self.start, char)
         if char not in self.chars:
             return self.start, len(char.encode("utf-8", "surrogatepass"))
         grown = suffix + char
@@ -155,27 +165,44 @@ class Transducer:
             total += change
         return state, total
 
-    def count_units(self, units: pa.Array) -> np.ndarray:
-        """Tokens of MARK + unit for each distinct unit, all units side by side."""
+    def spaces(self, n: int) -> tuple[int, int]:
+        """(state, tokens) after ``n`` spaces from the begin."""
+        while self.loop is None and len(self.runs) <= n:
+            state, total = self.runs[-1]
+            state, change = self.step(state, MARK)
+            seen = [i for i, (s, _) in enumerate(self.runs) if s == state]
+            self.runs.append((state, total + change))
+            if seen:
+                self.loop = seen[0], total + change - self.runs[seen[0]][1]
+        if n < len(self.runs):
+            return self.runs[n]
+        first, turn = self.loop
+        period = len(self.runs) - 1 - first
+        state, total = self.runs[first + (n - first) % period]
+        return state, total + (n - first) // period * turn
+
+    def count_units(self, units: pa.Array, marks: np.ndarray) -> np.ndarray:
+        """Tokens of each unit after so many spaces, all units side by side."""
         if self.filled * 2 > 1 << SLOT_BITS:
             self._forget()
         try:
-            return self._count_units(units)
+            return self._count_units(units, marks)
         except OverflowError:  # more transitions than slots in one batch
             self._forget()
             if len(units) < 1000:
-                return np.array([self.run(MARK + u)[1] for u in units.to_pylist()], dtype=np.int64)
+                each = [(self.spaces(m), u) for m, u in zip(marks.tolist(), units.to_pylist(), strict=True)]
+                return np.array([n + self.run(u, s)[1] for (s, n), u in each], dtype=np.int64)
             half = len(units) // 2
-            return np.concatenate([self.count_units(units.slice(0, half)), self.count_units(units.slice(half))])
+            return np.concatenate([self.count_units(units.slice(0, half), marks[:half]), self.count_units(units.slice(half), marks[half:])])
 
-    def _count_units(self, units: pa.Array) -> np.ndarray:
-        n = len(units)
-        begin, _ = self.run(MARK)
-        total = np.full(n, self.run(MARK)[1], dtype=np.int64)
+    def _count_units(self, units: pa.Array, marks: np.ndarray) -> np.ndarray:
+        kinds, kind = np.unique(marks, return_inverse=True)
+        entered = np.array([self.spaces(m) for m in kinds.tolist()], dtype=np.int64).reshape(-1, 2)[kind]
+        begin, total = entered[:, 0], entered[:, 1].copy()
         sizes = pc.binary_length(units).to_numpy(zero_copy_only=False)
         short = np.flatnonzero((sizes <= 64) & (sizes > 0))
         for i in np.flatnonzero(sizes > 64):
-            total[i] += self.run(units[int(i)].as_py(), begin)[1]
+            total[i] += self.run(units[int(i)].as_py(), int(begin[i]))[1]
         if not len(short):
             return total
         raw = "".join(units.take(pa.array(short)).to_pylist()).encode("utf-32-le", "surrogatepass")
@@ -184,7 +211,7 @@ class Transducer:
         first = np.cumsum(lengths) - lengths
         order = np.argsort(-lengths, kind="stable")
         at, left = first[order], lengths[order]
-        state, acc = np.full(len(short), begin, dtype=np.int64), np.zeros(len(short), dtype=np.int64)
+        state, acc = begin[short][order], np.zeros(len(short), dtype=np.int64)
         for step in range(int(left[0])):
             m = int(np.searchsorted(-left, -step, side="left"))  # those longer than step
             to, gain = self.moves(state[:m], points[at[:m] + step])
@@ -193,74 +220,39 @@ class Transducer:
         total[short[order]] += acc
         return total
 
-    def spaces(self, n: int) -> int:
-        """Tokens of ``n`` marks in a row."""
-        while len(self.runs) <= min(n, 4096):
-            self.runs.append(len(self.bpe(MARK * len(self.runs))))
-        return self.runs[n] if n < len(self.runs) else len(self.bpe(MARK * n))
-
-    def joins_mark(self, unit: str) -> bool:
-        """Whether the mark before ``unit`` is part of a longer token (so that it leaves a run of marks)."""
-        return self.first_token(unit) != MARK
-
-    def first_token(self, unit: str) -> str:
-        known = MARK + unit[:1]
-        if len(unit) == 0 or unit[0] not in self.chars:
-            return MARK
-        # BPE of a beginning long enough to settle the first token
-        cut = next((i for i, c in enumerate(unit) if c not in self.chars), len(unit))
-        return self.bpe(MARK + unit[: min(cut, 8 * self.longest)])[0] or known
-
-
-class ChunkMap:
-    """What a piece of text does to any state: characters before its first space, whose effect
-    depends on the state, and the units after it, whose effect doesn't."""
 
-    __slots__ = ("head", "units", "spaced")
+@dataclass(frozen=True)
+class StateMap:
+    """What a chunk does to the state that it is entered with: ``head`` is what it reads before its first space after another
+    character; from there on it gives ``gain`` tokens and leaves in state ``to``, whatever the entry. Without such a
+    space (``to`` is None), all of it is head."""
 
-    def __init__(self, head: str, units: list[str], spaced: bool):
-        self.head, self.units, self.spaced = head, units, spaced
+    head: tuple[str, ...]
+    to: int | None
+    gain: int
 
-    @classmethod
-    def of(cls, text: str) -> ChunkMap:
-        head, *units = text.split(" ")
-        return cls(head, units, bool(units))
+    def __call__(self, t: Transducer, state: int) -> tuple[int, int]:
+        total = 0
+        for piece in self.head:
+            state, n = t.run(piece.replace(" ", MARK), state)
+            total += n
+        return (state, total) if self.to is None else (self.to, total + self.gain)
 
-    def then(self, other: ChunkMap) -> ChunkMap:
+    def then(self, t: Transducer, other: StateMap) -> StateMap:
         """First this, then ``other``; associative."""
-        if not self.spaced:
-            return ChunkMap(self.head + other.head, other.units, other.spaced)
-        return ChunkMap(self.head, [*self.units[:-1], self.units[-1] + other.head, *other.units], True)
+        if self.to is None:
+            return StateMap(self.head + other.head, other.to, other.gain)
+        to, gain = other(t, self.to)
+        return StateMap(self.head, to, self.gain + gain)
 
 
-def scan(maps: list[ChunkMap]) -> ChunkMap:
+def scan(t: Transducer, maps: list[StateMap]) -> StateMap:
     """Composition of all maps, pairwise as a parallel scan would."""
     while len(maps) > 1:
-        maps = [maps[i].then(maps[i + 1]) if i + 1 < len(maps) else maps[i] for i in range(0, len(maps), 2)]
+        maps = [maps[i].then(t, maps[i + 1]) if i + 1 < len(maps) else maps[i] for i in range(0, len(maps), 2)]
     return maps[0]
 
 
-def count_text(t: Transducer, text: str, chunk: int = CHUNK) -> int:
-    """Tokens of one text through its chunks' maps; the exact way for runs of spaces."""
-    if not text:
-        return 0
-    whole = scan([ChunkMap.of(text[i : i + chunk]) for i in range(0, len(text), chunk)])
-    units = [whole.head, *whole.units]
-    total, run = 0, 0
-    counts = dict(zip(distinct := sorted(set(units)), t.count_units(pa.array(distinct, pa.large_string())).tolist(), strict=True))
-    for unit in units:
-        run += 1  # the mark before the unit
-        if unit:
-            if run > 1 and t.joins_mark(unit):
-                total += t.spaces(run - 1) + counts[unit]
-            elif run > 1:
-                total += t.spaces(run) + counts[unit] - 1
-            else:
-                total += counts[unit]
-            run = 0
-    return total + (t.spaces(run) if run else 0)
-
-
 _compiled: dict[str, Transducer] = {}
 
 
@@ -270,17 +262,78 @@ def transducer(path: str) -> Transducer:
     return _compiled[path]
 
 
-def count_batch(t: Transducer, texts: pa.Array) -> np.ndarray:
-    """Tokens of each text of a batch."""
-    offsets, codes, distinct = common.split_units(texts)
+def chunked(texts: pa.Array, chunk: int) -> tuple[pa.Array, np.ndarray, np.ndarray]:
+    """(chunks, the text of each, whether it is the first one of its text); a text's chunks in order."""
+    sizes = pc.utf8_length(texts).to_numpy(zero_copy_only=False)
+    long = np.flatnonzero(sizes > chunk)
+    if not len(long):
+        return texts, np.arange(len(texts)), np.ones(len(texts), dtype=bool)
+    short = np.flatnonzero(sizes <= chunk)
+    cut, owner = [], []
+    for i in long.tolist():
+        text = texts[i].as_py()
+        mine = [text[at : at + chunk] for at in range(0, len(text), chunk)]
+        cut += mine
+        owner += [i] * len(mine)
+    owner = np.concatenate([short, np.array(owner, dtype=np.int64)])
+    return pa.concat_arrays([texts.take(pa.array(short)), pa.array(cut, pa.large_string())]), owner, np.concatenate([[True], owner[1:] != owner[:-1]])
+
+
+def chunk_maps(t: Transducer, chunks: pa.Array, first: np.ndarray, alone: np.ndarray) -> tuple[np.ndarray, list[StateMap | None]]:
+    """(tokens that each chunk gives whatever its entry, the maps of all chunks that aren't ``alone`` in their text). A text's
+    first chunk has a space before it, and is entered at the begin."""
+    offsets, codes, distinct = common.split_units(chunks)
+    n = len(chunks)
+    row = np.repeat(np.arange(n), np.diff(offsets))
+    word = np.flatnonzero(~pc.equal(pc.binary_length(distinct), 0).to_numpy(zero_copy_only=False)[codes])
+    at = row[word]
+    begins = np.concatenate([[True], at[1:] != at[:-1]]) if len(word) else np.zeros(0, dtype=bool)
+    before = np.concatenate([[0], word[:-1]]) if len(word) else word
+    marks = np.where(begins, word - offsets[at] + first[at], word - before)
+    head = begins & ~first[at]  # depends on the entry
+    # spaces at the end; a chunk of nothing else depends on the entry too, unless it is the first
+    last = np.full(n, -1, dtype=np.int64)
+    last[at] = word
+    ending = np.where(last >= 0, offsets[1:] - 1 - last, 0)
+    ending = np.where((last < 0) & first, offsets[1:] - offsets[:-1] - 1 + 1, ending)
+    full = pc.binary_length(chunks).to_numpy(zero_copy_only=False) > 0
+    ending[~full] = 0
+    # each distinct (number of spaces, unit) once
+    inner = np.flatnonzero(~head)
+    key = marks[inner] * max(1, len(distinct)) + codes[word[inner]]
+    pairs, back = np.unique(key, return_inverse=True)
+    per = t.count_units(distinct.take(pa.array(pairs % max(1, len(distinct)))), pairs // max(1, len(distinct))) if len(pairs) else np.zeros(0, np.int64)
+    gain = np.bincount(at[inner], weights=per[back], minlength=n).astype(np.int64)
+    some = np.flatnonzero(ending)
+    gain[some] += np.array([t.spaces(m)[1] for m in ending[some].tolist()], dtype=np.int64)
+    maps: list[StateMap | None] = [None] * n
+    lone = np.concatenate([[0], np.cumsum(np.bincount(at, minlength=n))])
+    for i in np.flatnonzero(~alone).tolist():
+        a, b = int(lone[i]), int(lone[i + 1])  # the chunk's words
+        unit = lambda w: distinct[int(codes[word[w]])].as_py()  # noqa: E731, B023
+        lead = () if first[i] else (" " * int(marks[a]) + unit(a),) if b > a else (" " * int(offsets[i + 1] - offsets[i] - 1),)
+        if ending[i]:
+            to = t.spaces(int(ending[i]))[0]
+        elif b - a > (0 if first[i] else 1):
+            to = t.run(unit(b - 1), t.spaces(int(marks[b - 1]))[0])[0]
+        else:
+            to = None
+        maps[i] = StateMap(lead, to, int(gain[i]))
+    return gain, maps
+
+
+def count_batch(t: Transducer, texts: pa.Array, chunk: int = CHUNK) -> np.ndarray:
+    """Tokens of each text of a batch: the maps of its chunks, composed and entered at the begin."""
     if not len(texts):
         return np.zeros(0, np.int64)
-    per = t.count_units(distinct)
-    empty = pc.equal(pc.binary_length(distinct), 0).to_numpy(zero_copy_only=False)
-    total = common.row_sums(per[codes], offsets)
-    odd = common.row_sums(empty[codes].astype(np.int64), offsets) > 0  # spaces in a row, or at an end
-    for i in np.flatnonzero(odd):
-        total[i] = count_text(t, texts[int(i)].as_py())
+    chunks, owner, first = chunked(pc.replace_substring(texts, MARK, " "), chunk)  # the mark itself is a space to the model
+    alone = first & np.concatenate([first[1:], [True]])
+    gain, maps = chunk_maps(t, chunks, first, alone)
+    total = np.zeros(len(texts), dtype=np.int64)
+    total[owner[alone]] = gain[alone]
+    many = np.flatnonzero(~alone)
+    for run in np.split(many, np.flatnonzero(first[many])[1:]) if len(many) else []:
+        total[owner[run[0]]] = scan(t, [maps[i] for i in run.tolist()])(t, t.start)[1]
     return total
 
 

@@ -1,5 +1,6 @@
 """Token files, packing and token counts against the tokenizer libraries."""
 
+import time
 import zlib
 from collections import Counter, defaultdict
 
@@ -70,14 +71,21 @@ def test_damage_is_found(spark):
         token_codec.read_token_files(spark, other).collect()
 
 
-def test_packing(spark):
-    rows = packing.pack_documents(llm_data.frame(spark)).collect()
-    want = Counter((x[0], len(i)) for x, i in zip(llm_data.rows(), ids_of([x[1] for x in llm_data.rows()]), strict=True))
-    by_doc, by_sequence = defaultdict(int), defaultdict(list)
+@pytest.mark.parametrize(("most", "group"), [(256, 16), (2, 1), (3, 2)])
+def test_packing(spark, most, group):
+    rows = packing.pack_documents(llm_data.frame(spark), most=most, group=group).collect()
+    ids = {}
+    for x, i in zip(llm_data.rows(), ids_of([x[1] for x in llm_data.rows()]), strict=True):
+        ids.setdefault(x[0], []).append(i)
+    by_doc, by_sequence = defaultdict(list), defaultdict(list)
     for r in rows:
-        by_doc[r["doc_id"], r["doc_tokens"]] += r["length"]
+        mine = ids[r["doc_id"]][0]  # repeated rows hold the same text
+        assert r["doc_tokens"] == len(mine) and r["length"] > 0
+        assert r["ids_crc32"] == zlib.crc32(mine[r["start"] : r["start"] + r["length"]].tobytes())
+        by_doc[r["doc_id"]] += range(r["start"], r["start"] + r["length"])
         by_sequence[r["sequence_id"]].append((r["offset"], r["length"]))
-    assert dict(by_doc) == {k: k[1] * c for k, c in want.items()}
+    # each id of each row lies in exactly one piece
+    assert {d: Counter(x) for d, x in by_doc.items()} == {d: Counter(p for i in x for p in range(len(i))) for d, x in ids.items()}
     for parts in by_sequence.values():
         at = 0
         for offset, length in sorted(parts):
@@ -87,6 +95,28 @@ def test_packing(spark):
         assert at == 4096 or at & (at - 1) == 0
 
 
+def test_packer_places_by_the_rule():
+    """Documents are cut only where a window is topped up, and memory is bounded by the open windows."""
+    r = np.random.default_rng(8)
+    for most in (8, 256):
+        packer = packing.Packer(0, 4096, most)
+        sizes = np.minimum(r.lognormal(6, 1.2, 3000).astype(int) + 1, 12_000)
+        for i, n in enumerate(sizes.tolist()):
+            packer.add(i, np.arange(n, dtype=np.int64))
+            assert len(packer.open) <= most
+        assert packer.ruled == int((sizes % 4096).sum())
+        packer.finish()
+        assert packer.cut < 0.25 * packer.ruled and not packer.open
+        if most == 256:
+            assert packer.cut < 0.02 * sizes.sum()
+        assert sum(x[2] for x in packer.rows) == sizes.sum()
+        short = Counter(x[5] for x in packer.rows)
+        full = Counter()
+        for x in packer.rows:
+            full[x[5]] += x[2]
+        assert len(short) == len(full) and sum(n < 4096 for n in full.values()) <= 12
+
+
 def test_level_choice():
     # the chosen level has the least growth of the sum of squares, found by trying all
     r = np.random.default_rng(5)
@@ -109,23 +139,51 @@ def test_level_choice():
         assert int((s.count[1:20] ** 2).sum()) == best, (before, size, level)
 
 
-def test_transducer():
+ODD = ["", " ", "  ", " a", "a  b   c\n\n d  ", "\n", "<s>hi</s>", "日本語 x", "▁a a▁▁b", " ▁ ", "😀😀", "aaaaaaaaaaaaaaaaaaaa", "x" * 300 + " " * 37 + "y", "a\u0000b"]
+
+
+@pytest.mark.parametrize("chunk", [1, 2, 5, 64, 1 << 16])
+def test_transducer(chunk):
     t = token_transducer.transducer(common.vocabulary_path(MODEL))
-    odd = ["", " ", "  ", " a", "a  b   c\n\n d  ", "\n", "<s>hi</s>", "日本語 x", "▁a a▁▁b", "😀😀", "aaaaaaaaaaaaaaaaaaaa", "x" * 300 + " " * 37 + "y", "a\u0000b"]
-    texts = odd + [x[1] or "" for x in llm_data.rows()]
+    r = np.random.default_rng(1)
+    words = np.array(["the", "a", "été", "日本語", "\n\ty", "12", "<unk>", "▁", "▁▁a", "((((", "", "aaaaaaaaaa"])
+    mixed = ["".join(w + " " * int(n) for w, n in zip(r.choice(words, 30), r.choice([1, 1, 2, 3, 8, 16, 17, 33], 30), strict=True)) for _ in range(60)]
+    texts = ODD + mixed + [x[1] or "" for x in llm_data.rows()]
     want = [len(x) for x in t.sp.encode(texts)]
-    assert [token_transducer.count_text(t, x, 5) for x in texts] == want
+    assert token_transducer.count_batch(t, pa.array(texts, pa.large_string()), chunk).tolist() == want
+
+
+def test_long_runs_take_linear_time():
+    t = token_transducer.transducer(common.vocabulary_path(MODEL))
+    letters = "".join(np.random.default_rng(2).choice(list("abcdefghijklmnopqrstuvwxyz"), 100_000).tolist())
+    texts = [" " * 10_000, "a" + " " * 12_345 + "b", "word  " * 50_000, letters, " " * 100_000 + letters[:10]]
+    want = [len(x) for x in t.sp.encode(texts)]
+    began = time.process_time()
     assert token_transducer.count_batch(t, pa.array(texts, pa.large_string())).tolist() == want
+    assert token_transducer.count_batch(t, pa.array(["x" * 1_000_000], pa.large_string())).tolist() == [500_000]
+    assert time.process_time() - began < 60
 
 
 def test_maps_compose():
-    text = "ab  cd e" * 9
-    maps = [token_transducer.ChunkMap.of(text[i : i + 4]) for i in range(0, len(text), 4)]
-    left = maps[0]
-    for m in maps[1:]:
-        left = left.then(m)
-    tree = token_transducer.scan(list(maps))
-    assert (left.head, left.units) == (tree.head, tree.units) == (text.split(" ")[0], text.split(" ")[1:])
+    """The scan's maps go from states to (state, count): any grouping gives the same, for any entry."""
+    t = token_transducer.transducer(common.vocabulary_path(MODEL))
+    text = ("ab  cd e   f" + "longer" * 3) * 5
+    chunks = pa.array([text[i : i + 4] for i in range(0, len(text), 4)], pa.large_string())
+    n = len(chunks)
+    first, alone = np.arange(n) == 0, np.zeros(n, dtype=bool)
+    _, maps = token_transducer.chunk_maps(t, chunks, first, alone)
+    left = maps[1]
+    for m in maps[2:]:
+        left = left.then(t, m)
+    tree = token_transducer.scan(t, list(maps[1:]))
+    for entry in (t.start, t.spaces(1)[0], t.spaces(3)[0], t.run("▁a")[0], t.run("▁lon")[0]):
+        state, total = entry, 0
+        for m in maps[1:]:
+            state, gain = m(t, state)
+            total += gain
+        assert left(t, entry) == tree(t, entry) == (state, total)
+        assert total == t.run(text[4:].replace(" ", "▁"), entry)[1]
+    assert any(m.to is None for m in maps) and any(m.to is not None and m.head for m in maps)
 
 
 def test_token_count_query(spark):
