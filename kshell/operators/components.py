@@ -8,14 +8,21 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from kshell.plans.rounds import forget, kept
 
 
+#: Groups that the neighbours of one vertex are dealt to, as the least vertex of a large component gathers all others.
+SALTS = 16
+
+
 def _linked(pairs: DataFrame) -> DataFrame:
     """Each vertex ``u`` with its smallest neighbour or itself, and its neighbours ``v``."""
-    least = pairs.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
-    return pairs.join(least, "u")
+    dealt = pairs.withColumn("salt", F.pmod(F.xxhash64("v"), F.lit(SALTS)).cast("int"))
+    least = dealt.groupBy("u", "salt").agg(F.min("v").alias("m"))
+    least = least.withColumn("m", F.least(F.min("m").over(Window.partitionBy("u")), "u"))
+    return dealt.join(least, ["u", "salt"]).select("u", "v", "m")
 
 
 def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
