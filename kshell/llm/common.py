@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kshell.plans.rounds import delete_path, kept, scratch, shared_dir
+from kshell.plans.rounds import delete_path, forget, kept, scratch, shared_dir  # noqa: F401  common.* is what the operators use
 
 #: A side is broadcast only when it was counted and has at most this many rows, and bytes where rows have no fixed size.
 BROADCAST_ROWS = 200_000

@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from kshell.llm import common
 
 # Names of HTML elements, by their role.
-RAW = frozenset("script style noscript template svg iframe object canvas audio video select textarea option datalist head title math".split())
+RAW = frozenset("script style noscript template svg iframe select textarea option datalist head title".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 BLOCK = frozenset(
     "address article aside blockquote body button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 "
@@ -49,14 +49,30 @@ NAMES = (
 )
 TAG = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^'\">])*+)>|<(/?)([a-zA-Z][^\s/>]*)([^>]*)(?:>|\Z)", re.S)
 ATTRIBUTE = re.compile(r"(?:^|\s)(class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
+#: An element that isn't shown; its weight, and the weight from which on the names of an inline element make it a block of its own.
+UNSEEN = re.compile(r"(?:^|\s)(?:hidden(?=[\s=/]|$)|aria-hidden\s*=\s*[\"']?true|style\s*=\s*(?:\"[^\"]*|'[^']*)display\s*:\s*none)", re.I)
+HIDDEN, APART = -9.0, -5.0
 SPACE = re.compile(r"\s+")
 BLOCKISH = re.compile(r"[.!?;:,。，]")
 
 
+def named_weight(attributes: str) -> float:
+    """What class, id, role and being hidden say about an element."""
+    own = 0.0
+    if attributes:
+        for name in ATTRIBUTE.finditer(attributes):
+            value = (name[2] or name[3] or name[4] or "").lower()
+            own += sum(w for pattern, w in NAMES if pattern.search(value))
+        if UNSEEN.search(attributes):
+            own += HIDDEN
+    return own
+
+
 class Node:
-    """An open element: its tag, the sum of the weights down to it, and its depth."""
+    """An open element: its tag, the sum of the weights down to it, its depth, and how many elements of the same name are open
+    within it (of an inline element alone, so that its own end tag is known)."""
 
-    __slots__ = ("depth", "parent", "tag", "weight", "inside")
+    __slots__ = ("depth", "inside", "inline", "parent", "tag", "weight", "within")
 
     def __init__(self, tag: str, attributes: str, parent: Node | None):
         self.tag, self.parent = tag, parent
@@ -65,10 +81,8 @@ class Node:
         own = ELEMENT.get(tag, 0.0)
         if tag == "header" and self.inside:
             own = 0.0  # an article's own heading
-        if attributes and ("class" in attributes or "id" in attributes or "role" in attributes or "CLASS" in attributes or "ID" in attributes):
-            for name in ATTRIBUTE.finditer(attributes):
-                value = (name[2] or name[3] or name[4] or "").lower()
-                own += sum(w for pattern, w in NAMES if pattern.search(value))
+        self.inline, self.within = tag not in BLOCK, 0
+        own += named_weight(attributes)
         self.weight = own + (parent.weight if parent else 0.0)
 
 
@@ -108,7 +122,7 @@ def blocks_of(page: str) -> list[list]:
         if tag in RAW and not closing:
             if tag == "head":
                 continue
-            if attributes.endswith("/") and tag in ("svg", "math", "iframe"):
+            if attributes.endswith("/") and tag in ("svg", "iframe"):
                 continue
             end = re.compile(rf"</{tag}(?=[\s/>])[^>]*>", re.I).search(page, at)
             at = end.end() if end else len(page)
@@ -124,6 +138,21 @@ def blocks_of(page: str) -> list[list]:
             anchor = 0 if closing else 1
             continue
         if tag not in BLOCK:
+            # an inline element of boilerplate is a block of its own, all others are part of theirs
+            up = node
+            while up.inline and up is not root and up.tag != tag:
+                up = up.parent
+            mine = up.inline and up is not root
+            if not closing and not attributes.endswith("/") and named_weight(attributes) <= APART:
+                flush()
+                node = Node(tag, attributes, node)
+            elif mine and not closing:
+                up.within += 1
+            elif mine and up.within:
+                up.within -= 1
+            elif mine:
+                flush()
+                node = up.parent
             continue
         flush()
         if closing:

@@ -361,18 +361,22 @@ def labelled(docs: DataFrame, k: int = 3, rounds: int = 2, t: Threshold = THRESH
     met = common.stored(common.spread_join(tokens, shared_tokens, ["token"], "rep"), "met-tokens")
     # the smallest partner has the threshold of the tokens
     enough = met.groupBy("rep").agg(F.count(F.lit(1)).alias("c"), F.first("n").alias("n")).where(F.col("c") >= 1 + F.floor(F.ceil(F.col("n") * t[0] / t[1]) / 20)).select("rep")
-    met = common.stored(met.join(enough, "rep"), "met-members")
+    all_met, met = met, common.stored(met.join(enough, "rep"), "met-members")
+    common.forget(shared_tokens)
+    common.forget(all_met)
     edges = common.stored(same.distinct(), "equal-sets")
     label = None
     for r in range(rounds):
         rows = met.withColumn("component", F.col("rep")) if label is None else met.join(label, met.rep == label.id, "left").select("token", "rep", "n", F.coalesce("component", "rep").alias("component"))
         pick = F.min if r % 2 == 0 else F.max
         hubs = rows.groupBy("token").agg(pick(F.struct("n", "rep", "component")).alias("hub"), F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("c")).where("lo <> hi")
-        star = common.spread_join(rows, common.stored(hubs, "token-hubs"), ["token"], "rep").where((F.col("component") != F.col("hub.component")) & (t[1] * F.least("n", "hub.n") >= t[0] * F.greatest("n", "hub.n")))
+        hubs = common.stored(hubs, "token-hubs")
+        star = common.spread_join(rows, hubs, ["token"], "rep").where((F.col("component") != F.col("hub.component")) & (t[1] * F.least("n", "hub.n") >= t[0] * F.greatest("n", "hub.n")))
         star = star.select(F.col("hub.rep").alias("a"), F.col("rep").alias("b")).distinct()
         found = verified(docs, likely(star, reps, t), k, t=t).select(F.col("a").alias("u"), F.col("b").alias("v"))
         edges = common.stored(edges.unionByName(found), "links")
         label = common.stored(connected_components(edges), "components")
+        common.forget(hubs)
     rows = met.join(label, met.rep == label.id, "left").select("token", "rep", "n", F.coalesce("component", "rep").alias("component"))
     mixed = rows.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("token")
     pairs = common.stored(tree_pairs(rows.join(mixed, "token"), reps.select(F.col("doc_id").alias("rep"), "bits"), t), "tree-pairs")

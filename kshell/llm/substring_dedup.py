@@ -173,14 +173,15 @@ def graph_nodes(docs: DataFrame, window: int = WINDOW, k: int = NODE, places: bo
 
 
 def repeated_spans(docs: DataFrame, window: int = WINDOW, k: int = NODE) -> DataFrame:
-    """(doc_id, text, n_words, drop): each document with the bounds of its word ranges to remove."""
+    """(doc_id, text, n_words, sure, hit): each document with the bounds of its word ranges that are known to be repeated, and
+    the starts of other windows that are (``drops`` puts both together)."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     # a row goes by hashes of doc_id and text, 96 bits in all
     docs = docs.select("doc_id", F.xxhash64("doc_id", "text").alias("key"), F.hash("text").alias("row"), "text")
     # Compaction: a repeated node with the same edges in and out at all its places doesn't branch.
     nodes = graph_nodes(docs, window, k, places=False).groupBy("node").agg(F.count(F.lit(1)).alias("c"), F.min("edges").alias("e0"), F.max("edges").alias("e1"))
-    nodes = nodes.where("c > 1").select("node", (F.col("e0") == F.col("e1")).alias("straight"))
-    marked = graph_nodes(docs, window, k).join(nodes, "node").select("key", "row", F.struct("at", "straight").alias("p"))
+    nodes = common.stored(nodes.where("c > 1").select("node", "c", (F.col("e0") == F.col("e1")).alias("straight")), "repeated-nodes")
+    marked = common.spread_join(graph_nodes(docs, window, k), nodes, ["node"], "key").select("key", "row", F.struct("at", "straight").alias("p"))
     marked = marked.groupBy("key", "row").agg(F.array_sort(F.collect_set("p")).alias("p")).select("key", "row", F.col("p.at").alias("at"), F.col("p.straight").alias("straight"))
 
     def run(batches):
@@ -221,33 +222,30 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW, k: int = NODE) -> Data
     groups = asked.groupBy(*window_id).agg(F.count(F.lit(1)).alias("c"))
     again = groups.withColumn("c", F.sum("c").over(Window.partitionBy("hash", "more"))).where("c > 1").select(*window_id)
     hits = common.stored(asked.join(again, window_id).groupBy("key", "row").agg(F.collect_set("at").alias("hit")), "window-hits")
-    done = settled.where("not todo").select("doc_id", "text", "n_words", F.col("sure").alias("drop"))
-
-    def close(batches):
-        for batch in batches:
-            drop = []
-            for n, sure, hit in zip(*(batch.column(c).to_pylist() for c in ("n_words", "sure", "hit")), strict=True):
-                mask = np.zeros(n, dtype=bool)
-                for a, b in zip(sure[::2], sure[1::2], strict=True):
-                    mask[a:b] = True
-                if hit:
-                    mask |= _covered(n, np.array(hit, dtype=np.int64), window)
-                drop.append(_ranges(mask))
-            yield pa.RecordBatch.from_arrays([batch.column(c) for c in ("doc_id", "text", "n_words")] + [_list(drop)], ["doc_id", "text", "n_words", "drop"])
-
+    columns = ["doc_id", "text", "n_words", "sure", "hit"]
+    done = settled.where("not todo").select("doc_id", "text", "n_words", "sure", F.lit(None).cast("array<int>").alias("hit"))
     rest = open_.select("doc_id", "key", "row", "text", "n_words", "sure").join(common.small(hits, 8 * F.size("hit")), ["key", "row"], "left")
-    return done.unionByName(rest.select("doc_id", "text", "n_words", "sure", "hit").mapInArrow(close, "doc_id bigint, text string, n_words bigint, drop array<bigint>"))
+    return done.unionByName(rest.select(*columns))
+
+
+def drops(n: int, sure: list[int], hit: list[int] | None, window: int) -> np.ndarray:
+    """Bounds of the word ranges to remove of a text of ``n`` words."""
+    mask = np.zeros(n, dtype=bool)
+    for a, b in zip(sure[::2], sure[1::2], strict=True):
+        mask[a:b] = True
+    if hit:
+        mask |= _covered(n, np.array(hit, dtype=np.int64), window)
+    return _ranges(mask)
 
 
 def remove_repeats(docs: DataFrame, window: int = WINDOW, k: int = NODE) -> DataFrame:
     """Per document: doc_id, n_words, n_removed, kept (its text without the repeated spans)."""
 
     def run(batches):
-        for batch in batches:
-            texts = batch.column("text").to_pylist()
-            drops = [np.array(x, dtype=np.int64) for x in batch.column("drop").to_pylist()]
-            removed = [int((d[1::2] - d[::2]).sum()) for d in drops]
-            kept = [kept_words(t or "", d) for t, d in zip(texts, drops, strict=True)]
+        for batch in common.pieces(batches):
+            gone = [drops(n, sure, hit, window) for n, sure, hit in zip(*(batch.column(c).to_pylist() for c in ("n_words", "sure", "hit")), strict=True)]
+            removed = [int((d[1::2] - d[::2]).sum()) for d in gone]
+            kept = [kept_words(t or "", d) for t, d in zip(batch.column("text").to_pylist(), gone, strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("n_words"), pa.array(removed, pa.int64()), pa.array(kept, pa.string())], ["doc_id", "n_words", "n_removed", "kept"])
 
     return repeated_spans(docs, window, k).mapInArrow(run, "doc_id bigint, n_words bigint, n_removed bigint, kept string")

@@ -9,6 +9,7 @@ import llm_data
 import numpy as np
 import pyarrow as pa
 import pytest
+import xxhash
 from pyspark.sql import functions as F
 
 from kshell.llm import common, decontamination, html_text, jaccard_join, line_dedup, shingles, substring_dedup, toxicity, winnowing
@@ -322,34 +323,60 @@ def test_shingles_match_words():
 
 
 def brute_winnow(text, k=3, w=8):
-    units = re.findall(r"[^ \t\n\x0b\f\r]{1,8}", text or "")
-    grams = [tuple(units[i : i + k]) for i in range(max(len(units) - k + 1, 1))] if units else []
-    return units, grams
+    """[(place, hash)] by trying every window."""
+    units = re.findall(r"(?<![^ \t\n\x0b\f\r])[^ \t\n\x0b\f\r]{1,24}(?![^ \t\n\x0b\f\r])|[^ \t\n\x0b\f\r]", text or "")
+    each = [xxhash.xxh64_intdigest(u, seed=42) for u in units]
+    turn = lambda x, n: ((x << n) | (x >> (64 - n))) & (2**64 - 1)
+    grams = []
+    for i in range(max(len(each) - k + 1, min(len(each), 1))):
+        now = 0
+        for j, x in enumerate(each[i : i + k]):
+            now ^= turn(x, k - 1 - j)
+        grams.append(now)
+    n = len(grams)
+    width = next((v for v in (1, 2, 4) if n <= 2 * w * v), w)
+    chosen = set()
+    for i in range(max(n - width + 1, min(n, 1))):
+        at = range(i, min(i + width, n))
+        chosen.add(min(at, key=lambda p: (grams[p] >> 32, -p)))
+    return [(p, grams[p]) for p in sorted(chosen)]
+
+
+def dice(a, b):
+    a, b = {h for _, h in a}, {h for _, h in b}
+    return 1.0 if not a and not b else 2 * len(a & b) / (len(a) + len(b))
 
 
 def test_winnowing(spark):
-    docs = llm_data.frame(spark)
-    rows = winnowing.edited_fingerprints(docs).collect()
+    """Fingerprints, edited texts and likenesses against brute force."""
+    rows = [*winnowing.edited_fingerprints(llm_data.frame(spark)).collect()]
     assert len(rows) == len(llm_data.rows())
-    by_text = {}
     texts = {x[0]: x[1] or "" for x in llm_data.rows()}
     order = sorted(texts, reverse=True)
     after = dict(zip(order, order[1:] + order[:1], strict=True))
+    text_of = lambda found: " ".join(f"{p}:{h:X}" for p, h in found)
     for r in rows:
         t, n = texts[r["doc_id"]], texts[after[r["doc_id"]]]
         cut = len(t) // 3
+        edited = t[: len(t) - cut] + n[:cut]
         assert r["n_chars"] == len(t)
-        assert r["edited_sha256"] == hashlib.sha256((t[: len(t) - cut] + n[:cut]).encode()).hexdigest()
-        assert by_text.setdefault(t, r["fingerprint"]) == r["fingerprint"]
-        assert 0 <= r["near_edited"] <= 1 and 0 <= r["near_next"] <= 1
-        _, grams = brute_winnow(t)
-        places = [int(x.split(":")[0]) for x in r["fingerprint"].split()]
-        assert bool(grams) == bool(places)
-        if len(grams) >= 8:  # every window holds a chosen place
-            assert all(any(i <= p < i + 8 for p in places) for i in range(len(grams) - 7))
+        assert r["edited_sha256"] == hashlib.sha256(edited.encode()).hexdigest()
+        mine, other = brute_winnow(t), brute_winnow(edited)
+        assert (r["fingerprint"], r["edited_fingerprint"]) == (text_of(mine), text_of(other))
+        assert r["near_edited"] == pytest.approx(dice(mine, other)) and r["near_next"] == pytest.approx(dice(mine, brute_winnow(n)))
     assert winnowing.edited_fingerprints(llm_data.empty(spark)).count() == 0
 
 
+def test_winnowing_of_passages_in_other_places(spark):
+    """A passage of a script without spaces shares its hashes wherever it begins; rows without doc_id are reported."""
+    passage = "".join(chr(0x4E00 + i * 37 % 5000) for i in range(200))
+    docs = spark.createDataFrame([(1, passage), (2, "〇" * 3 + passage), (None, "no number here but some words")], "doc_id bigint, text string")
+    found = winnowing.with_fingerprint(docs.where("text is not null"), "text", "f").select("doc_id", winnowing.hashes("f").alias("h")).collect()
+    a, b = ({*r["h"]} for r in sorted((r for r in found if r["doc_id"]), key=lambda r: r["doc_id"]))
+    assert len(a & b) > 0.8 * len(a)
+    assert len(winnowing.edited_fingerprints(docs).collect()) == 3
+
+
 def test_winnowing_guarantee(spark):
     r = np.random.default_rng(4)
     shared = ["s%d" % i for i in range(10)]  # w + k - 1 units
@@ -371,6 +398,10 @@ def test_html():
     assert html_text.main_text(PAGE) == "Title & more First paragraph, with words. Second — one bold text. Third, the last."
     assert html_text.main_text(None) == html_text.main_text("") == html_text.main_text("<script>x") == ""
     assert html_text.main_text("<div><p>Some plain words, and some more of them.</p></div>") == "Some plain words, and some more of them."
+    # formulas are text; inline adverts and what isn't shown are not
+    assert html_text.main_text("<article><p>The area is <math><mi>x</mi></math> units, and no more.</p></article>") == "The area is x units, and no more."
+    inline = "<article><p>A first sentence, plain. <span class=\"advert\">buy <span>now</span> here</span> A second <span>one</span>, too.</p><p hidden>Not seen, not read.</p><p style='display: none'>Nor this.</p><p>The last, of <i class=term>all</i>.</p></article>"
+    assert html_text.main_text(inline) == "A first sentence, plain. A second one, too. The last, of all."
     html_text.main_text("<p" * 2000 + "<div title=\"a" + "</div>" * 500)
 
 
