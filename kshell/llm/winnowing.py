@@ -1,7 +1,8 @@
 """Document fingerprints by winnowing, in DataFrame functions alone.
 
 A text is cut into units: words of up to 24 characters between white space, and the single characters of
-longer runs, so that scripts without spaces have units too, wherever a passage begins in them. Every ``k``
+longer runs, so that scripts without spaces have units too, wherever a passage begins in them; a text of up to
+``BRIEF`` code points is cut into single characters, as a few words make too few hashes. Every ``k``
 consecutive units have a rolling hash of 64 bits, a cyclic polynomial: the units' hashes, each turned by a
 bit more than the next one, under exclusive or. From each ``w`` consecutive hashes the smallest (by its upper
 half) is chosen, the rightmost of equals. Upper half and place are packed into one integer, so that its minimum
@@ -26,6 +27,7 @@ from pyspark.sql.window import Window
 from kshell.llm import common
 
 UNIT = r"(?<!\S)\S{1,24}(?!\S)|\S"
+LETTER, BRIEF = r"\S", 48
 K, W = 3, 8
 PLACE_BITS = 31
 PLACE_MASK = (1 << PLACE_BITS) - 1
@@ -42,7 +44,8 @@ def _turned(x: Column, bits: int) -> Column:
 def with_fingerprint(df: DataFrame, text: str, out: str, k: int = K, w: int = W) -> DataFrame:
     """Add ``out``: the chosen (place, hash) of the column ``text``, in text order, each place once."""
     u, h, g = f"_{out}_units", f"_{out}_hashes", f"_{out}_grams"
-    df = df.withColumn(u, F.transform(F.regexp_extract_all(F.col(text), F.lit(UNIT), F.lit(0)), lambda x: F.xxhash64(x)))
+    cut = F.when(F.length(text) <= BRIEF, F.regexp_extract_all(F.col(text), F.lit(LETTER), F.lit(0))).otherwise(F.regexp_extract_all(F.col(text), F.lit(UNIT), F.lit(0)))
+    df = df.withColumn(u, F.transform(cut, lambda x: F.xxhash64(x)))
 
     def gram(x: Column, i: Column) -> Column:
         now = _turned(x, k - 1)

@@ -325,6 +325,8 @@ def test_shingles_match_words():
 def brute_winnow(text, k=3, w=8):
     """[(place, hash)] by trying every window."""
     units = re.findall(r"(?<![^ \t\n\x0b\f\r])[^ \t\n\x0b\f\r]{1,24}(?![^ \t\n\x0b\f\r])|[^ \t\n\x0b\f\r]", text or "")
+    if len(text or "") <= 48:
+        units = re.findall(r"[^ \t\n\x0b\f\r]", text or "")
     each = [xxhash.xxh64_intdigest(u, seed=42) for u in units]
     turn = lambda x, n: ((x << n) | (x >> (64 - n))) & (2**64 - 1)
     grams = []
