@@ -77,6 +77,11 @@ def hashes(chosen: Column) -> Column:
     return F.array_distinct(F.transform(chosen, lambda x: x["hash"]))
 
 
+def low_halves(found: Column) -> Column:
+    """The lower halves of hashes, which no window was chosen by."""
+    return F.array_distinct(F.transform(found, lambda x: (x.bitwiseAND(F.lit(0xFFFFFFFF).cast("long")) - F.lit(1 << 31).cast("long")).cast("int")))
+
+
 def places(chosen: Column) -> Column:
     return F.transform(chosen, lambda x: x["place"])
 
@@ -114,7 +119,7 @@ def edited_fingerprints(docs: DataFrame, k: int = K, w: int = W) -> DataFrame:
     ids = base.groupBy("doc_id").agg(F.max(F.length("text")).alias("n"))
     near = common.stored(neighbours(ids, int(spark.conf.get("spark.sql.shuffle.partitions"))), "neighbours")
     sent = with_fingerprint(base.join(near.withColumnRenamed("doc_id", "id"), F.col("doc_id").eqNullSafe(F.col("id"))).drop("id"), "text", "chosen", k, w)
-    sent = sent.select(F.col("previous").alias("doc_id"), F.substring(F.col("text"), F.lit(1), F.floor(F.col("previous_n") / 3).cast("int")).alias("tail"), hashes(F.col("chosen")).alias("next_hashes"), F.xxhash64("text").alias("mark"))
+    sent = sent.select(F.col("previous").alias("doc_id"), F.substring(F.col("text"), F.lit(1), F.floor(F.col("previous_n") / 3).cast("int")).alias("tail"), low_halves(hashes(F.col("chosen"))).alias("next_hashes"), F.xxhash64("text").alias("mark"))
     sent = sent.groupBy(F.col("doc_id").alias("id")).agg(F.min(F.struct("mark", "tail", "next_hashes")).alias("next"))
     rows = base.join(sent, base.doc_id.eqNullSafe(sent.id)).drop("id").withColumn("n_chars", F.length("text"))
     cut = F.floor(F.col("n_chars") / 3).cast("int")
@@ -123,5 +128,5 @@ def edited_fingerprints(docs: DataFrame, k: int = K, w: int = W) -> DataFrame:
     rows = rows.withColumn("a", hashes(F.col("chosen"))).withColumn("b", hashes(F.col("edited_chosen")))
     return rows.select(
         "doc_id", F.col("n_chars").cast("long").alias("n_chars"), F.sha2("edited", 256).alias("edited_sha256"), as_text(F.col("chosen")).alias("fingerprint"),
-        as_text(F.col("edited_chosen")).alias("edited_fingerprint"), likeness(F.col("a"), F.col("b")).alias("near_edited"), likeness(F.col("a"), F.col("next.next_hashes")).alias("near_next"),
+        as_text(F.col("edited_chosen")).alias("edited_fingerprint"), likeness(F.col("a"), F.col("b")).alias("near_edited"), likeness(low_halves(F.col("a")), F.col("next.next_hashes")).alias("near_next"),
     )
