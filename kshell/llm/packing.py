@@ -30,7 +30,7 @@ from kshell.llm import common
 WINDOW = 4096
 END_ID = 2
 #: Open windows of a task, and partitions whose open windows meet in one task of the second round.
-OPEN, GROUP = 256, 16
+OPEN, GROUP = 256, 4
 PIECES = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint"
 COLUMNS = [x.split()[0] for x in PIECES.split(", ")]
 
