@@ -2,19 +2,26 @@
 
 from __future__ import annotations
 
+import functools as ft
 import time
-from collections import defaultdict
+from collections import Counter, defaultdict
 from collections.abc import Iterable
 
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegerType, LongType
 from pyspark.sql.window import Window
 
 from kshell.functions.levels import level_of
-from kshell.model import CoreSpec, CoreView
+from kshell.model import CoreSpec, CoreView, small_frame
 from kshell.plans.rounds import Metrics, forget, kept, run_until_stable
 
+#: Vertices that fall in a round, and edges from them, up to which rounds are worked out over their neighbourhoods.
+TAIL_VERTICES, TAIL_EDGES = 5_000, 200_000
+#: Directed edges of a core up to which its further levels are worked out in one task.
+RESIDUAL_EDGES = 400_000
+
 
 def degrees(edges: DataFrame) -> DataFrame:
     """(id, deg) of all vertices with an edge."""
@@ -47,32 +54,75 @@ def core_single(edges: DataFrame, k: int, *, strategy: str = "delta", max_rounds
     return edges.join(alive.withColumnRenamed("id", "src"), "src", "left_semi").join(alive.withColumnRenamed("id", "dst"), "dst", "left_semi").select("src", "dst")
 
 
-def _peeled(edges: DataFrame, state: DataFrame, k: int, level: int, max_rounds: int, metrics: Metrics | None, phase: str) -> DataFrame:
+def _peeled(edges: DataFrame, state: DataFrame, k: int, level: int, max_rounds: int, metrics: Metrics | None, phase: str, tail: int = TAIL_VERTICES) -> DataFrame:
     """Settle at ``level`` all vertices of (id, deg, settled) that fall below ``k``; a vertex settles
-    once, and its edges are charged to its neighbours in that round alone."""
-    state = state.select("id", "deg", "settled", F.lit(-1).alias("at"))
+    once, and its edges are charged to its neighbours in that round alone. Rounds in which at most ``tail`` vertices
+    fall are worked out over their neighbourhoods alone, and the state is written once after them."""
+    open_ = F.col("settled").isNull() & (F.col("deg") < k)
 
     def step(now: DataFrame, n: int) -> DataFrame:
-        drop = now.where((F.col("settled").isNull()) & (F.col("deg") < k)).select("id")
+        drop = now.where(open_).select("id")
         less = edges.join(drop.withColumnRenamed("id", "src"), "src", "left_semi").groupBy(F.col("dst").alias("id")).agg(F.count(F.lit(1)).alias("less"))
-        falls = F.col("settled").isNull() & (F.col("deg") < k)
         out = now.join(less, "id", "left")
         return out.select(
             "id",
-            F.when(falls | F.col("settled").isNotNull(), F.col("deg")).otherwise(F.col("deg") - F.coalesce("less", F.lit(0))).alias("deg"),
-            F.when(falls, F.lit(level)).otherwise(F.col("settled")).cast("int").alias("settled"),
-            F.when(falls, F.lit(n)).otherwise(F.col("at")).alias("at"),
-            F.when(falls, F.col("deg")).otherwise(F.lit(0)).alias("visits"),
+            F.when(open_ | F.col("settled").isNotNull(), F.col("deg")).otherwise(F.col("deg") - F.coalesce("less", F.lit(0))).alias("deg"),
+            F.when(open_, F.lit(level)).otherwise(F.col("settled")).cast("int").alias("settled"),
+            F.when(open_, F.lit(n)).otherwise(F.col("at")).alias("at"),
         )
 
-    def changed(now: DataFrame) -> DataFrame:
-        open_ = F.col("settled").isNull() & (F.col("deg") < k)
-        return now.agg(F.count_if(open_), F.sum("visits"))
-
-    first = kept(state.withColumn("visits", F.lit(0).cast("long")), "peel")
-    if not first.where((F.col("settled").isNull()) & (F.col("deg") < k)).limit(1).count():
-        return first
-    return run_until_stable(first, step, changed, max_rounds=max_rounds, metrics=metrics, phase=phase, k=k)
+    now = kept(state.select("id", "deg", "settled", F.lit(-1).alias("at")), "peel")
+    n = 0
+    while n < max_rounds:
+        began = time.time()
+        falling, visits = now.agg(F.count_if(open_), F.sum(F.when(open_, F.col("deg")))).first()
+        if not falling:
+            return now
+        before = now
+        if falling <= tail:
+            now, rounds, falling, visits = _tail(edges, now, k, level, n, tail)
+        else:
+            rounds = 0
+        if not rounds:
+            now, rounds = kept(step(now, n + 1), "peel"), 1
+        n += rounds
+        if metrics is not None:
+            metrics.add(phase, k, n, changed=falling, edge_visits=visits or 0, millis=int(1000 * (time.time() - began)))
+        forget(before)
+    raise RuntimeError(f"{phase} did not settle within {max_rounds} rounds")
+
+
+def _tail(edges: DataFrame, now: DataFrame, k: int, level: int, n: int, tail: int) -> tuple[DataFrame, int, int, int]:
+    """(state, rounds, fallen, edges seen) after the rounds that follow, as long as few vertices fall in them and few edges
+    leave these; no rounds if there are too many at once."""
+    spark, kind = edges.sparkSession, edges.schema["src"].dataType
+    alive = now.where("settled is null").select(F.col("id").alias("dst"), "deg")
+    got = alive.where(F.col("deg") < k).toArrow()
+    wave = dict(zip(got.column("dst").to_pylist(), got.column("deg").to_pylist(), strict=True))
+    fell, less, first, visits, rounds = {}, Counter(), {}, 0, 0
+    while wave and len(wave) <= tail:
+        ids = F.broadcast(small_frame(spark, {"src": list(wave)}, {"src": kind}))
+        got = edges.join(ids, "src").select("dst").join(alive, "dst").select("dst", "deg").limit(TAIL_EDGES + 1).toArrow()
+        if got.num_rows > TAIL_EDGES:
+            break
+        rounds += 1
+        fell |= dict.fromkeys(wave, n + rounds)
+        visits += sum(wave.values())
+        hit = set()
+        for v, deg in zip(got.column("dst").to_pylist(), got.column("deg").to_pylist(), strict=True):
+            if v not in fell:
+                less[v] += 1
+                first[v] = deg
+                hit.add(v)
+        wave = {v: first[v] - less[v] for v in hit if first[v] - less[v] < k}
+    if not rounds:
+        return now, 0, 0, 0
+    ids = [*fell, *(v for v in less if v not in fell)]
+    rows = small_frame(spark, {"id": ids, "less": [0 if v in fell else less[v] for v in ids], "fell": [fell.get(v) for v in ids]}, {"id": kind, "less": LongType(), "fell": IntegerType()})
+    out = now.join(F.broadcast(rows), "id", "left").select(
+        "id", (F.col("deg") - F.coalesce("less", F.lit(0))).alias("deg"), F.when(F.col("fell").isNotNull(), F.lit(level)).otherwise(F.col("settled")).cast("int").alias("settled"), F.coalesce("fell", "at").alias("at")
+    )
+    return kept(out, "peel"), rounds, len(fell), visits
 
 
 def core_each(edges: DataFrame, ks: Iterable[int], *, metrics: Metrics | None = None, strategy: str = "rescan") -> DataFrame:
@@ -85,24 +135,46 @@ def core_each(edges: DataFrame, ks: Iterable[int], *, metrics: Metrics | None =
     return out.groupBy("id").agg(F.max("level").alias("level"))
 
 
-def core_nested(edges: DataFrame, ks: Iterable[int], *, skip_empty: bool = True, max_rounds: int = 400, metrics: Metrics | None = None) -> CoreView:
+def core_nested(edges: DataFrame, ks: Iterable[int], *, skip_empty: bool = True, max_rounds: int = 400, metrics: Metrics | None = None, residual: int = RESIDUAL_EDGES) -> CoreView:
     """All levels in one pass: the core of the first k, then each next one within it. Working degrees are
-    kept; a settled vertex lowers its neighbours once. With ``skip_empty``, the smallest degree that
+    kept; a settled vertex lowers its neighbours once. A core of at most ``residual`` directed edges is finished in one
+    task (0: never). With ``skip_empty``, the smallest degree that
     is left, taken after the decrements, says which level comes next."""
     spec = CoreSpec(ks)
     edges = kept(edges.select("src", "dst"), "graph")
-    state = degrees(edges).withColumn("settled", F.lit(None).cast("int"))
-    level = 0
+    inner, state = edges, degrees(edges).withColumn("settled", F.lit(None).cast("int"))
+    level, done = 0, []
     while level < len(spec):
-        state = _peeled(edges, state, spec.ks[level], level, max_rounds, metrics, "nested")
+        state = _peeled(inner, state, spec.ks[level], level, max_rounds, metrics, "nested")
         level += 1
-        if level < len(spec) and skip_empty:
-            least = state.where("settled is null").agg(F.min("deg")).first()[0]
+        # settled vertices, and the edges that lead to them, are of no use to the next levels
+        done.append(state.where("settled is not null").select("id", F.col("settled").alias("level")))
+        state = state.where("settled is null").select("id", "deg", "settled")
+        if level == len(spec):
+            break
+        if skip_empty:
+            least = state.agg(F.min("deg")).first()[0]
             if least is None:
                 break
             while level < len(spec) and least >= spec.ks[level]:
                 level += 1
-    vertices = kept(state.select("id", F.coalesce("settled", F.lit(len(spec))).cast("int").alias("level")), "vertices")
+        if level < len(spec):
+            ids = state.select("id")
+            last, inner = inner, kept(inner.join(ids.withColumnRenamed("id", "src"), "src", "left_semi").join(ids.withColumnRenamed("id", "dst"), "dst", "left_semi"), "inner")
+            if last is not edges:
+                forget(last)
+            size = inner.count()
+            if size <= residual:  # what is left fits one task: the sequential method gives all its levels at once
+                pairs = inner.where("src < dst").toArrow()
+                core = coreness_of(zip(pairs.column("src").to_pylist(), pairs.column("dst").to_pylist(), strict=True))
+                levels = {"id": list(core), "level": [sum(k <= c for k in spec) for c in core.values()]}
+                done.append(small_frame(edges.sparkSession, levels, {"id": edges.schema["src"].dataType, "level": IntegerType()}))
+                state = state.limit(0)
+                if metrics is not None:
+                    metrics.add("residual", spec.ks[level], 1, rows_in=size, changed=len(core), edge_visits=size)
+                break
+    rest = state.select("id", F.lit(len(spec)).alias("level"))
+    vertices = kept(ft.reduce(DataFrame.unionByName, [*done, rest]).select("id", F.col("level").cast("int").alias("level")), "vertices")
     return CoreView(edges, vertices, spec)
 
 

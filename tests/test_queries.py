@@ -7,7 +7,7 @@ import pytest
 
 SF = Path("/root/testdata/sf0.001")
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-FAST = ["edges_term_conv", "edges_user_coact", "edges_page_path", "topic_many_edge_counts", "ks_by_share", "core_single_term", "core_nested_term", "core_many_topics", "coreness_user_prop", "qualified_counts_term", "moving_term", "batch_moving_term", "net_updates", "late_events", "certificate_term", "influencers_term", "geo_rollup", "engagement_tiers", "evolution_diff", "stream_replay_user_coact"]
+FAST = ["edges_term_conv", "edges_user_coact", "edges_page_path", "topic_many_edge_counts", "ks_by_share", "core_single_term", "core_nested_term", "core_many_topics", "coreness_user_prop", "qualified_counts_term", "moving_term", "batch_moving_term", "counters_after_insert_term", "counters_after_rounds_term", "many_topics_kept_fresh", "net_updates", "late_events", "certificate_term", "influencers_term", "geo_rollup", "engagement_tiers", "evolution_diff", "stream_replay_user_coact", "stream_moving_user_coact", "word_ranks", "keyword_maps"]
 
 pytestmark = pytest.mark.skipif(not SF.exists(), reason="needs the given tables")
 

@@ -34,6 +34,18 @@ def test_methods(spark, method):
     assert got(build_view(frame(spark, MANY), KS, method).vertices) == levels(MANY, KS)
 
 
+@pytest.mark.parametrize(("tail", "most"), [(0, 10**5), (3, 10**5), (10**4, 20)])
+def test_rounds_and_their_tail_agree(spark, monkeypatch, tail, most):
+    """Rounds over the whole state, over neighbourhoods alone, and both in turn, with the same rounds of removal."""
+    monkeypatch.setattr(construct, "TAIL_EDGES", most)
+    edges = frame(spark, MANY)
+    run = lambda t: construct._peeled(edges, construct.degrees(edges).selectExpr("id", "deg", "cast(null as int) settled"), 3, 0, 99, None, "test", tail=t)
+    rows = lambda df: sorted(tuple(r) for r in df.select("id", "settled", "at").collect())
+    assert rows(run(tail)) == rows(run(0))
+    assert got(construct.core_nested(edges, KS, residual=most).vertices) == levels(MANY, KS)
+    assert got(construct.core_nested(edges, KS, residual=0).vertices) == levels(MANY, KS)
+
+
 def test_hand_built(spark):
     for name, (pairs, ks, want) in HAND.items():
         assert got(build_view(frame(spark, pairs), ks).vertices) == want, name

@@ -130,7 +130,7 @@ def test_scenarios_and_measures(spark):
     for kind in workload.SCENARIOS:
         out = workload.run_scenario(edges, (2, 4), kind, 4, batch_n=6)
         assert out["mismatches"] == 0
-        assert out["operations"] > 0 and out["maintenance_speedup"] > 0 and out["batch_vs_rebuild_per_batch"] > 0
+        assert out["batch_operations"] > 0 and out["single_operations"] > 0 and out["maintenance_speedup"] > 0 and out["batch_vs_rebuild_per_batch"] > 0
     times = measure.construction_times(mirror(edges), (2, 4))
     assert times["visits_nested"] <= times["visits_each"]
     assert measure.speedup_spread([2.0, 2.0]) == 0
