@@ -14,7 +14,7 @@ own kernel matrix (Nyström), a linear squared-hinge machine is fitted to them,
 a probability by a logistic fit.
 
 The model is fitted on a bounded sample of labelled rows (``TOXIC_ROWS`` and ``OTHER_ROWS``,
-chosen by the hash of doc_id); every row of the table is scored over its whole text. Labels,
+chosen by the hash of doc_id, as far as ``TRAINING_BYTES`` go); every row of the table is scored over its whole text. Labels,
 language, source and doc_id are no inputs of a score.
 
 Cases: null and empty texts have no units and get the probability of a text without any known insult;
@@ -35,11 +35,14 @@ import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from kshell.llm import common
 
 ORDER, DECAY = 3, 0.7
 TOXIC_ROWS, OTHER_ROWS = 1000, 2000
+#: Bytes of their texts in all.
+TRAINING_BYTES = 64_000_000
 LANDMARKS, TELLING, APART, POWER = 40, -5.0, 0.4, 2
 #: Expected share of landmarks that go with the label by chance, and how many are taken in any case from few labels.
 FALSE_FINDS, FEWEST = 0.05, 20
@@ -399,16 +402,23 @@ def fit(texts: pa.Array, toxic: np.ndarray) -> Model:
     return none
 
 
-def train(docs: DataFrame, labels: DataFrame, toxic_rows: int = TOXIC_ROWS, other_rows: int = OTHER_ROWS) -> Model:
-    """Fit on labelled rows whose crc32(doc_id) mod 3 isn't 1: at most ``toxic_rows`` and ``other_rows``."""
+def train(docs: DataFrame, labels: DataFrame, toxic_rows: int = TOXIC_ROWS, other_rows: int = OTHER_ROWS, text_bytes: int = TRAINING_BYTES) -> Model:
+    """Fit on labelled rows whose crc32(doc_id) mod 3 isn't 1: at most ``toxic_rows`` and ``other_rows``, and as many of
+    them, in the order of a hash, as hold ``text_bytes`` in all; texts of over a 32nd of that come after the others, by size.
+    A doc_id with both labels counts as toxic; of several texts of one doc_id the least is taken."""
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic")).where("toxic in (0, 1)")
-    known = known.where(F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(3)) != 1).dropDuplicates(["doc_id"])
+    known = known.where(F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(3)) != 1).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     mark = F.xxhash64(F.col("doc_id"), F.lit(7))
     top = [known.where(F.col("toxic") == side).orderBy(mark, "doc_id").limit(n) for side, n in ((1, toxic_rows), (0, other_rows))]
     chosen = common.stored(top[0].unionByName(top[1]), "training-rows")
     total, ones = known.agg(F.count(F.lit(1)), F.sum("toxic")).first()
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).join(F.broadcast(chosen), "doc_id")
-    got = rows.select("doc_id", "text", "toxic").toArrow().sort_by([("doc_id", "ascending"), ("toxic", "ascending")])
+    rows = common.stored(rows.groupBy("doc_id", "toxic").agg(F.min("text").alias("text")), "training-texts")
+    # the window is over the sizes of the chosen rows alone; large texts come last, so that none stands before smaller ones
+    sizes = rows.select("doc_id", F.coalesce(F.octet_length("text"), F.lit(0)).cast("long").alias("size"))
+    upto = F.sum("size").over(Window.orderBy(F.greatest(F.lit(0), F.floor(F.log2(F.col("size") * 64 / text_bytes))), mark, "doc_id"))
+    fitting = sizes.select("doc_id", upto.alias("upto")).where(F.col("upto") <= text_bytes).select("doc_id")
+    got = rows.join(F.broadcast(fitting), "doc_id").select("doc_id", "text", "toxic").toArrow().sort_by("doc_id")
     texts = common.texts_of(got.column("text"))
     model = fit(texts, got.column("toxic").to_numpy().astype(np.int64))
     # The sample holds the two kinds in other shares than the table: the odds are put right.

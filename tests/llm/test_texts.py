@@ -3,6 +3,7 @@
 import hashlib
 import itertools
 import re
+import zlib
 from collections import Counter, defaultdict
 
 import llm_data
@@ -493,3 +494,21 @@ def test_toxicity_query(spark):
     none = toxicity.toxicity(docs, marks.limit(0)).collect()
     assert {r["predicted"] for r in none} == {0}
     assert toxicity.toxicity(docs.limit(0), marks).count() == 0
+
+
+def test_toxicity_sample(spark, monkeypatch):
+    """The fit's texts are bounded in bytes, one a doc_id, and a doc_id with both labels is toxic."""
+    seen = []
+    monkeypatch.setattr(toxicity, "fit", lambda texts, toxic: seen.append((texts.to_pylist(), toxic.tolist())) or toxicity.Model([], np.zeros((0, 0)), np.zeros(0), 0.0, 0.0, 0.0, 0.5))
+    ids = [i for i in range(200) if zlib.crc32(str(i).encode()) % 3 != 1]
+    docs = spark.createDataFrame([(i, f"{i:010d}") for i in ids] + [(ids[0], "~")] * 50 + [(ids[1], None), (300, "long" * 5000), (None, "x")], "doc_id bigint, text string")
+    marks = spark.createDataFrame([(i, i % 2) for i in ids] + [(ids[0], 0), (ids[0], 1), (300, 1), (None, 0)], "doc_id bigint, toxic int")
+    toxicity.train(docs, marks)
+    toxicity.train(docs, marks, text_bytes=500)
+    (all_texts, all_marks), (few, _) = seen
+    plain = [f"{i:010d}" for i in ids]
+    want = [(x, int(i % 2 or i == ids[0])) for x, i in zip(plain, ids, strict=True)]
+    if zlib.crc32(b"300") % 3 != 1:
+        want.append(("long" * 5000, 1))
+    assert list(zip(all_texts, all_marks, strict=True)) == want
+    assert len(few) == 50 and set(few) <= set(plain)
