@@ -32,6 +32,18 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return kept(df, name)
 
 
+@contextlib.contextmanager
+def shuffles_freed(spark: SparkSession):
+    """Queries run meanwhile delete their shuffle files as they end; else these stay until the driver happens to collect its garbage."""
+    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(key, None)
+    spark.conf.set(key, "true")
+    try:
+        yield
+    finally:
+        spark.conf.unset(key) if before is None else spark.conf.set(key, before)
+
+
 def small(df: DataFrame, weight: Column | None = None, rows: int = BROADCAST_ROWS, size: int = BROADCAST_BYTES) -> DataFrame:
     """``df`` with a broadcast hint if it is counted to hold at most ``rows`` rows and, with ``weight`` (the bytes of a row
     whose columns have no fixed size), ``size`` bytes; else unchanged.

@@ -3,6 +3,7 @@
 import hashlib
 import itertools
 import re
+import time
 import zlib
 from collections import Counter, defaultdict
 
@@ -90,6 +91,24 @@ def test_substrings_empty(spark):
     assert substring_dedup.remove_repeats(llm_data.empty(spark)).count() == 0
 
 
+def test_substrings_free_their_shuffles(spark):
+    """Shuffle files of steps whose results are stored go when the step ends, not when the driver's garbage is collected."""
+    disk = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
+
+    def files():
+        found = disk.getAllFiles()
+        return {name for i in range(found.size()) if (name := found.apply(i).getName()).startswith("shuffle_")}
+
+    before = files()
+    cut = substring_dedup.remove_repeats(llm_data.frame(spark), 5, 2)
+    until = time.time() + 10  # they are deleted in the background
+    while files() - before and time.time() < until:
+        time.sleep(0.1)
+    assert not files() - before
+    assert spark.conf.get("spark.sql.classic.shuffleDependency.fileCleanup.enabled") == "false"
+    assert Counter(map(tuple, cut.collect())) == brute_repeats(llm_data.rows(), 5)
+
+
 def test_sliding_least():
     r = np.random.default_rng(1)
     for w in range(1, 9):
