@@ -131,7 +131,7 @@ def prefix_tokens(reps: DataFrame) -> DataFrame:
 
 
 def verified(docs: DataFrame, pairs: DataFrame, k: int = 3, salt_rows: int = 256, t: Threshold = THRESHOLD) -> DataFrame:
-    """Those of ``pairs`` (a, b) whose whole sets link. Sets meet their ``a`` side, which is sent
+    """Those of ``pairs`` (a, b), a stored frame, whose whole sets link. Sets meet their ``a`` side, which is sent
     once for about ``salt_rows`` partners; a task holds one set and reads the partners as a stream."""
     sized = pairs.groupBy("a").agg(F.count(F.lit(1)).alias("c")).select("a", F.ceil(F.col("c") / salt_rows).cast("int").alias("salts"))
     salted = pairs.join(sized, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("salts")).cast("int").alias("salt"))
@@ -350,12 +350,15 @@ def labelled(docs: DataFrame, k: int = 3, rounds: int = 2, t: Threshold = THRESH
     made = common.stored(features(docs, k, frequent_tokens(docs, k), t), "set-features")
     filled = made.where("n > 0")
     # a class may hold a third of all rows: its rows are dealt to groups, of which only the least doc_ids meet
-    dealt = filled.withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).cast("int"))
-    least = dealt.groupBy("n", "d1", "d2", "salt").agg(F.min("doc_id").alias("rep"))
-    classes = least.withColumn("rep", F.min("rep").over(Window.partitionBy("n", "d1", "d2")))
-    member = common.stored(dealt.join(classes, ["n", "d1", "d2", "salt"]).select("doc_id", "rep", "n", "d1", "d2", "prefix", "bits"), "set-classes")
+    keys = ["n", "d1", "d2"]
+    dealt = filled.select("doc_id", *keys, F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).cast("int").alias("salt"))
+    least = dealt.groupBy(*keys, "salt").agg(F.min("doc_id").alias("rep"))
+    classes = least.withColumn("rep", F.min("rep").over(Window.partitionBy(*keys)))
+    member = common.stored(dealt.join(classes, [*keys, "salt"]).select("doc_id", "rep", *keys), "set-classes")
     same = member.where("doc_id <> rep").select(F.col("rep").alias("u"), F.col("doc_id").alias("v"))
-    reps = member.where("doc_id = rep").dropDuplicates(["doc_id", "n"]).select("doc_id", "n", "bits", "prefix")
+    # prefixes and bitmaps are wide: they are read for one row of a class, once
+    reps = filled.join(member.where("doc_id = rep").select("doc_id", *keys).distinct(), ["doc_id", *keys])
+    reps = common.stored(reps.dropDuplicates(["doc_id", *keys]).select("doc_id", "n", "bits", "prefix"), "class-sets")
     tokens = prefix_tokens(reps)
     shared_tokens = common.stored(tokens.groupBy("token").agg(F.count(F.lit(1)).alias("c")).where("c > 1"), "shared-tokens")
     met = common.stored(common.spread_join(tokens, shared_tokens, ["token"], "rep"), "met-tokens")
@@ -373,10 +376,12 @@ def labelled(docs: DataFrame, k: int = 3, rounds: int = 2, t: Threshold = THRESH
         hubs = common.stored(hubs, "token-hubs")
         star = common.spread_join(rows, hubs, ["token"], "rep").where((F.col("component") != F.col("hub.component")) & (t[1] * F.least("n", "hub.n") >= t[0] * F.greatest("n", "hub.n")))
         star = star.select(F.col("hub.rep").alias("a"), F.col("rep").alias("b")).distinct()
-        found = verified(docs, likely(star, reps, t), k, t=t).select(F.col("a").alias("u"), F.col("b").alias("v"))
+        near = common.stored(likely(star, reps, t), "star-pairs")
+        found = verified(docs, near, k, t=t).select(F.col("a").alias("u"), F.col("b").alias("v"))
         edges = common.stored(edges.unionByName(found), "links")
         label = common.stored(connected_components(edges), "components")
         common.forget(hubs)
+        common.forget(near)
     rows = met.join(label, met.rep == label.id, "left").select("token", "rep", "n", F.coalesce("component", "rep").alias("component"))
     mixed = rows.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("token")
     pairs = common.stored(tree_pairs(rows.join(mixed, "token"), reps.select(F.col("doc_id").alias("rep"), "bits"), t), "tree-pairs")

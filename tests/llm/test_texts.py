@@ -225,6 +225,18 @@ def test_join(spark):
     assert got == brute_components(rows)
 
 
+def test_join_needs_few_jobs(spark):
+    """Every shuffle is a job, and costs a round of tasks on each partition however few rows it has."""
+    sc = spark.sparkContext
+    sc.setJobGroup("jobs-of-a-join", "")
+    try:
+        jaccard_join.join_components(llm_data.frame(spark, many_near())).collect()
+    finally:
+        sc.setLocalProperty("spark.jobGroup.id", None)
+    jobs = len(sc.statusTracker().getJobIdsForGroup("jobs-of-a-join"))
+    assert jobs < 150
+
+
 def test_join_keeps_one(spark):
     docs = llm_data.frame(spark)
     kept = jaccard_join.keep_one(docs)

@@ -4,7 +4,7 @@ import pytest
 from graphs import HAND, levels, random_graph
 
 from kshell.model import CoreSpec, canonical, mirror
-from kshell.operators import batch, certify, communities, construct, counters, graphs, maintain
+from kshell.operators import batch, certify, communities, components, construct, counters, graphs, maintain
 from kshell.operators.construct import build_view, core_single
 
 
@@ -213,3 +213,29 @@ def test_strata_and_communities(spark):
     assert {r["level"] for r in view.edge_levels().collect()} == {1, 2}
     top = communities.influencers(view, 2, 1).collect()[0]
     assert (top["id"], top["deg"]) == (4, 4)
+
+
+def test_few_edges_are_components_without_rounds(spark, monkeypatch):
+    """Components in one task, by rounds and by union-find agree; few edges are written once, not in every round."""
+    chain = [(i, i + 1) for i in range(1000, 1300)] + [(2 * i, 2 * i + 2) for i in range(200)][::-1]
+    star = [(5000, i) for i in range(4000, 4400)] + [(i, 5000) for i in range(4300, 4500)]
+    pairs = [*MANY, *chain, *star, (-7, 6000), (6000, -7), (9000, 9000), (None, 1)]
+    up = {}
+
+    def root(i):
+        while up.setdefault(i, i) != i:
+            i = up[i]
+        return i
+
+    for a, b in pairs:
+        if a is not None and a != b:
+            x, y = sorted((root(a), root(b)))
+            up[y] = x
+    written, kept = [], components.kept
+    monkeypatch.setattr(components, "kept", lambda df, name: written.append(name) or kept(df, name))
+    edges = spark.createDataFrame(pairs, "u bigint, v bigint")
+    found = components.connected_components(edges).collect()
+    assert len(written) == 1
+    assert len(found) == len(up) and {r["id"]: r["component"] for r in found} == {i: root(i) for i in up}
+    assert sorted(found) == sorted(components.connected_components(edges, residual=0).collect()) and len(written) > 4
+    assert components.connected_components(edges.where("u is null")).count() == 0
