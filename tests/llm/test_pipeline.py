@@ -27,6 +27,20 @@ def test_stages(spark, tmp_path):
     assert {r["doc_id"] for r in spark.read.parquet(str(tmp_path / "out4")).collect()} == {r["doc_id"] for r in now.collect()}
 
 
+def test_near_copies_need_few_jobs(spark):
+    """The driver keeps the plan and the classes of each job for long, and a run of the pipeline has a bounded driver."""
+    import corpus_pipeline
+
+    sc = spark.sparkContext
+    sc.setJobGroup("jobs-of-near-copies", "")
+    try:
+        kept = corpus_pipeline.drop_near_copies(spark, llm_data.frame(spark), "").count()
+    finally:
+        sc.setLocalProperty("spark.jobGroup.id", None)
+    jobs = len(sc.statusTracker().getJobIdsForGroup("jobs-of-near-copies"))
+    assert kept and jobs < 140, jobs
+
+
 @pytest.mark.skipif(not SF.exists(), reason="needs the given tables")
 def test_run_is_the_chain(spark, tmp_path):
     import corpus_pipeline
