@@ -10,7 +10,8 @@ from pyspark.sql.window import Window
 
 from kshell.model import CoreView
 from kshell.operators.batch import BatchPolicy, apply_batch
-from kshell.sources.tables import commit_snapshot, drop_versions, load_view, versions
+from kshell.operators.construct import core_by_keys
+from kshell.sources.tables import commit_keyed, commit_snapshot, drop_versions, load_keyed, load_view, versions
 
 
 def flushed(view: CoreView, frame: DataFrame, policy: BatchPolicy, mode: str = "exact") -> CoreView:
@@ -59,6 +60,31 @@ def start_maintenance(updates: DataFrame, view_path: str, checkpoint_dir: str, *
     return writer.start()
 
 
+def changed_pairs(pairs: DataFrame, updates: DataFrame) -> DataFrame:
+    """Distinct (key, id) after the last operation on each of ``updates`` (seq, op, u: key, v: id)."""
+    clean = updates.where(F.col("u").isNotNull() & F.col("v").isNotNull() & F.col("op").isin("I", "D"))
+    last = clean.groupBy(F.col("u").alias("key"), F.col("v").alias("id")).agg(F.max_by("op", F.struct("seq", "op")).alias("op"))
+    both = pairs.select("key", "id", F.lit("I").alias("was")).join(last, ["key", "id"], "full_outer")
+    return both.where(F.coalesce("op", "was") == "I").select("key", "id")
+
+
+def start_keyed_maintenance(updates: DataFrame, view_path: str, checkpoint_dir: str, ks, *, max_age: str = BatchPolicy.max_age, drain: bool = False):
+    """``start_maintenance`` for a graph in which ids that share a key are neighbours, where its edges are too many to store:
+    ``updates`` are (seq, op, u, v, ts) with keys in u and ids in v, and a version holds (key, id) and the levels. A flush makes
+    the levels anew from the pairs of key and id, at a cost that goes with these and not with the edges."""
+
+    def flush(frame: DataFrame, epoch: int) -> None:
+        spark = frame.sparkSession
+        done = versions(spark, view_path)
+        target = epoch + 1  # version 0 is the view before the stream
+        if target not in done:
+            pairs, _ = load_keyed(spark, view_path, max(v for v in done if v < target))
+            commit_keyed(changed_pairs(pairs, frame), lambda rows: core_by_keys(rows, ks), view_path, target)
+
+    writer = updates.writeStream.foreachBatch(flush).option("checkpointLocation", checkpoint_dir)
+    return (writer.trigger(availableNow=True) if drain else writer.trigger(processingTime=max_age)).start()
+
+
 def late_rows(query) -> int:
     """Updates that a watermark has dropped so far, as far as the query's progress is kept."""
     return sum(int(s.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for s in p["stateOperators"])
@@ -67,7 +93,7 @@ def late_rows(query) -> int:
 def sliding_updates(events: DataFrame, pairs, ts: str, start, stop, step: str, length: str) -> DataFrame:
     """(seq, op, u, v): the update log of a window that moves over ``events`` by ``step``: at each position between
     ``start`` and ``stop`` (SQL timestamps), edges that appear in the last ``length`` and weren't there, and those that expire.
-    ``pairs`` makes canonical edges (key columns kept) of events with a column ``at``, the position."""
+    ``pairs`` makes canonical edges (key columns kept), or keys and their ids, of events with a column ``at``, the position."""
     spread = events.withColumn("at", F.explode(F.sequence(F.lit(start).cast("timestamp"), F.lit(stop).cast("timestamp"), F.expr(f"INTERVAL {step}"))))
     seen = pairs(spread.where((F.col(ts) <= F.col("at")) & (F.col(ts) > F.col("at") - F.expr(f"INTERVAL {length}")))).select("at", "u", "v").distinct()
     gap = F.expr(f"INTERVAL {step}")
